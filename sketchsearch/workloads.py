@@ -1,9 +1,767 @@
-"""The named queries of the search engine, and SQL for those that SQL can express."""
+"""The named queries of the search engine, and SQL for those that SQL can express.
+
+Names follow the blueprint: g_ graphs, t_ and d_ distances, c_ dictionaries, n_
+neighbourhoods, k_ candidates, x_ expansion, r_ ranking, s_ whole searches, b_
+comparison methods, a_ accuracy, m_ layout, v_ vectors, w_ experiments, e_
+streams. Operators around the methods (o_) are in relational.py.
+"""
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
+from pyspark.sql import functions as F
+
+from . import oracle, relational, sketches, streaming
+from .builders import chat, commerce, session, text, web
+from .functions import distance, metamodel
+from .operators import baselines, candidates, dictionary, expand, grid, mds, neigh, subgraph
+from .plans import evaluation, experiments, search
+from .schema import SETTINGS, MdsParams, SearchParams
+from .sources import table, written
+
+ALL = SearchParams(verify="all")
+FAST = MdsParams(iters=60, landmarks=300)
+SAMPLE = 12
 QUERIES: dict = {}
+SQL: dict[str, str] = {}
+
+
+def query(sql: str | None = None, name: str | None = None):
+    def add(f):
+        QUERIES[name or f.__name__] = f
+        if sql is not None:
+            SQL[name or f.__name__] = sql
+        return f
+
+    return add
+
+
+def _long(df: DataFrame, *cols: str) -> DataFrame:
+    return df.withColumns({c: F.col(c).cast("long") for c in cols})
+
+
+def _r(col: str):
+    return F.round(col, 6).alias(col)
+
+
+def _full(spark, sf):
+    return commerce.graph(spark, sf)
+
+
+def _some(spark, sf):
+    return commerce.graph(spark, sf, projects=SAMPLE)
+
+
+# ------------------------------------------------------------------ graphs
+
+
+@query(oracle.sql("SELECT project_id, c_name AS project_name, 'customer' AS source FROM @cust"))
+def g_models(spark, sf):
+    return _full(spark, sf).models
+
+
+@query(oracle.sql("SELECT project_id, order_id AS segment_id, 'order ' || o_orderkey AS segment_name FROM @ords"))
+def g_segments(spark, sf):
+    return _full(spark, sf).segments
+
+
+@query(oracle.sql("SELECT * FROM @vertices"))
+def g_vertices(spark, sf):
+    return _full(spark, sf).vertices
+
+
+@query(oracle.sql("SELECT * FROM @edges"))
+def g_edges(spark, sf):
+    return _full(spark, sf).edges
+
+
+@query(oracle.sql("SELECT etype, is_link, count(*) AS n, grouping(etype, is_link) AS level FROM @edges GROUP BY CUBE (etype, is_link)"))
+def g_edge_type_counts(spark, sf):
+    return _full(spark, sf).edges.cube("etype", "is_link").agg(F.count("*").alias("n"), F.grouping_id().alias("level"))
+
+
+_PAGES = f"SELECT regexp_extract(url, '{web.HOST}', 1) AS project_id, regexp_extract(url, '{web.LANGUAGE}', 1) AS data, 'G' || page_id AS segment_id, html FROM pages WHERE url IS NOT NULL AND html IS NOT NULL AND page_id IS NOT NULL"
+_UNITS = " UNION ALL ".join(
+    f"SELECT project_id, segment_id, '{section}' AS section, '{kind}' AS type, (i - 1)::BIGINT AS unit_no, l[i] AS raw, data FROM (SELECT *, unnest(range(1, len(l) + 1)) AS i FROM (SELECT *, regexp_extract_all(regexp_extract(html, '{dict(web.SECTIONS)[section]}', 1), '{pattern}', 1) AS l FROM p))"
+    for kind, section, pattern in web.UNITS
+)
+
+
+@query(f"WITH p AS ({_PAGES}) {_UNITS}")
+def g_web_units(spark, sf):
+    return web.units(spark, sf)
+
+
+@query(f"WITH p AS ({_PAGES}), u AS ({_UNITS}) SELECT project_id, raw AS target, count(*) AS n FROM u WHERE type = 'Anchor' GROUP BY ALL")
+def g_web_targets(spark, sf):
+    return web.units(spark, sf).where("type = 'Anchor'").groupBy("project_id", F.col("raw").alias("target")).agg(F.count("*").alias("n"))
+
+
+@query()
+def g_web_graph(spark, sf):
+    return web.graph(spark, sf).vertices
+
+
+@query("SELECT 'V' || conv_id AS project_id, src, dst, 'reply' AS etype, true AS is_link FROM (SELECT conv_id, 'V' || conv_id || ':' || turn AS src, lead('V' || conv_id || ':' || turn) OVER (PARTITION BY conv_id ORDER BY turn) AS dst FROM conversations) WHERE dst IS NOT NULL UNION ALL SELECT 'V' || conv_id, 'V' || conv_id, 'V' || conv_id || ':' || turn, 'contains', false FROM conversations")
+def g_chat_graph(spark, sf):
+    return chat.graph(spark, sf).edges
+
+
+_TEXT = """WITH d AS (SELECT source AS project_id, 'D' || d.doc_id AS segment_id, lang, text, l.data, string_split(text, chr(10)) AS parts FROM documents d LEFT JOIN (SELECT doc_id, min(quality)::VARCHAR AS data FROM labels GROUP BY ALL) l USING (doc_id) WHERE text IS NOT NULL)
+SELECT project_id, segment_id, segment_id AS vertex_id, left(parts[1], 40) AS name, 'doc_' || lang AS type, data FROM d
+UNION ALL SELECT project_id, segment_id, segment_id || ':' || (i - 1), left(parts[i], 40), 'line_' || lang, data FROM (SELECT *, unnest(range(1, len(parts) + 1)) AS i FROM d) WHERE parts[i] <> ''"""
+
+
+@query(_TEXT)
+def g_text_graph(spark, sf):
+    return text.graph(spark, sf).vertices
+
+
+@query("""SELECT user_id, session_no, count(*) AS n, min(event_id) AS first_event FROM (
+  SELECT user_id, event_id, (sum(CASE WHEN floor(epoch(ts)) - floor(epoch(prev)) >= 43200 THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id))::BIGINT AS session_no
+  FROM (SELECT *, lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS prev FROM events WHERE user_id IS NOT NULL)) GROUP BY ALL""")
+def g_sessions(spark, sf):
+    rows = session.sessions(table(spark, sf, "events").where("user_id is not null").select("event_id", "ts", "user_id"))
+    return rows.groupBy("user_id", "session_no").agg(F.count("*").alias("n"), F.min("event_id").alias("first_event"))
+
+
+@query(oracle.sql("""SELECT depth, count(*) AS n FROM (WITH RECURSIVE t(vertex_id, depth) AS (SELECT project_id, 0::BIGINT FROM @cust
+  UNION ALL SELECT x.dst, t.depth + 1 FROM @edges x JOIN t ON x.src = t.vertex_id WHERE x.etype = 'contains') SELECT * FROM t) GROUP BY ALL"""))
+def g_hierarchy_depth(spark, sf):
+    """Depth of every element in the containment hierarchy, by a loop over levels that ends when one is empty."""
+    g = _full(spark, sf)
+    contains = written(g.edges.where("etype = 'contains'").select("src", "dst"), "contains")
+    level, depth, out = g.models.select(F.col("project_id").alias("vertex_id")), 0, None
+    while True:
+        level = written(level, "level")
+        n = level.count()
+        if not n:
+            return out
+        part = spark.range(1).select(F.lit(depth).cast("long").alias("depth"), F.lit(n).cast("long").alias("n"))
+        out = part if out is None else out.unionByName(part)
+        level = level.join(contains, F.col("vertex_id") == F.col("src")).select(F.col("dst").alias("vertex_id"))
+        depth += 1
+
+
+# --------------------------------------------------- distances, dictionaries
+
+_TREE = ", ".join(f"('{t}', {'NULL' if p is None else repr(p)})" for t, p in metamodel.TREES["commerce"])
+
+
+@query(f"""WITH RECURSIVE pairs(type, parent) AS (VALUES {_TREE}),
+  up(type, anc, steps) AS (SELECT type, type, 0 FROM pairs UNION ALL SELECT up.type, pairs.parent, steps + 1 FROM up JOIN pairs ON up.anc = pairs.type WHERE pairs.parent IS NOT NULL),
+  d AS (SELECT a.type AS type_a, b.type AS type_b, min(a.steps + b.steps) AS s FROM up a JOIN up b ON a.anc = b.anc GROUP BY ALL)
+  SELECT type_a, type_b, round(s::DOUBLE / (SELECT max(s) FROM d), 6) AS dist FROM d""")
+def t_type_distance(spark, sf):
+    return search.type_distance(spark, "commerce").select("type_a", "type_b", _r("dist"))
+
+
+@query(f"WITH RECURSIVE pairs(type, parent) AS (VALUES {_TREE}), t AS (SELECT type, parent, 0::BIGINT AS depth, type AS path FROM pairs WHERE parent IS NULL UNION ALL SELECT pairs.type, pairs.parent, depth + 1, t.path || '>' || pairs.type FROM pairs JOIN t ON pairs.parent = t.type) SELECT * FROM t")
+def t_closure(spark, sf):
+    return _long(metamodel.closure_sql(spark, "commerce"), "depth").withColumn("path", F.array_join("path", ">"))
+
+
+_NAMES = "(SELECT DISTINCT p_name FROM part WHERE p_name IS NOT NULL)"
+
+
+def _edit_sql(norm: str, limit: float | None = None) -> str:
+    inner = f"SELECT a.p_name AS a, b.p_name AS b, {oracle.edit('a.p_name', 'b.p_name', norm)} AS dist FROM {_NAMES} a, {_NAMES} b"
+    return f"SELECT a, b, round(dist, 6) AS dist FROM ({inner}) {'' if limit is None else f'WHERE dist <= {limit}'}"
+
+
+def _edit_query(norm: str, limit: float | None = None):
+    return lambda spark, sf: baselines.edit_pairs(experiments.part_names(spark, sf), limit, norm).select("a", "b", _r("dist"))
+
+
+query(_edit_sql("max"), "d_edit_pairs")(_edit_query("max"))
+query(_edit_sql("max", 0.4), "d_edit_pairs_04")(_edit_query("max", 0.4))
+query(_edit_sql("max", 0.6), "d_edit_pairs_06")(_edit_query("max", 0.6))
+for _norm in ("sum", "metric", "raw"):
+    query(_edit_sql(_norm), f"d_edit_norm_{_norm}")(_edit_query(_norm))
+
+
+_UNPIVOT = "SELECT project_id, vertex_id, 'name' AS attr, name AS value FROM @vertices UNION ALL SELECT project_id, vertex_id, 'type', type FROM @vertices UNION ALL SELECT project_id, vertex_id, 'data', data FROM @vertices"
+
+
+@query(oracle.sql("SELECT attr, value, count(*) AS n FROM @u WHERE value IS NOT NULL GROUP BY ALL", {"u": _UNPIVOT}))
+def c_dictionary(spark, sf):
+    return dictionary.build(_full(spark, sf).vertices).select("attr", "value", "n")
+
+
+@query(oracle.sql("SELECT attr, project_id, count(*) AS n, count(DISTINCT value) AS n_values FROM @u WHERE value IS NOT NULL GROUP BY ALL", {"u": _UNPIVOT}))
+def c_postings(spark, sf):
+    return dictionary.postings(_full(spark, sf).vertices).groupBy("attr", "project_id").agg(F.count("*").alias("n"), F.count_distinct("value_id").alias("n_values"))
+
+
+# ------------------------------------------------------------ neighbourhoods
+
+
+@query(oracle.sql("SELECT * FROM @one_hop"))
+def n_one_hop(spark, sf):
+    return neigh.one_hop(_full(spark, sf).edges)
+
+
+_COUNT = "SELECT project_id, hops::BIGINT AS hops, count(*) AS n, count(DISTINCT vertex_id) AS vertices FROM @t GROUP BY ALL"
+
+
+def _hop_counts(df):
+    return _long(df.groupBy("project_id", "hops").agg(F.count("*").alias("n"), F.count_distinct("vertex_id").alias("vertices")), "hops")
+
+
+@query(oracle.sql(_COUNT, {"t": "SELECT * FROM @neigh"}))
+def n_two_hop_both(spark, sf):
+    return _hop_counts(neigh.build(_full(spark, sf).edges))
+
+
+_CHAIN = {
+    "down": "SELECT DISTINCT project_id, src AS vertex_id, dst AS nbr FROM @edges WHERE src <> dst",
+    "far": "SELECT project_id, vertex_id, nbr, 1 AS hops FROM @down UNION ALL SELECT a.project_id, a.vertex_id, b.nbr, 2 FROM @down a JOIN @down b ON a.project_id = b.project_id AND a.nbr = b.vertex_id WHERE a.vertex_id <> b.nbr",
+    "t": "SELECT project_id, vertex_id, nbr, min(hops) AS hops FROM (SELECT * FROM @far UNION ALL SELECT project_id, nbr, vertex_id, hops FROM @far) GROUP BY ALL",
+}
+
+
+@query(oracle.sql(_COUNT, _CHAIN))
+def n_two_hop_chain(spark, sf):
+    return _hop_counts(neigh.build(_full(spark, sf).edges, reading="chain"))
+
+
+@query(oracle.sql("SELECT project_id, vertex_id, count(*) AS degree FROM @one_hop GROUP BY ALL ORDER BY degree DESC, project_id, vertex_id LIMIT 20"))
+def n_degree_top(spark, sf):
+    return neigh.hubs(_full(spark, sf).edges)
+
+
+@query(oracle.sql("SELECT project_id, vertex_id, string_agg(nbr, '|' ORDER BY nbr) AS nbrs FROM @neigh GROUP BY ALL", sample=True))
+def n_lists(spark, sf):
+    return neigh.lists(neigh.build(_some(spark, sf).edges)).withColumn("nbrs", F.array_join("nbrs", "|"))
+
+
+@query(oracle.sql("SELECT vertex_id, project_id FROM @vertices"))
+def p_project_index(spark, sf):
+    return dictionary.project_index(_full(spark, sf).vertices)
+
+
+# --------------------------------------------------------------- candidates
+
+
+def _pairs(spark, sf):
+    queries, _ = experiments.query_set(spark)
+    return candidates.scan_pairs(_full(spark, sf).vertices, queries, search.type_distance(spark, "commerce"))
+
+
+def _attr_scan(attr: str):
+    def run(spark, sf):
+        return _pairs(spark, sf).where(F.col(f"d_{attr}") <= 0.4).select("query_id", "qv", "name", "type", "data", F.round(f"d_{attr}", 6).alias("dist"))
+
+    return run
+
+
+for _a in ("name", "type", "data"):
+    query(oracle.sql(f"SELECT query_id, qv, name, type, data, round(d_{_a}, 6) AS dist FROM @pairs WHERE d_{_a} <= 0.4"), f"k_scan_{_a}")(_attr_scan(_a))
+
+
+@query(oracle.sql("SELECT query_id, qv, name, type, data, concat_ws('|', CASE WHEN d_data <= 0.4 THEN 'data' END, CASE WHEN d_name <= 0.4 THEN 'name' END, CASE WHEN d_type <= 0.4 THEN 'type' END) AS attrs FROM @pairs WHERE d_name <= 0.4 OR d_type <= 0.4 OR d_data <= 0.4"))
+def k_union(spark, sf):
+    hits = F.array_compact(F.array(*[F.when(F.col(f"d_{a}") <= 0.4, F.lit(a)) for a in ("data", "name", "type")]))
+    return _pairs(spark, sf).withColumn("attrs", F.array_join(hits, "|")).where("attrs != ''").select("query_id", "qv", "name", "type", "data", "attrs")
+
+
+def _verified(mode: str, setting: int = 1):
+    def run(spark, sf):
+        queries, _ = experiments.query_set(spark)
+        found = candidates.scan(_full(spark, sf).vertices, queries, search.type_distance(spark, "commerce"), experiments.radius(SETTINGS[setting]), mode)
+        if mode == "all":
+            return found.select("query_id", "qv", "project_id", "vertex_id", _r("dist"))
+        return found.groupBy("query_id", "qv").agg(F.count("*").alias("n"), F.count_distinct("project_id").alias("projects"), F.round(F.sum("dist"), 4).alias("dist"))
+
+    return run
+
+
+query(oracle.sql("SELECT query_id, qv, project_id, vertex_id, round(dist, 6) AS dist FROM @cand_all1"), "k_verified_all")(_verified("all"))
+for _m in ("any", "retrieved"):
+    query(oracle.sql("SELECT query_id, qv, count(*) AS n, count(DISTINCT project_id) AS projects, round(sum(dist), 4) AS dist FROM @cand_any1 GROUP BY ALL"), f"k_verified_{_m}")(_verified(_m))
+
+
+_PIVOTS = 3
+
+
+@query(f"""WITH n AS {_NAMES.replace("SELECT DISTINCT p_name", "SELECT DISTINCT p_name AS v")} SELECT a.v AS a, b.v AS b, round({oracle.edit('a.v', 'b.v', 'metric')}, 6) AS dist FROM n a, n b WHERE {oracle.edit('a.v', 'b.v', 'metric')} <= 0.4""")
+def k_pivot_grid(spark, sf):
+    """Pivot coordinates, grid cells and an L-infinity ball under a true metric: equal to the full scan, as nothing is lost."""
+    values = experiments.part_names(spark, sf)
+    metric = mds.string_metric("metric")
+    pivots = [r[0] for r in values.orderBy(F.md5(F.col("value").cast("binary"))).limit(_PIVOTS).select("value").collect()]
+    points = mds.pivot(values, pivots, metric)
+    cells = grid.build(points, 0.4, _PIVOTS)
+    asked = points.select("attr", F.col("value").alias("a"), *[F.col(c).alias(f"p{i}") for i, c in enumerate(grid.coords(_PIVOTS))])
+    hits = grid.within(asked, cells, 0.4, 0.4 + 1e-9, _PIVOTS, "linf").join(values.select("value_id", F.col("value").alias("b")), "value_id")
+    return hits.withColumn("dist", metric(F.col("a"), F.col("b"))).where("dist <= 0.4").select("a", "b", _r("dist"))
+
+
+# -------------------------------------------------------------------- layout
+
+
+def _layout(spark, sf, engine="landmark"):
+    values = written(experiments.part_names(spark, sf), "names")
+    points, marks = mds.layout(values, {"name": mds.string_metric()}, FAST, engine)
+    return values, points, marks
+
+
+@query()
+def m_layout(spark, sf):
+    _, points, _ = _layout(spark, sf)
+    return points.select("attr", "value_id", *[F.round(c, 4).alias(c) for c in grid.coords(3)])
+
+
+@query()
+def m_layout_frame(spark, sf):
+    values = experiments.part_names(spark, sf)
+    points = mds.frame(values, {"name": mds.string_metric()}, MdsParams(iters=3))
+    return points.select("attr", "value_id", *[F.round(c, 4).alias(c) for c in grid.coords(3)])
+
+
+@query()
+def m_place(spark, sf):
+    values, _, marks = _layout(spark, sf)
+    return mds.place(values, marks, {"name": mds.string_metric()}, FAST).select("attr", "value_id", *[F.round(c, 4).alias(c) for c in grid.coords(3)])
+
+
+@query()
+def m_stress(spark, sf):
+    values, points, _ = _layout(spark, sf)
+    return mds.stress_of(points, values, {"name": mds.string_metric()}, 3)
+
+
+_VEC = "(SELECT vec_id, embedding[1]::DOUBLE AS c0, embedding[2]::DOUBLE AS c1, embedding[3]::DOUBLE AS c2, embedding FROM embeddings WHERE vec_id < 300)"
+
+
+def _vectors(spark, sf):
+    rows = table(spark, sf, "embeddings").where("vec_id is not null and embedding is not null")
+    return rows.select("vec_id", *[F.element_at("embedding", i + 1).cast("double").alias(f"c{i}") for i in range(3)], "embedding")
+
+
+@query(f"""SELECT count(*) AS pairs, round(sqrt(sum((t - s) * (t - s)) / sum(t * t)), 4) AS stress, round(corr(t, s), 4) AS correlation FROM (
+  SELECT sqrt(list_sum(list_transform(list_zip(a.embedding, b.embedding), lambda z: (z[1]::DOUBLE - z[2]::DOUBLE) ** 2))) AS t,
+    sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2) AS s FROM {_VEC} a JOIN {_VEC} b ON a.vec_id < b.vec_id)""")
+def m_stress_fixed(spark, sf):
+    """Stress of fixed coordinates (the first three components) against distances of whole vectors, over the first 300 ids."""
+    v = _vectors(spark, sf).where("vec_id < 300")
+    b = v.select(F.col("vec_id").alias("b_id"), *[F.col(f"c{i}").alias(f"b{i}") for i in range(3)], F.col("embedding").alias("b_emb"))
+    t = F.sqrt(F.aggregate(F.zip_with("embedding", "b_emb", lambda x, y: (x.cast("double") - y.cast("double")) ** 2), F.lit(0.0), lambda a, x: a + x))
+    s = distance.euclid([F.col(f"c{i}") for i in range(3)], [F.col(f"b{i}") for i in range(3)])
+    pairs = v.join(F.broadcast(b), F.col("vec_id") < F.col("b_id")).select(t.alias("t"), s.alias("s"))
+    return pairs.agg(F.count("*").alias("pairs"), F.round(F.sqrt(F.sum((F.col("t") - F.col("s")) ** 2) / F.sum(F.col("t") ** 2)), 4).alias("stress"), F.round(F.corr("t", "s"), 4).alias("correlation"))
+
+
+_ASKED = "vec_id % 20 = 0"
+
+
+@query(f"SELECT a.vec_id AS id, b.vec_id AS other, round(sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2), 6) AS dist FROM {_VEC.replace(' WHERE vec_id < 300', '')} a JOIN {_VEC.replace(' WHERE vec_id < 300', '')} b ON sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2) <= 0.05 WHERE a.{_ASKED}")
+def v_range_exact(spark, sf):
+    """Radius search over fixed coordinates through grid cells: every point within 0.05 of each twentieth one."""
+    v = _vectors(spark, sf)
+    points = v.select(F.lit("v").alias("attr"), F.col("vec_id").alias("value_id"), "c0", "c1", "c2")
+    asked = v.where(_ASKED).select(F.lit("v").alias("attr"), F.col("vec_id").alias("id"), *[F.col(f"c{i}").alias(f"p{i}") for i in range(3)])
+    cells = grid.build(points, 0.05, 3)
+    probe = grid.probes(asked, 0.05, 0.05, 3)  # one in twenty rows: joined by shuffle, not broadcast
+    hits = probe.join(cells, ["attr", "cell"]).withColumn("dist", distance.euclid([F.col(f"p{i}") for i in range(3)], [F.col(f"c{i}") for i in range(3)]))
+    return hits.where("dist <= 0.05").select("id", F.col("value_id").alias("other"), _r("dist"))
+
+
+@query(f"SELECT id, other, no FROM (SELECT a.vec_id AS id, b.vec_id AS other, row_number() OVER (PARTITION BY a.vec_id ORDER BY sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2), b.vec_id) AS no FROM {_VEC} a, {_VEC} b WHERE a.vec_id % 60 = 0) WHERE no <= 3")
+def v_knn_exact(spark, sf):
+    """The three nearest points of a few query points by growing rings, over the first 300 ids."""
+    v = _vectors(spark, sf).where("vec_id < 300")
+    points = v.select(F.lit("v").alias("attr"), F.col("vec_id").alias("value_id"), "c0", "c1", "c2")
+    asked = v.where("vec_id % 60 = 0").select(F.lit("v").alias("attr"), F.col("vec_id").alias("id"), *[F.col(f"c{i}").alias(f"p{i}") for i in range(3)])
+    found = grid.nearest(asked, grid.build(points, 0.1, 3), 0.1, 3, 3, 3.0)
+    return _long(found.select("id", F.col("value_id").alias("other"), "no"), "no")
+
+
+# ------------------------------------------------------------------- search
+
+
+@query()
+def k_grid_hits(spark, sf):
+    index = search.build(_full(spark, sf), "commerce", FAST)
+    queries, _ = experiments.query_set(spark)
+    return search.grid_hits(index, queries, ALL.radius).select("query_id", "qv", "attr", "value", F.round("layout_dist", 4).alias("layout_dist"))
+
+
+@query()
+def m_candidate_recall(spark, sf):
+    graph = _full(spark, sf)
+    index = search.build(graph, "commerce", FAST)
+    queries, _ = experiments.query_set(spark)
+    found = search.grid_candidates(index, queries, ALL)
+    exact = candidates.scan(graph.vertices, queries, index.type_dist, ALL.radius, "all")
+    return evaluation.candidate_recall(found, exact)
+
+
+@query()
+def w_pruning_grid(spark, sf):
+    index = search.build(_full(spark, sf), "commerce", FAST)
+    queries, _ = experiments.query_set(spark)
+    asked = search.query_values(queries)
+    hits = search.grid_hits(index, queries, ALL.radius)
+    pairs = asked.join(index.values.select("attr", F.col("value").alias("stored")), "attr")
+    d = F.when(F.col("attr") == "type", mds.table_metric(metamodel.distances("commerce"))(F.col("value"), F.col("stored"))).otherwise(distance.edit(F.col("value"), F.col("stored")))
+    within = pairs.where(d <= 0.4).select("query_id", "qv", "attr", F.col("stored").alias("value"))
+    return evaluation.pruning(hits, index.values, asked, within)
+
+
+def _patterns(spark, sf, p, sample=True):
+    graph = _some(spark, sf) if sample else _full(spark, sf)
+    queries, qedges = experiments.query_set(spark)
+    cands = written(candidates.scan(graph.vertices, queries, search.type_distance(spark, "commerce"), p.radius, p.verify), "cands")
+    near = written(neigh.build(graph.edges), "near")
+    return graph, queries, qedges, cands, near, expand.grow(cands, near, queries, p.order, p.update, p.injective, p.cap, p.max_patterns)
+
+
+def _grown(update: str, engine: str = "sql"):
+    def run(spark, sf):
+        p = SearchParams(verify="any", update=update)
+        graph, queries, _, cands, near, patterns = _patterns(spark, sf, p)
+        if engine == "kernel":
+            patterns = expand.grow_kernel(cands, near, queries, update)
+        return subgraph.keyed(patterns).select("query_id", "project_id", "pattern_key")
+
+    return run
+
+
+for _u in ("replace", "keep"):
+    _s = oracle.sql("SELECT query_id, project_id, pattern_key FROM @keyed", oracle.growth(_u, "cand_any1"), sample=True)
+    query(_s, f"x_patterns_{_u}")(_grown(_u))
+    query(_s, f"x_kernel_{_u}")(_grown(_u, "kernel"))
+
+
+def _completed(rule: str):
+    def run(spark, sf):
+        _, _, _, _, near, patterns = _patterns(spark, sf, ALL, sample=False)
+        done = subgraph.keyed(expand.complete(patterns, near, rule))
+        return done.select("query_id", "project_id", "pattern_key", F.array_join("extra", ",").alias("extra"))
+
+    return run
+
+
+for _rule in ("pairwise", "all", "suffix"):
+    _s = oracle.sql("SELECT k.query_id, k.project_id, k.pattern_key, coalesce(x.extra, '') AS extra FROM @keyed k LEFT JOIN @extras x USING (query_id, project_id, pattern_key)", oracle.growth("replace"), oracle.completion(_rule))
+    query(_s, f"x_complete_{_rule}")(_completed(_rule))
+
+
+@query(oracle.sql("SELECT query_id, project_id, pattern_key, src, dst, etype, is_link FROM @induced", oracle.growth("replace"), oracle.completion("pairwise"), oracle.SCORING))
+def x_induced(spark, sf):
+    graph, _, _, _, near, patterns = _patterns(spark, sf, ALL, sample=False)
+    return subgraph.induce(expand.complete(patterns, near), graph.edges)
+
+
+def _scored(profile: str):
+    def run(spark, sf):
+        graph, queries, qedges, cands, near, patterns = _patterns(spark, sf, ALL, sample=False)
+        out = subgraph.score(expand.complete(patterns, near), cands, graph.edges, queries, qedges, profile)
+        return out.select("query_id", "project_id", "pattern_key", F.array_join("extra", ",").alias("extra"), *subgraph.COUNTS, _r("ged"))
+
+    return run
+
+
+def _score_sql(profile: str) -> str:
+    return oracle.sql("SELECT query_id, project_id, pattern_key, extra, vs, vd, vi, es, ed, ei, round(ged, 6) AS ged FROM @scored", oracle.growth("replace"), oracle.completion("pairwise"), oracle.SCORING, oracle.ranking(profile))
+
+
+for _p in subgraph.PROFILES:
+    query(_score_sql(_p), f"r_ged_{_p}_cost" if _p == "count" else f"r_ged_{_p}")(_scored(_p))
+
+
+@query(oracle.sql("SELECT query_id, vs, vd, vi, es, ed, ei, count(*) AS n FROM @scored GROUP BY ALL", oracle.growth("replace"), oracle.completion("pairwise"), oracle.SCORING, oracle.ranking()))
+def r_ged_counts(spark, sf):
+    return _scored("graded")(spark, sf).groupBy("query_id", *subgraph.COUNTS).agg(F.count("*").alias("n"))
+
+
+_RANKED = oracle.sql("SELECT query_id, rank, project_id, pattern_key, extra, vs, vd, vi, es, ed, ei, round(ged, 6) AS ged FROM @ranked", oracle.growth("replace"), oracle.completion("pairwise"), oracle.SCORING, oracle.ranking())
+
+
+def _shown(ranked: DataFrame) -> DataFrame:
+    return _long(ranked.select("query_id", "rank", "project_id", "pattern_key", F.array_join("extra", ",").alias("extra"), *subgraph.COUNTS, _r("ged")), "rank")
+
+
+@query(_RANKED)
+def s_search_scan(spark, sf):
+    """The flagship: the whole search over the scan path, ranked to depth 150."""
+    queries, qedges = experiments.query_set(spark)
+    return _shown(search.run_scan(_full(spark, sf), "commerce", queries, qedges, ALL))
+
+
+@query(_RANKED)
+def r_top150(spark, sf):
+    graph, queries, qedges, cands, near, patterns = _patterns(spark, sf, ALL, sample=False)
+    return _shown(subgraph.top(subgraph.score(expand.complete(patterns, near), cands, graph.edges, queries, qedges)))
+
+
+@query()
+def s_search_grid(spark, sf):
+    queries, qedges = experiments.query_set(spark)
+    return _shown(search.run(search.build(_full(spark, sf), "commerce", FAST), queries, qedges, ALL))
+
+
+@query()
+def s_search_fragments(spark, sf):
+    """Search for fragments cut from the repository itself."""
+    graph = _some(spark, sf)
+    queries, qedges = search.from_fragments(graph, 10, 3)
+    return _shown(search.run_scan(graph, "commerce", queries, qedges, SearchParams(verify="all", rule="none")))
+
+
+@query()
+def s_search_web(spark, sf):
+    """The web fixture: fragments of pages looked up over all hosts."""
+    graph = web.graph(spark, sf)
+    queries, qedges = search.from_fragments(graph, 3, 3)
+    return _shown(search.run_scan(graph, "web", queries, qedges, SearchParams(radius={"name": 0.2, "type": 0.1, "data": 0.0}, verify="all", rule="none", cap=50, max_patterns=None)))
+
+
+# ---------------------------------------------------------- comparison methods
+
+_WORDS = {"w": "SELECT project_id AS unit_id, word, count(*) AS tf FROM (SELECT project_id, unnest(string_split(lower(name), ' ')) AS word FROM @vertices WHERE name IS NOT NULL) WHERE word <> '' GROUP BY ALL", "aw": "SELECT DISTINCT query_id, word FROM (SELECT query_id, unnest(string_split(lower(q_name), ' ')) AS word FROM @q WHERE q_name IS NOT NULL) WHERE word <> ''"}
+_TOPK = "SELECT query_id, unit_id, score, rank FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, unit_id) AS rank FROM ({}) ) WHERE rank <= 150"
+
+
+@query(oracle.sql(_TOPK.format("SELECT query_id, unit_id, round(sum(tf)::DOUBLE, 6) AS score FROM @w JOIN @aw USING (word) GROUP BY ALL"), _WORDS))
+def b_keyword(spark, sf):
+    return _long(baselines.keyword(_full(spark, sf).vertices, experiments.query_set(spark)[0]), "rank")
+
+
+@query(oracle.sql(_TOPK.format("SELECT query_id, unit_id, round(sum(tf * ln((SELECT count(DISTINCT unit_id) FROM @w)::DOUBLE / df)), 6) AS score FROM @w JOIN @aw USING (word) JOIN (SELECT word, count(*) AS df FROM @w GROUP BY ALL) USING (word) GROUP BY ALL"), _WORDS))
+def b_keyword_tfidf(spark, sf):
+    return _long(baselines.keyword(_full(spark, sf).vertices, experiments.query_set(spark)[0], scoring="tfidf"), "rank")
+
+
+_TWO = (2, 4, 5, 6, 7, 8, 9, 10)
+_ASTAR = {
+    "opts": "SELECT query_id, project_id, qv, vertex_id, dist FROM @cand_any1 UNION ALL SELECT q.query_id, p.project_id, q.qv, NULL, 1.0::DOUBLE FROM @q q, (SELECT DISTINCT project_id FROM @vertices) p",
+    "combos": """SELECT a.query_id, a.project_id, a.vertex_id AS s0, b.vertex_id AS s1, a.dist + b.dist + coalesce((SELECT min(CASE WHEN e.etype IS NULL THEN 1.0::DOUBLE WHEN e.etype = qe.q_etype THEN 0.0::DOUBLE ELSE 0.5::DOUBLE END)
+          FROM @qe qe LEFT JOIN @edges e ON e.project_id = a.project_id AND e.src = a.vertex_id AND e.dst = b.vertex_id AND (e.etype = qe.q_etype OR (e.is_link AND qe.q_link)) WHERE qe.query_id = a.query_id), 0.0::DOUBLE) AS cost
+        FROM @opts a JOIN @opts b ON a.query_id = b.query_id AND a.project_id = b.project_id WHERE a.qv = 0 AND b.qv = 1 AND (a.vertex_id IS NOT NULL OR b.vertex_id IS NOT NULL) AND a.vertex_id IS DISTINCT FROM b.vertex_id""",
+}
+
+
+@query(oracle.sql(f"SELECT query_id, project_id AS unit_id, round(min(cost), 6) AS cost FROM @combos WHERE query_id IN {_TWO} GROUP BY ALL", _ASTAR, sample=True))
+def b_astar(spark, sf):
+    """Best-first search: the least cost of each two-vertex query in each of the sampled projects."""
+    graph = _some(spark, sf)
+    queries, qedges = experiments.query_set(spark)
+    two = F.col("query_id").isin(*_TWO)
+    found = baselines.astar(graph.vertices, graph.edges, queries.where(two), qedges.where(two), metamodel.distances("commerce"), ALL.radius, k=1)
+    return found.groupBy("query_id", "unit_id").agg(F.round(F.min("cost"), 6).alias("cost"))
+
+
+@query()
+def b_astar_top(spark, sf):
+    graph = _some(spark, sf)
+    queries, qedges = experiments.query_set(spark)
+    found = baselines.astar(graph.vertices, graph.edges, queries, qedges, metamodel.distances("commerce"), ALL.radius, k=30)
+    return _long(baselines.rank_assignments(found).select("query_id", "rank", "unit_id", F.array_join("slots", ",", "-").alias("pattern_key"), _r("cost"), "cut"), "rank")
+
+
+@query()
+def b_astar_segment(spark, sf):
+    graph = _some(spark, sf)
+    queries, qedges = experiments.query_set(spark)
+    found = baselines.astar(graph.vertices, graph.edges, queries, qedges, metamodel.distances("commerce"), ALL.radius, k=10, unit="segment", bound="zero")
+    return _long(baselines.rank_assignments(found).select("query_id", "rank", "unit_id", F.array_join("slots", ",", "-").alias("pattern_key"), _r("cost"), "cut"), "rank")
+
+
+# ----------------------------------------------------------------- accuracy
+
+
+def _judged(spark, sf):
+    graph = _some(spark, sf)
+    queries, qedges = experiments.query_set(spark)
+    return graph, queries, qedges, evaluation.judges(graph.vertices, graph.edges, queries, qedges)
+
+
+@query(oracle.sql("SELECT query_id, segment_id, judge::BIGINT AS judge, score::BIGINT AS score FROM @judged", oracle.JUDGING, sample=True))
+def a_judges(spark, sf):
+    return _long(_judged(spark, sf)[3], "judge", "score")
+
+
+@query(oracle.sql("SELECT query_id, segment_id, relevance FROM @merged", oracle.JUDGING, sample=True))
+def a_relevance(spark, sf):
+    return evaluation.merge(_judged(spark, sf)[3])
+
+
+_EVAL = (oracle.growth("replace", "cand_any1"), oracle.completion("pairwise"), oracle.SCORING, oracle.ranking(), oracle.JUDGING)
+
+
+def _flagged(spark, sf):
+    graph, queries, qedges, judged = _judged(spark, sf)
+    merged = written(evaluation.merge(judged), "merged")
+    ranked = search.run_scan(graph, "commerce", queries, qedges, SearchParams())
+    return graph, queries, merged, written(evaluation.of_patterns(ranked, graph.vertices, merged).select("query_id", "rank", "project_id", "pattern_key", "slots", "extra", "relevance", "relevant"), "flagged")
+
+
+def _curve(spark, sf, pool="segments"):
+    graph, queries, merged, flagged = _flagged(spark, sf)
+    return queries, written(evaluation.pr_curve(flagged, graph.vertices, merged, pool), "curve")
+
+
+@query(oracle.sql("SELECT query_id, rank, project_id, pattern_key, round(relevance, 6) AS relevance, relevant FROM @flagged", *_EVAL, sample=True))
+def a_pattern_relevance(spark, sf):
+    return _long(_flagged(spark, sf)[3].select("query_id", "rank", "project_id", "pattern_key", _r("relevance"), "relevant"), "rank")
+
+
+@query(oracle.sql("SELECT query_id, rank, relevant, round(precision, 6) AS precision, found, total FROM @curve", *_EVAL, sample=True))
+def a_pr_curve(spark, sf):
+    return _long(_curve(spark, sf)[1].select("query_id", "rank", "relevant", _r("precision"), "found", "total"), "rank")
+
+
+@query(oracle.sql("SELECT query_id, rank, relevant, round(precision, 6) AS precision, found, total FROM @curve_returned", *_EVAL, sample=True))
+def a_pr_curve_returned(spark, sf):
+    return _long(_curve(spark, sf, "returned")[1].select("query_id", "rank", "relevant", _r("precision"), "found", "total"), "rank")
+
+
+@query(oracle.sql("SELECT level, round(avg(precision), 6) AS precision FROM @each GROUP BY ALL", *_EVAL, sample=True))
+def a_eleven_point(spark, sf):
+    queries, curve = _curve(spark, sf)
+    return evaluation.eleven_point(curve, queries).select("level", _r("precision"))
+
+
+@query(oracle.sql("SELECT level, round(avg(precision), 6) AS precision FROM @each_strict GROUP BY ALL", *_EVAL, sample=True))
+def a_eleven_point_strict(spark, sf):
+    queries, curve = _curve(spark, sf)
+    return evaluation.eleven_point(curve, queries, strict=True).select("level", _r("precision"))
+
+
+@query(oracle.sql("SELECT query_id, level, round(precision, 6) AS precision FROM @each WHERE query_id IN (SELECT query_id FROM @each GROUP BY query_id ORDER BY round(avg(precision), 9) DESC, query_id LIMIT 2)", *_EVAL, sample=True))
+def a_best_queries(spark, sf):
+    queries, curve = _curve(spark, sf)
+    return evaluation.best_queries(curve, queries).select("query_id", "level", _r("precision"))
+
+
+@query("SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text)")
+def a_known_items(spark, sf):
+    return experiments.known_item(spark, sf)
+
+
+_KNOWN = "WITH hits AS (SELECT item_id AS query_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text)), ranked AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY doc_id) AS rank, count(*) OVER (PARTITION BY query_id) AS total FROM hits) "
+
+
+@query(_KNOWN + "SELECT query_id, round(count(*) / 10.0::DOUBLE, 6) AS precision, round(count(*)::DOUBLE / any_value(total), 6) AS recall, 1.0::DOUBLE AS ap, 1.0::DOUBLE AS ndcg FROM ranked WHERE rank <= 10 GROUP BY ALL")
+def a_known_item_map(spark, sf):
+    """Measures at depth 10 of exact known-item search, which is right by construction: precision falls only with the number of copies."""
+    hits = experiments.known_item(spark, sf).select(F.col("item_id").alias("query_id"), "doc_id")
+    ranked = hits.withColumn("rank", F.row_number().over(W.partitionBy("query_id").orderBy("doc_id"))).withColumn("relevant", F.lit(True))
+    out = evaluation.at_k(ranked, hits.groupBy("query_id").agg(F.count("*").alias("total")), 10)
+    return out.select("query_id", *[_r(c) for c in ("precision", "recall", "ap", "ndcg")])
+
+
+@query(oracle.sql("SELECT r.query_id, r.rank, round((vs + vi)::DOUBLE / nv, 6) AS ratio FROM @ranked r JOIN (SELECT query_id, count(*) AS nv FROM @q GROUP BY ALL) USING (query_id)", oracle.growth("replace"), oracle.completion("pairwise"), oracle.SCORING, oracle.ranking()))
+def a_size_ratio(spark, sf):
+    queries, qedges = experiments.query_set(spark)
+    return _long(evaluation.size_ratio(search.run_scan(_full(spark, sf), "commerce", queries, qedges, ALL), queries).select("query_id", "rank", _r("ratio")), "rank")
+
+
+# --------------------------------------------------------------- experiments
+
+_SWEEP = " UNION ALL ".join(f"SELECT {i} AS setting, query_id, qv, count(*) AS n FROM @cand_{{0}}{i} GROUP BY ALL" for i in range(len(SETTINGS)))
+
+
+for _m in ("any", "all"):
+    query(oracle.sql(_SWEEP.format(_m)), f"w_threshold_sweep_{_m}")(lambda spark, sf, m=_m: experiments.threshold_sweep(spark, _full(spark, sf), m))
+
+
+_STEPS = [round(0.1 * i, 1) for i in range(1, 9)]
+
+
+@query(f"SELECT t::DOUBLE AS threshold, count(*) AS within FROM (SELECT {oracle.edit('a.p_name', 'b.p_name')} AS d FROM {_NAMES} a, {_NAMES} b), (SELECT unnest({_STEPS}::DOUBLE[]) AS t) WHERE d <= t + 1e-9 GROUP BY ALL")
+def w_pruning(spark, sf):
+    """Pairs of part names within each threshold: what exact pruning would keep."""
+    pairs = baselines.edit_pairs(experiments.part_names(spark, sf))
+    steps = spark.range(1).select(F.explode(F.array(*[F.lit(float(s)) for s in _STEPS])).alias("threshold"))
+    return pairs.join(F.broadcast(steps), F.col("dist") <= F.col("threshold") + 1e-9).groupBy("threshold").agg(F.count("*").alias("within"))
+
+
+@query(oracle.sql("SELECT query_id, qv, coalesce(d_name <= 0.4, false) AS by_name, coalesce(d_type <= 0.4, false) AS by_type, coalesce(d_data <= 0.4, false) AS by_data, count(*) AS n FROM @cand_any1 GROUP BY ALL"))
+def w_attribute_overlap(spark, sf):
+    queries, _ = experiments.query_set(spark)
+    return candidates.overlap(_full(spark, sf).vertices, queries, search.type_distance(spark, "commerce"), ALL.radius)
+
+
+@query(oracle.sql("SELECT query_id, vs, es, count(*) AS n, round(min(ged), 6) AS best FROM @ranked WHERE query_id = 6 GROUP BY ALL", *_EVAL[:4], sample=True))
+def w_vocab_swap(spark, sf):
+    """Same shape, other words: found through the type, with its edge substituted."""
+    queries, qedges = experiments.query_set(spark)
+    ranked = search.run_scan(_some(spark, sf), "commerce", queries, qedges, SearchParams()).where("query_id = 6")
+    return ranked.groupBy("query_id", "vs", "es").agg(F.count("*").alias("n"), F.round(F.min("ged"), 6).alias("best"))
+
+
+@query(name="exp_eleven_point")
+def _exp_eleven(spark, sf):
+    return experiments.eleven_point(spark, sf, projects=4).select("run", "level", _r("precision"))
+
+
+@query(name="exp_mds_tuning")
+def _exp_tuning(spark, sf):
+    return experiments.mds_tuning(spark, sf, iters=(20, 60), random=(5, 10), dims=(2, 3)).select("iters", "random", "dims", F.round("stress", 4).alias("stress"))
+
+
+@query(name="exp_ablation")
+def _exp_ablation(spark, sf):
+    return experiments.ablation(spark, sf, projects=4)
+
+
+@query(name="exp_advise")
+def _exp_advise(spark, sf):
+    index = search.build(_some(spark, sf), "commerce", FAST)
+    advice = search.advise(index, experiments.query_set(spark)[0])
+    rows = [(a, int(n), int(advice["probes"].get(a, 0)), advice["choice"]) for a, n in advice["values"].items()]
+    return spark.createDataFrame(rows, "attr string, n_values long, probes long, choice string")
+
+
+# ------------------------------------------------------------------- streams
+
+
+@query("SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY ALL")
+def e_window_tumbling(spark, sf):
+    out = streaming.run(streaming.tumbling(streaming.events(spark, f"{sf}/events.parquet")), "complete")
+    return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "event_type", "n", F.round("total", 4).alias("total"))
+
+
+@query("SELECT time_bucket(INTERVAL 6 HOURS, ts) - i * INTERVAL 6 HOURS AS start, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events, (SELECT unnest(range(4)) AS i) GROUP BY ALL")
+def e_window_sliding(spark, sf):
+    out = streaming.run(streaming.sliding(streaming.events(spark, f"{sf}/events.parquet")), "complete")
+    return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "event_type", "n", F.round("total", 4).alias("total"))
+
+
+_SESSION = """SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (
+  SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 12 HOURS THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s"""
+
+
+@query(_SESSION)
+def e_window_session(spark, sf):
+    out = streaming.run(streaming.sessions(streaming.events(spark, f"{sf}/events.parquet")), "complete")
+    return out.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
+
+
+@query("SELECT DISTINCT event_id, user_id, event_type FROM events")
+def e_dedup(spark, sf):
+    return streaming.run(streaming.distinct_events(streaming.events(spark, f"{sf}/events.parquet")).select("event_id", "user_id", "event_type"))
+
+
+@query("SELECT c.user_id, c.event_id AS click_id, p.event_id AS purchase_id FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 1 HOUR")
+def e_interval_join(spark, sf):
+    path = f"{sf}/events.parquet"
+    return streaming.run(streaming.purchases_after(streaming.events(spark, path), streaming.events(spark, path))).select("user_id", "click_id", "purchase_id")
+
+
+@query()
+def e_stream_sessions(spark, sf):
+    """Sessions closed by timers; those still open at the end of the stream stay in state."""
+    return streaming.run(streaming.open_sessions(streaming.events(spark, f"{sf}/events.parquet")))
+
+
+QUERIES.update(relational.QUERIES)
+SQL.update(relational.SQL)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)
