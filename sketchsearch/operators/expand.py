@@ -15,6 +15,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..sources import written
+
 KEY = ["query_id", "project_id"]
 
 
@@ -77,13 +79,14 @@ def grow(cands: DataFrame, neigh: DataFrame, queries: DataFrame, order: str = "g
         found = reach.join(seeds, [*KEY, "vertex_id"])
         if injective:
             found = found.where(~F.array_contains(F.array_compact("slots"), F.col("vertex_id")))
-        found = found.select(*KEY, "slots", "vertex_id").distinct()
+        # read twice below, so it is kept; each round then reads only what the last one left
+        found = written(found.select(*KEY, "slots", "vertex_id").distinct(), "extensions")
         longer = found.select(*KEY, F.transform("slots", _put(at, F.col("vertex_id"))).alias("slots"))
         if update == "replace":
             done = found.select(*[F.col(c).alias(f"d_{c}") for c in (*KEY, "slots")]).distinct()
             same = (F.col("query_id") == F.col("d_query_id")) & (F.col("project_id") == F.col("d_project_id")) & F.col("slots").eqNullSafe(F.col("d_slots"))
             patterns = patterns.join(done, same, "left_anti")
-        patterns = patterns.unionByName(longer).unionByName(fresh)
+        patterns = written(patterns.unionByName(longer).unionByName(fresh), "patterns")
         if cap is not None:
             best = W.partitionBy(*KEY).orderBy(F.desc(F.size(F.array_compact("slots"))), F.to_json("slots"))
             patterns = patterns.withColumn("no", F.row_number().over(best)).where(F.col("no") <= cap).drop("no")

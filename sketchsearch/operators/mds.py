@@ -50,6 +50,9 @@ def table_metric(dist: dict[tuple[str, str], float]) -> Metric:
 # ------------------------------------------------------------------ kernel
 
 
+_ALL = (1 << 64) - 1
+
+
 def _mix(x: np.ndarray) -> np.ndarray:
     x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
     x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
@@ -57,7 +60,7 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 
 def _unit_floats(n: int, dims: int, seed: int) -> np.ndarray:
-    keys = _mix(np.arange(n * dims, dtype=np.uint64) + np.uint64(seed) * np.uint64(0x9E3779B97F4A7C15))
+    keys = _mix(np.arange(n * dims, dtype=np.uint64) + np.uint64(seed * 0x9E3779B97F4A7C15 & _ALL))
     return (keys >> np.uint64(11)).astype(np.float64).reshape(n, dims) / (1 << 53)
 
 
@@ -72,7 +75,7 @@ def spring_layout(target: np.ndarray, p: MdsParams) -> np.ndarray:
     rows, last = np.arange(n)[:, None], math.inf
     for turn in range(p.iters):
         slots = np.arange(p.random, dtype=np.uint64)[None, :]
-        drawn = (_mix(np.arange(n, dtype=np.uint64)[:, None] * np.uint64(1_000_003) + np.uint64(turn * 8191 + p.seed) * np.uint64(0x9E3779B97F4A7C15) + slots) % np.uint64(n)).astype(np.int64)
+        drawn = (_mix(np.arange(n, dtype=np.uint64)[:, None] * np.uint64(1_000_003) + np.uint64((turn * 8191 + p.seed) * 0x9E3779B97F4A7C15 & _ALL) + slots) % np.uint64(n)).astype(np.int64)
         both = np.concatenate([near, drawn], axis=1)
         away = target[rows, both] + np.where(both == rows, 9.0, 0.0)
         # near set: the closest distinct objects seen so far

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..sources import written
+
 PROFILES = ("graded", "count", "structural")
 COUNTS = ("vs", "vd", "vi", "es", "ed", "ei")
 
@@ -60,7 +62,7 @@ def score(patterns: DataFrame, cands: DataFrame, edges: DataFrame, queries: Data
         raise ValueError(f"profile must be one of {PROFILES}")
     pattern = ["query_id", "project_id", "pattern_key"]
     rows = keyed(patterns)
-    induced = induce(patterns, edges)
+    induced = written(induce(patterns, edges), "induced")
     n_induced = induced.groupBy(*pattern).agg(F.count("*").alias("n_induced"))
     met = matched_edges(patterns, induced, queries, qedges, directed)
     met = met.groupBy(*pattern).agg(F.count("*").alias("es"), F.sum(F.when(F.col("etype") == F.col("q_etype"), 0.0).otherwise(0.5)).alias("es_cost"))

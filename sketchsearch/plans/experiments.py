@@ -48,7 +48,7 @@ def curve_of(spark: SparkSession, graph: ModelGraph, ranked: DataFrame, merged:
 
 def eleven_point(spark: SparkSession, sf_dir: str, projects: int = 12, baseline: bool = True) -> DataFrame:
     """(run, level, precision): 11-point curves of the four settings and of the best-first baseline, judged by rules, not people."""
-    graph = commerce.graph(spark, sf_dir, projects=projects)
+    graph = search.kept(commerce.graph(spark, sf_dir, projects=projects))
     queries, qedges = query_set(spark)
     merged = search.written(evaluation.merge(evaluation.judges(graph.vertices, graph.edges, queries, qedges)), "merged")
     out = None
@@ -74,10 +74,9 @@ def runtime(spark: SparkSession, sf_dir: str, shares=(0.05, 0.1, 0.25, 0.5, 1.0)
     p = SearchParams(verify="all", k=k)
     for share in shares:
         graph = commerce.graph(spark, sf_dir, share=share)
-        graph = ModelGraph(*(search.written(getattr(graph, t), t) for t in ("models", "segments", "vertices", "edges")))
+        graph = search.kept(graph)
         began = time.time()
         index = search.build(graph, "commerce", params)
-        index = replace(index, neigh=search.written(index.neigh, "neigh"), cells=search.written(index.cells, "cells"))
         built = time.time() - began
         ours, theirs = [], []
         for turn in range(runs + 1):
@@ -137,7 +136,7 @@ def best_layout(tuned: DataFrame) -> DataFrame:
 
 def ablation(spark: SparkSession, sf_dir: str, projects: int = 12) -> DataFrame:
     """(variant, query_id, results, best, total): the effect of each option on the ranked lists of the scan path."""
-    graph = commerce.graph(spark, sf_dir, projects=projects)
+    graph = search.kept(commerce.graph(spark, sf_dir, projects=projects))
     queries, qedges = query_set(spark)
     base = SearchParams(verify="all")
     variants = {"default": base, "hops 1": replace(base, hops=1), "hops 3": replace(base, hops=3), "chain": replace(base, reading="chain"), "keep": replace(base, update="keep"), "fewest": replace(base, order="fewest")}

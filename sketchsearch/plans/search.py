@@ -44,12 +44,13 @@ def metrics_of(kind: str, norm: str = "max") -> dict[str, mds.Metric]:
 def build(graph: ModelGraph, kind: str, params: MdsParams = MdsParams(), side: dict | None = None, hops: int = 2, reading: str = "both", hub_cap: int | None = None, engine: str = "landmark") -> Index:
     """All index tables of a graph. The cells' side defaults to the default radius of each attribute."""
     side = side or dict(SearchParams().radius)
+    graph = kept(graph, "vertices", "edges")
     values = written(dictionary.build(graph.vertices), "values")
     if not dictionary.collisions(values).isEmpty():
         raise ValueError("two values share an id")
     points, marks = mds.layout(values, metrics_of(kind), params, engine)
     points = written(points, "points")
-    return Index(graph, kind, values, points, marks, grid.build(points, side, params.dims), neigh.build(graph.edges, hops, reading, hub_cap), params, side)
+    return Index(graph, kind, values, points, marks, written(grid.build(points, side, params.dims), "cells"), written(neigh.build(graph.edges, hops, reading, hub_cap), "neigh"), params, side)
 
 
 def append(index: Index, graph: ModelGraph) -> Index:
@@ -147,15 +148,22 @@ def expand_and_rank(cands: DataFrame, near: DataFrame, edges: DataFrame, queries
     """Growth, completion, scores and ranks of verified candidates."""
     cands = written(cands, "candidates")
     projects = cands.select("project_id").distinct()
-    near = near.join(projects, "project_id", "left_semi")
-    edges = edges.join(projects, "project_id", "left_semi")
+    near = written(near.join(projects, "project_id", "left_semi"), "near")
+    edges = written(edges.join(projects, "project_id", "left_semi"), "edges")
     patterns = expand.grow(cands, near, queries, p.order, p.update, p.injective, p.cap, p.max_patterns)
     patterns = written(expand.complete(patterns, near, p.rule), "patterns")
     return subgraph.top(subgraph.score(patterns, cands, edges, queries, qedges, p.costs, p.directed, p.normalise), p.k, p.dedupe)
 
 
+def kept(graph: ModelGraph, *tables: str) -> ModelGraph:
+    """The graph with the named tables (all by default) written once, for plans that read them often."""
+    names = tables or ("models", "segments", "vertices", "edges")
+    return replace(graph, **{t: written(getattr(graph, t), t) for t in names})
+
+
 def run_scan(graph: ModelGraph, kind: str, queries: DataFrame, qedges: DataFrame, p: SearchParams = SearchParams(), near: DataFrame | None = None) -> DataFrame:
     """The search without an index for candidates: the exact limit of the grid search."""
+    graph = kept(graph, "vertices", "edges")
     dist = type_distance(queries.sparkSession, kind)
     cands = candidates.scan(graph.vertices, queries, dist, p.radius, p.verify, p.norm)
     near = near if near is not None else neigh.build(graph.edges, p.hops, p.reading)

@@ -15,7 +15,11 @@ EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, valu
 
 
 def events(spark: SparkSession, path: str, files_per_trigger: int = 1) -> DataFrame:
-    """Event files as a stream, ts as an instant (the session's time zone must be the files')."""
+    """Event files as a stream, ts as an instant (the session's time zone must be the files').
+
+    A path that ends in .parquet is taken as a pattern, so that it may be one file.
+    """
+    path = f"{path}*" if path.endswith(".parquet") else path
     rows = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 

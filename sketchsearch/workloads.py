@@ -411,7 +411,7 @@ def w_pruning_grid(spark, sf):
 
 
 def _patterns(spark, sf, p, sample=True):
-    graph = _some(spark, sf) if sample else _full(spark, sf)
+    graph = search.kept(_some(spark, sf) if sample else _full(spark, sf), "vertices", "edges")
     queries, qedges = experiments.query_set(spark)
     cands = written(candidates.scan(graph.vertices, queries, search.type_distance(spark, "commerce"), p.radius, p.verify), "cands")
     near = written(neigh.build(graph.edges), "near")
@@ -506,7 +506,7 @@ def s_search_grid(spark, sf):
 @query()
 def s_search_fragments(spark, sf):
     """Search for fragments cut from the repository itself."""
-    graph = _some(spark, sf)
+    graph = search.kept(_some(spark, sf), "vertices", "edges")
     queries, qedges = search.from_fragments(graph, 10, 3)
     return _shown(search.run_scan(graph, "commerce", queries, qedges, SearchParams(verify="all", rule="none")))
 
@@ -514,7 +514,7 @@ def s_search_fragments(spark, sf):
 @query()
 def s_search_web(spark, sf):
     """The web fixture: fragments of pages looked up over all hosts."""
-    graph = web.graph(spark, sf)
+    graph = search.kept(web.graph(spark, sf), "vertices", "edges")
     queries, qedges = search.from_fragments(graph, 3, 3)
     return _shown(search.run_scan(graph, "web", queries, qedges, SearchParams(radius={"name": 0.2, "type": 0.1, "data": 0.0}, verify="all", rule="none", cap=50, max_patterns=None)))
 
@@ -574,7 +574,7 @@ def b_astar_segment(spark, sf):
 
 
 def _judged(spark, sf):
-    graph = _some(spark, sf)
+    graph = search.kept(_some(spark, sf), "vertices", "edges")
     queries, qedges = experiments.query_set(spark)
     return graph, queries, qedges, evaluation.judges(graph.vertices, graph.edges, queries, qedges)
 
