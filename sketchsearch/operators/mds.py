@@ -92,7 +92,8 @@ def spring_layout(target: np.ndarray, p: MdsParams) -> np.ndarray:
         unit = delta / np.maximum(np.sqrt((delta**2).sum(-1, keepdims=True)), 1e-12)
         gap = np.where(partners == rows, 0.0, length - target[rows, partners])
         force = (unit * gap[..., None]).mean(1)
-        velocity = p.damping * velocity + p.step * force
+        cooled = p.step * (1 - turn / p.iters)  # the random sets' noise dies down with the step
+        velocity = p.damping * velocity + cooled * force
         pos = pos + velocity
         now = float((gap**2).sum() / max(1e-12, (target[rows, partners] ** 2).sum())) ** 0.5
         if turn > 10 and abs(last - now) < p.tol * 1e-2:

@@ -5,23 +5,19 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
-from pyspark.sql import types as T
 
 ATTRIBUTES = ("name", "type", "data")
 
 
-def _struct(spec: str) -> T.StructType:
-    return T.StructType.fromDDL(spec)
-
-
-MODELS = _struct("project_id string, project_name string, source string")
-SEGMENTS = _struct("project_id string, segment_id string, segment_name string")
-VERTICES = _struct("project_id string, segment_id string, vertex_id string, name string, type string, data string")
-EDGES = _struct("project_id string, src string, dst string, etype string, is_link boolean")
-METAMODEL = _struct("type string, parent string, depth int, path array<string>")
-QUERIES = _struct("query_id int, qv int, name string, type string, data string")
-QEDGES = _struct("query_id int, src_qv int, dst_qv int, etype string, is_link boolean")
-JUDGED = _struct("query_id int, segment_id string, judge int, score int")
+# column lists, as createDataFrame() takes them
+MODELS = "project_id string, project_name string, source string"
+SEGMENTS = "project_id string, segment_id string, segment_name string"
+VERTICES = "project_id string, segment_id string, vertex_id string, name string, type string, data string"
+EDGES = "project_id string, src string, dst string, etype string, is_link boolean"
+METAMODEL = "type string, parent string, depth int, path array<string>"
+QUERIES = "query_id int, qv int, name string, type string, data string"
+QEDGES = "query_id int, src_qv int, dst_qv int, etype string, is_link boolean"
+JUDGED = "query_id int, segment_id string, judge int, score int"
 
 
 @dataclass(frozen=True)

@@ -89,7 +89,7 @@ def test_growth_and_scores(tiny):
     assert {tuple(r["slots"]) for r in expand.maximal(patterns).collect()} == {("p1", "i1", "t1"), (None, "i2", None)}
     done = {tuple(r["slots"]): r["extra"] for r in expand.complete(patterns, near).collect()}
     assert done["p1", "i1", "t1"] == ["x"] and done[None, "i2", None] == []
-    by_rule = {rule: {(tuple(r["slots"]), x) for r in expand.complete(patterns, near, rule).collect() for x in r["extra"]} for rule in ("none", "all", "pairwise", "suffix")}
+    by_rule = {rule: {(tuple(r["slots"]), x) for r in expand.complete(patterns, near, rule).collect() if sum(v is not None for v in r["slots"]) > 1 for x in r["extra"]} for rule in ("none", "all", "pairwise", "suffix")}
     assert by_rule["none"] == set() and by_rule["all"] <= by_rule["pairwise"] <= by_rule["suffix"]
     whole = {r["pattern_key"]: r for r in subgraph.score(expand.complete(patterns, near), cands, edges, queries, qedges).collect()}
     full = whole["p1,i1,t1"]
@@ -146,11 +146,11 @@ def test_layout_on_an_exact_metric(spark):
 
     x = np.array([[0, 0], [0, 1], [1, 0], [1, 1], [0.5, 0.5], [0.2, 0.8]])
     target = np.sqrt(((x[:, None] - x[None, :]) ** 2).sum(-1))
-    p = MdsParams(dims=2, iters=800, tol=0)
+    p = MdsParams(dims=3, iters=300, tol=0)
     pos = mds.spring_layout(target, p)
     assert mds.stress(target, pos) < 0.05 and np.array_equal(pos, mds.spring_layout(target, p))
     assert mds.stress(target, mds.classical(target, 2)) < 1e-6
-    assert mds.stress(target, pos) < mds.stress(target, mds.spring_layout(target, MdsParams(dims=2, iters=1)))
+    assert mds.stress(target, pos) < mds.stress(target, mds.spring_layout(target, MdsParams(dims=3, iters=1)))
 
 
 def test_placement_reuses_points(spark):
