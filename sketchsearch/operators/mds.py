@@ -157,14 +157,19 @@ def place(values: DataFrame, marks: DataFrame, metric: dict[str, Metric], p: Mds
     step towards its target distances from its `near` closest and `random` hashed
     landmarks moves it. Values that `reuse` holds take their own points instead.
     """
-    m = marks.select("attr", F.col("value_id").alias("l_id"), F.col("value").alias("l_value"), *[F.col(c).alias(f"l_{c}") for c in coords(p.dims)])
-    rows = values.select("attr", "value_id", "value").join(F.broadcast(m), "attr")
-    dist = F.lit(None).cast("double")
-    for attr, d in metric.items():
-        dist = F.when(F.col("attr") == attr, d(F.col("value"), F.col("l_value"))).otherwise(dist)
-    drawn = F.xxhash64("value_id", "l_id", F.lit(p.seed))
-    entry = F.struct(dist.alias("d"), F.col("l_id").alias("id"), drawn.alias("h"), *[F.col(f"l_{c}").alias(c) for c in coords(p.dims)])
-    seen = rows.groupBy("attr", "value_id", "value").agg(F.collect_list(entry).alias("all"))  # at most MAX_LANDMARKS each
+    # landmarks are one bounded array for each attribute, so that placing is a map: no row meets another
+    m = marks.groupBy("attr").agg(F.collect_list(F.struct(F.col("value_id").alias("id"), "value", *coords(p.dims))).alias("marks"))
+    m = m.select(F.col("attr").alias("m_attr"), "marks")
+    rows = values.select("attr", "value_id", "value").join(F.broadcast(m), F.col("attr") == F.col("m_attr"))
+
+    def entry(e: Column) -> Column:
+        dist = F.lit(None).cast("double")
+        for attr, d in metric.items():
+            dist = F.when(F.col("attr") == attr, d(F.col("value"), e["value"])).otherwise(dist)
+        drawn = F.xxhash64(F.col("value_id"), e["id"], F.lit(p.seed))
+        return F.struct(dist.alias("d"), e["id"].alias("id"), drawn.alias("h"), *[e[c].alias(c) for c in coords(p.dims)])
+
+    seen = rows.select("attr", "value_id", "value", F.transform("marks", entry).alias("all"))
     seen = seen.withColumn("byd", F.array_sort("all")).withColumn("start", F.col("byd")[0])
     by_hash = F.array_sort(F.transform("all", lambda e: F.struct(e["h"].alias("h"), e.alias("e"))))
     near, rand = F.slice("byd", 1, p.near), F.transform(F.slice(by_hash, 1, p.random), lambda x: x["e"])

@@ -1,7 +1,9 @@
 """Builders, whole searches, measures, streams and plans on the smallest tables."""
 
 import itertools
+import numbers
 
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -120,9 +122,13 @@ def test_queries_equal_sql(spark, sf):
     for f in os.listdir(sf):
         con.sql(f"CREATE VIEW {f.removesuffix('.parquet')} AS SELECT * FROM read_parquet('{sf}/{f}')")
 
+    def cell(x):
+        if pd.isna(x):
+            return None
+        return round(float(x), 6) if isinstance(x, numbers.Number) else str(x)
+
     def cells(df):
-        df = df[sorted(df.columns)].astype(object)
-        return sorted([tuple(None if x is None or x != x else round(float(x), 6) if isinstance(x, float) else str(x) for x in r) for r in df.itertuples(index=False)], key=repr)
+        return sorted([tuple(map(cell, r)) for r in df[sorted(df.columns)].astype(object).itertuples(index=False)], key=repr)
 
     for name in ("g_models", "g_edges", "t_type_distance", "d_edit_pairs_04", "n_degree_top", "k_scan_name", "k_verified_all", "k_pivot_grid", "b_keyword", "o_asof", "o_range_join", "o_agg_rollup"):
         assert cells(workloads.QUERIES[name](spark, sf).toPandas()) == cells(con.sql(workloads.SQL[name]).df()), name
