@@ -116,12 +116,13 @@ def schedule(targets: DataFrame, block: int, n_buckets: int) -> DataFrame:
     return ranked.select(F.col("id").alias("slot"), "source_no", F.col("block_no").cast("long").alias("block_no")).unionByName(extra)
 
 
-def mix(docs: DataFrame, block: int = 128, max_passes: int = 3, seed: int = 0, rows_per_bucket: int = 20000) -> DataFrame:
+def mix(docs: DataFrame, block: int = 128, max_passes: int = 3, seed: int = 0, rows_per_bucket: int | None = None) -> DataFrame:
     """A row for each row of docs (doc_id, text, source): doc_id, size, source_size, target,
     taken (tokens the mix takes, repeats counted), first_slot (null if none) and n_blocks.
 
     Documents are shuffled within their source by md5 of seed and doc_id, so reruns
-    agree. Other columns of docs are not read.
+    agree. Other columns of docs are not read. A bucket of the prefix sums has about
+    rows_per_bucket rows, by default as many as there are buckets in all.
     """
     rows = written(docs.select("doc_id", "source", n_tokens(F.col("text")).alias("size"), F.xxhash64("text").alias("tie")), "mix-sizes")
     sizes = rows.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("rows"))
@@ -131,7 +132,7 @@ def mix(docs: DataFrame, block: int = 128, max_passes: int = 3, seed: int = 0, r
     targets = written(targets, "mix-targets")
     n_rows, n_sources = targets.agg(F.sum("rows"), F.count("*")).first()
     n_rows = n_rows or 0
-    n_buckets = max(1, math.ceil(n_rows / rows_per_bucket))
+    n_buckets = max(1, math.ceil(n_rows / (rows_per_bucket or max(1, math.isqrt(n_rows)))))
     key = F.md5(F.concat_ws(":", F.lit(str(seed)), F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))).cast("binary"))
     known = targets.select(F.col("source").alias("__s"), "source_no", "source_size", "target", "quota")
     rows = rows.join(_small(known, n_sources), F.col("source").eqNullSafe(F.col("__s"))).withColumn("key", key)
