@@ -12,7 +12,9 @@ interjections repeat without being copies.
 Hot units: grouping is an aggregation with map-side combine (min of the rank),
 so a unit found in a third of all documents is one small row per task; the join
 back to its occurrences is a plain equi-join that adaptive execution can split.
-Occurrences are kept as one row each and never gathered by digest. Only digests
+Copies within a batch of texts are known
+before any shuffle and stay out of the join. Occurrences are kept as one row each
+and never gathered by digest. Only digests
 and offsets are shuffled in that join; texts are not.
 
 Nulls: a null text has no units; a null doc_id ranks after all others. Repeated
@@ -38,7 +40,7 @@ ship_by_value(__name__)
 SPLITS = {"line": "\n", "paragraph": "\n\n"}
 _SPACE = re.compile(r"[\x20\x09-\x0D]+")
 _LOWER = {c: c + 32 for c in range(65, 91)}
-UNITS = "doc_id long, tie long, unit_no int, start int, stop int, digest binary"
+UNITS = "doc_id long, tie long, unit_no int, start int, stop int, digest binary, sure boolean"
 KEPT = "doc_id long, text string, n_units int, removed array<struct<unit_no:int,start:int,stop:int>>, kept string"
 
 
@@ -47,20 +49,30 @@ def normalised(unit: str) -> str:
 
 
 def units(docs: DataFrame, unit: str = "line", least_words: int = 8) -> DataFrame:
-    """(doc_id, tie, unit_no, start, stop, digest), a row for each unit of at least `least_words` words."""
+    """(doc_id, tie, unit_no, start, stop, digest, sure), a row for each unit of at least `least_words` words.
+
+    sure: an equal unit of the same batch of texts ranks before it, so it is a later
+    copy whatever other batches hold; the join on digests can leave it out.
+    """
     sep = SPLITS[unit]
 
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            rows = []
+            rows, ranks, best = [], [], {}
             for doc_id, text, tie in zip(batch["doc_id"], batch["text"], batch["tie"], strict=True):
                 at = 0
                 for no, part in enumerate(text.split(sep)):
                     clean = normalised(part)
                     if clean and clean.count(" ") + 1 >= least_words:
-                        rows.append((doc_id, tie, no, at, at + len(part), hashlib.md5(clean.encode()).digest()))
+                        digest = hashlib.md5(clean.encode("utf-8", "surrogatepass")).digest()
+                        rank = (pd.isna(doc_id), 0 if pd.isna(doc_id) else doc_id, tie, no)
+                        best[digest] = min(best.get(digest, rank), rank)
+                        ranks.append(rank)
+                        rows.append((doc_id, tie, no, at, at + len(part), digest))
                     at += len(part) + len(sep)
             out = pd.DataFrame(rows, columns=["doc_id", "tie", "unit_no", "start", "stop", "digest"])
+            out["sure"] = [best[r[5]] < rank for r, rank in zip(rows, ranks, strict=True)]
+            out["sure"] = out["sure"].astype(bool)
             out["doc_id"] = out["doc_id"].astype("Int64")
             yield out
 
@@ -71,9 +83,10 @@ def units(docs: DataFrame, unit: str = "line", least_words: int = 8) -> DataFram
 def later_copies(cut: DataFrame) -> DataFrame:
     """Of units(): those whose digest occurs earlier."""
     rank = F.struct(F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d"), F.col("tie").alias("t"), F.col("unit_no").alias("u"))
-    full = cut.withColumn("rank", rank)
+    keys = ["doc_id", "tie", "unit_no", "start", "stop"]
+    full = cut.where("not sure").withColumn("rank", rank)
     first = full.groupBy("digest").agg(F.min("rank").alias("first"), F.max("rank").alias("last")).where("last > first").select(F.col("digest").alias("__d"), "first")
-    return full.join(first, F.col("digest") == F.col("__d")).where("rank > first").select("doc_id", "tie", "unit_no", "start", "stop")
+    return full.join(first, F.col("digest") == F.col("__d")).where("rank > first").select(*keys).unionByName(cut.where("sure").select(*keys))
 
 
 def dedup(docs: DataFrame, unit: str = "line", least_words: int = 8) -> DataFrame:
