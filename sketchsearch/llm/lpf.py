@@ -14,7 +14,9 @@ window always meet:
 2. Segments are ordered by anchor, content and position. Of segments with equal
    content only the first can hold a first copy; all others are covered whole.
    This is one streaming pass over each sorted partition, with a few numbers of
-   state, however many copies a segment has.
+   state, however many copies a segment has. Copies within a batch of texts are
+   set apart before the shuffle and spread over all tasks, so that a segment found
+   in a third of all texts reaches its task about once for each batch.
 3. Segments left over whose anchor occurs in another content (the ends of copied
    stretches) fetch their bytes and meet by anchor. Their windows are put in
    suffix order, truncated at `length`; in a run of equal windows the least
@@ -217,6 +219,8 @@ def _pieces(texts, length: int):
 
 
 SEGMENT = "h long, s long, doc_id long, tie long, at long"
+#: Set in `at` of a segment that an equal one in the same batch precedes: it needs no partner and goes to any task.
+SURE = 1 << 62
 PART = "kind int, h long, doc_id long, tie long, first int, last int, anchor int"
 SPAN = "doc_id long, tie long, start int, stop int"
 
@@ -229,6 +233,19 @@ def _int64(x) -> pd.Series:
     return pd.array(x, dtype="Int64")
 
 
+def _later_in_batch(h, s, null, doc_id, tie, at) -> np.ndarray:
+    """Segments that have an equal one earlier in text order in this batch: what would be combined before a shuffle."""
+    key = _mixed(h) ^ s
+    order = np.argsort(key, kind="stable")
+    same = key[order][1:] == key[order][:-1]
+    some = order[np.concatenate((same, [False])) | np.concatenate(([False], same))]
+    if not len(some):
+        return some
+    number = np.asarray(doc_id[some].fillna(0), dtype=np.int64)
+    some = some[np.lexsort((at[some], tie[some], number, np.asarray(null[some]), s[some], h[some]))]
+    return some[1:][(h[some][1:] == h[some][:-1]) & (s[some][1:] == s[some][:-1])]
+
+
 def _cut(length: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -240,9 +257,13 @@ def _cut(length: int):
                 number, shift = np.array([n for n, _, _ in held]), np.array([a for _, a, _ in held]) - starts
                 doc, first, last, anchor, h, s = segments(raw, starts, stops, length)
                 move = shift[doc]
+                at = _pack(first + move, last + move, anchor + move)
+                later = _later_in_batch(h, s, ids.isna()[number[doc]], ids[number[doc]], ties[number[doc]], at)
+                h[later] = _mixed(h[later] + at[later].astype(np.uint64))
+                at[later] |= SURE
                 for i in range(0, len(doc), 200_000):
                     k = slice(i, i + 200_000)
-                    yield pd.DataFrame({"h": h[k].view(np.int64), "s": s[k].view(np.int64), "doc_id": ids[number[doc[k]]], "tie": ties[number[doc[k]]], "at": _pack(first[k] + move[k], last[k] + move[k], anchor[k] + move[k])})
+                    yield pd.DataFrame({"h": h[k].view(np.int64), "s": s[k].view(np.int64), "doc_id": ids[number[doc[k]]], "tie": ties[number[doc[k]]], "at": at[k]})
 
     return run
 
@@ -265,6 +286,12 @@ def _classify(length: int):
                 continue
             ids = batch["doc_id"].astype("Int64")
             f = {c: batch[c].to_numpy() for c in columns[:4]} | {"id": ids.fillna(0).to_numpy(dtype=np.int64), "null": ids.isna().to_numpy(dtype=bool)}
+            sure = f["at"] >= SURE
+            if sure.any():
+                yield rows(0, f | {"at": f["at"] & (SURE - 1)}, np.flatnonzero(sure))
+                f = {c: f[c][~sure] for c in columns}
+                if sure.all():
+                    continue
             if held is not None:
                 f = {c: np.concatenate((held[c], f[c])) for c in columns}
             leads = np.concatenate(([True], (f["h"][1:] != f["h"][:-1]) | (f["s"][1:] != f["s"][:-1])))
