@@ -156,7 +156,7 @@ def o_agg_gsets(spark, sf):
 def o_agg_pivot(spark, sf):
     where = _t(spark, sf, "nation", "n_nationkey", "n_regionkey").join(_t(spark, sf, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
     rows = _t(spark, sf, "customer", "c_nationkey", "c_mktsegment").join(where, F.col("c_nationkey") == F.col("n_nationkey"))
-    out = rows.groupBy("r_name").pivot("c_mktsegment", ["BUILDING", "MACHINERY"]).agg(F.count("*"))
+    out = rows.groupBy("r_name").pivot("c_mktsegment", ["BUILDING", "MACHINERY"]).agg(F.count(F.lit(1)))
     return out.select("r_name", F.coalesce("BUILDING", F.lit(0)).alias("building"), F.coalesce("MACHINERY", F.lit(0)).alias("machinery"))
 
 
@@ -284,7 +284,7 @@ def o_json(spark, sf):
     return _t(spark, sf, "events", "event_id", "props").select("event_id", F.from_json("props", "k long")["k"].alias("k"), F.get_json_object("props", "$.k").alias("ks"))
 
 
-@query("WITH RECURSIVE up(key, at, steps) AS (SELECT o_orderkey, o_orderkey, 0::BIGINT FROM orders WHERE o_orderkey < 50 UNION ALL SELECT key, at // 2, steps + 1 FROM up WHERE at > 1) SELECT key, max(steps) AS steps FROM up GROUP BY key")
+@query("WITH RECURSIVE up(key, cur, steps) AS (SELECT o_orderkey, o_orderkey, 0::BIGINT FROM orders WHERE o_orderkey < 50 UNION ALL SELECT key, cur // 2, steps + 1 FROM up WHERE cur > 1) SELECT key, max(steps) AS steps FROM up GROUP BY key")
 def o_recursive(spark, sf):
     name = f"roots_{uuid.uuid4().hex}"
     _t(spark, sf, "orders", "o_orderkey").where("o_orderkey < 50").createOrReplaceTempView(name)
