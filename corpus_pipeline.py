@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sketchsearch.llm import decontam, mixing, quality, shards, simhash
+from sketchsearch.llm import decontam, mixing, nearcopies, quality, shards
 from sketchsearch.llm.common import DOC_COLUMNS, read, written
 from sketchsearch.llm.queries import BLOCK, CUT, SHARDS, SLOTS, held_out
 
@@ -17,8 +17,8 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_copy_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies the document with the least doc_id stays."""
-    return simhash.keep_first(docs.select(*DOC_COLUMNS))
+    """Of each group of near copies (5-word shingles, Jaccard similarity >= 0.8) the document with the least doc_id stays."""
+    return nearcopies.keep_first(docs.select(*DOC_COLUMNS))
 
 
 def benchmark_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
