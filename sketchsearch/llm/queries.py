@@ -69,7 +69,7 @@ def op9_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = lines.dedup(read(spark, sf_dir, "documents").select("doc_id", "text"))
+    found = lines.dedup(read(spark, sf_dir, "documents").select("doc_id", "text"), least_words=1)
     spans = F.array_join(F.transform("removed", lambda r: F.concat_ws(":", r["start"], r["stop"])), ",")
     return found.select("doc_id", F.col("n_units").cast("long").alias("n_units"), F.size("removed").cast("long").alias("n_removed"), spans.alias("spans"), F.sha2(F.coalesce("kept", F.lit("")), 256).alias("kept_sha256"))
 
