@@ -370,10 +370,10 @@ def v_range_exact(spark, sf):
 
 @query(f"SELECT id, other, no FROM (SELECT a.vec_id AS id, b.vec_id AS other, row_number() OVER (PARTITION BY a.vec_id ORDER BY sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2), b.vec_id) AS no FROM {_VEC} a, {_VEC} b WHERE a.vec_id % 60 = 0) WHERE no <= 3")
 def v_knn_exact(spark, sf):
-    """The three nearest points of a few query points by growing rings, over the first 300 ids."""
-    v = _vectors(spark, sf).where("vec_id < 300")
+    """The three nearest points of each twentieth point among all, by growing rings."""
+    v = _vectors(spark, sf)
     points = v.select(F.lit("v").alias("attr"), F.col("vec_id").alias("value_id"), "c0", "c1", "c2")
-    asked = v.where("vec_id % 60 = 0").select(F.lit("v").alias("attr"), F.col("vec_id").alias("id"), *[F.col(f"c{i}").alias(f"p{i}") for i in range(3)])
+    asked = v.where(_ASKED).select(F.lit("v").alias("attr"), F.col("vec_id").alias("id"), *[F.col(f"c{i}").alias(f"p{i}") for i in range(3)])
     found = grid.nearest(asked, grid.build(points, 0.1, 3), 0.1, 3, 3, 3.0)
     return _long(found.select("id", F.col("value_id").alias("other"), "no"), "no")
 
