@@ -12,6 +12,8 @@ CUT = 0.3
 SHARDS = [f"shard-{i:03d}" for i in range(64)]
 SLOTS = 65537
 BLOCK = 128
+#: Least words of a sentence that counts as a unit of its own; lines count however short.
+SENTENCE_WORDS = 8
 
 
 def held_out():
@@ -69,9 +71,11 @@ def op9_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = lines.dedup(read(spark, sf_dir, "documents").select("doc_id", "text"), least_words=1)
+    """n_removed: code points that go; units_removed and spans: the lines and sentences that go, outermost ones only."""
+    found = lines.dedup(read(spark, sf_dir, "documents").select("doc_id", "text"), sentence_words=SENTENCE_WORDS)
+    length = F.aggregate("removed", F.lit(0).cast("long"), lambda n, r: n + r["stop"] - r["start"])
     spans = F.array_join(F.transform("removed", lambda r: F.concat_ws(":", r["start"], r["stop"])), ",")
-    return found.select("doc_id", F.col("n_units").cast("long").alias("n_units"), F.size("removed").cast("long").alias("n_removed"), spans.alias("spans"), F.sha2(F.coalesce("kept", F.lit("")), 256).alias("kept_sha256"))
+    return found.select("doc_id", length.alias("n_removed"), F.size("removed").cast("long").alias("units_removed"), spans.alias("spans"), F.sha2(F.coalesce("kept", F.lit("")), 256).alias("kept_sha256"))
 
 
 QUERIES = {f.__name__: f for f in (op1_quality, op2_secret_scan, op3_decontaminate, op4_simhash, op5_lpf_dedup, op6_multiprobe_ann, op7_html_text, op8_shard, op9_mix, op10_line_dedup)}
@@ -139,16 +143,28 @@ SELECT doc_id, size, source_size, target,
   (SELECT sum(greatest(0, least(p * source_size + start + size, quota) - (p * source_size + start)))::BIGINT FROM range(3) AS passes(p)) AS taken
 FROM placed JOIN quotas ON placed.source IS NOT DISTINCT FROM quotas.source"""
 
-_LINES_SQL = f"""
+_NORMAL = r"trim(regexp_replace({0}, '[\x20\x09-\x0D]+', ' ', 'g'), ' ')"
+_LINES_SQL = rf"""
 WITH docs AS (SELECT row_number() OVER () AS rid, doc_id, text, CASE WHEN text IS NULL THEN [] ELSE string_split(text, chr(10)) END AS parts FROM documents),
-cut AS (SELECT rid, doc_id, i - 1 AS unit_no, parts[i] AS part, list_sum(list_transform(parts[1:i], lambda x: length(x) + 1))::BIGINT - 1 AS stop
+cut AS (SELECT rid, doc_id, i AS line_no, parts[i] AS part, list_sum(list_transform(parts[1:i], lambda x: length(x) + 1))::BIGINT - 1 - length(parts[i]) AS start
   FROM (SELECT *, unnest(range(1, len(parts) + 1)) AS i FROM docs)),
-clean AS (SELECT *, trim(regexp_replace({LOWER.format("part")}, '[\\x20\\x09-\\x0D]+', ' ', 'g'), ' ') AS c FROM cut),
-ranked AS (SELECT *, row_number() OVER (PARTITION BY c ORDER BY doc_id, unit_no) AS no FROM clean WHERE c <> '' AND length(c) - length(replace(c, ' ', '')) + 1 >= 8),
-gone AS (SELECT rid, list(unit_no) AS numbers, count(*) AS n, string_agg((stop - length(part))::VARCHAR || ':' || stop::VARCHAR, ',' ORDER BY unit_no) AS spans FROM ranked WHERE no > 1 GROUP BY rid)
-SELECT doc_id, len(parts)::BIGINT AS n_units, coalesce(n, 0) AS n_removed, coalesce(spans, '') AS spans,
-  sha256(CASE WHEN numbers IS NULL THEN coalesce(text, '') ELSE coalesce(array_to_string(list_filter(parts, lambda x, i: NOT list_contains(numbers, i - 1)), chr(10)), '') END) AS kept_sha256
-FROM docs LEFT JOIN gone USING (rid)"""
+clean AS (SELECT *, {_NORMAL.format(LOWER.format("part"))} AS c, string_split(regexp_replace(part, '([.!?]+)\x20', '\1' || chr(10) || ' ', 'g'), chr(10)) AS pieces FROM cut),
+pieces AS (SELECT rid, doc_id, line_no, k, c AS whole, pieces[k] AS piece, start + coalesce(list_sum(list_transform(pieces[1:k-1], lambda x: length(x))), 0)::BIGINT AS start
+  FROM (SELECT *, unnest(range(1, len(pieces) + 1)) AS k FROM clean)),
+told AS (SELECT *, {_NORMAL.format(LOWER.format("piece"))} AS c FROM pieces),
+units AS (
+  SELECT rid, doc_id, line_no, 0 AS k, start, start + length(part) AS stop, c FROM clean WHERE c <> ''
+  UNION ALL SELECT rid, doc_id, line_no, k, start, start + length(piece), c FROM told WHERE c <> whole AND length(c) - length(replace(c, ' ', '')) + 1 >= {SENTENCE_WORDS}),
+later AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY c ORDER BY doc_id, start, stop DESC) AS no FROM units) WHERE no > 1),
+lines_gone AS (SELECT rid, line_no FROM later WHERE k = 0),
+outermost AS (SELECT * FROM later l WHERE k = 0 OR NOT EXISTS (SELECT 1 FROM lines_gone g WHERE g.rid = l.rid AND g.line_no = l.line_no)),
+gone AS (SELECT rid, sum(stop - start)::BIGINT AS n_removed, count(*) AS units_removed, string_agg(start::VARCHAR || ':' || stop::VARCHAR, ',' ORDER BY start) AS spans FROM outermost GROUP BY rid),
+lines_left AS (
+  SELECT t.rid, t.line_no, coalesce(string_agg(piece, '' ORDER BY t.k) FILTER (o.rid IS NULL), '') AS part FROM told t LEFT JOIN outermost o ON o.rid = t.rid AND o.line_no = t.line_no AND o.k = t.k
+  WHERE NOT EXISTS (SELECT 1 FROM lines_gone g WHERE g.rid = t.rid AND g.line_no = t.line_no) GROUP BY ALL),
+kept AS (SELECT rid, string_agg(part, chr(10) ORDER BY line_no) AS kept FROM lines_left GROUP BY rid)
+SELECT doc_id, coalesce(n_removed, 0) AS n_removed, coalesce(units_removed, 0) AS units_removed, coalesce(spans, '') AS spans, sha256(coalesce(kept, '')) AS kept_sha256
+FROM docs LEFT JOIN gone USING (rid) LEFT JOIN kept USING (rid)"""
 
 
 def _shard_sql() -> str:

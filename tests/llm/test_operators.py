@@ -252,10 +252,11 @@ def test_lines(spark):
     one = "the quick brown fox jumps over the lazy dog"
     docs = spark.createDataFrame([(2, f"{one}\nshort line\n{one.upper()}"), (1, f"intro of eight words is here for you\n  {one} "), (3, "short line"), (4, None), (None, one)], "doc_id long, text string")
     got = {r["doc_id"]: r for r in lines.dedup(docs).collect()}
-    assert got[1]["removed"] == [] and got[2]["kept"] == "short line" and got[3]["kept"] == "short line" and got[None]["kept"] == "" and got[4]["kept"] is None
+    assert got[1]["removed"] == [] and got[2]["kept"] == "short line" and got[3]["kept"] == "" and got[None]["kept"] == "" and got[4]["kept"] is None
     for r in got.values():
-        for u in r["removed"]:
-            assert lines.normalised(r["text"][u["start"] : u["stop"]]) == one
+        assert all(lines.normalised(r["text"][u["start"] : u["stop"]]) in (one, "short line") for u in r["removed"])
+    long_only = {r["doc_id"]: r["kept"] for r in lines.dedup(docs, least_words=8).collect()}
+    assert long_only[3] == "short line" and long_only[2] == "short line"
     paras = spark.createDataFrame([(1, f"a\n{one}\n\nx"), (2, f"y\n\nA\n{one}")], "doc_id long, text string")
     assert {r["doc_id"]: r["kept"] for r in lines.dedup(paras, "paragraph").collect()} == {1: f"a\n{one}\n\nx", 2: "y"}
 
