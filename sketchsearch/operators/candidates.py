@@ -8,21 +8,38 @@ vertices.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.distance import edit
 from ..schema import ATTRIBUTES
+from .local import label_id
 
 MAX_QUERY_VERTICES = 10_000
 MODES = ("any", "retrieved", "all")
 
 
 def small(queries: DataFrame) -> DataFrame:
-    """Query vertices for a broadcast; more of them than MAX_QUERY_VERTICES are an error, to be run in blocks."""
-    if queries.limit(MAX_QUERY_VERTICES + 1).count() > MAX_QUERY_VERTICES:
-        raise ValueError(f"more than {MAX_QUERY_VERTICES} query vertices in one run")
-    return F.broadcast(queries)
+    """A query table marked for a broadcast, if its size allows; else it is joined by shuffle. The searches cut larger query sets into blocks()."""
+    return F.broadcast(queries) if queries.limit(MAX_QUERY_VERTICES + 1).count() <= MAX_QUERY_VERTICES else queries
+
+
+def blocks(queries: DataFrame, qedges: DataFrame) -> Iterator[tuple[DataFrame, DataFrame]]:
+    """The query set in blocks of at most MAX_QUERY_VERTICES query vertices, whole queries together."""
+    sizes = queries.groupBy("query_id").count().orderBy("query_id")
+    if (queries.count()) <= MAX_QUERY_VERTICES:
+        yield queries, qedges
+        return
+    now, n = [], 0
+    for query_id, count in [*sizes.toLocalIterator(), (None, MAX_QUERY_VERTICES + 1)]:
+        if now and n + count > MAX_QUERY_VERTICES:
+            inside = F.col("query_id").between(now[0], now[-1])
+            yield queries.where(inside), qedges.where(inside)
+            now, n = [], 0
+        now.append(query_id)
+        n += count
 
 
 def with_distances(pairs: DataFrame, type_dist: DataFrame, norm: str = "max") -> DataFrame:
@@ -52,9 +69,10 @@ def passes(radius: dict, mode: str = "any", attributes=ATTRIBUTES):
     return out
 
 
-def best_distance(radius: dict, attributes=ATTRIBUTES):
-    """Least distance over the attributes that lie within their radius."""
-    return F.least(*[F.when(F.col(f"d_{a}") <= F.lit(radius[a]), F.col(f"d_{a}")) for a in attributes], F.lit(None).cast("double"))
+def best_distance(radius: dict, attributes=ATTRIBUTES, weights: dict | None = None):
+    """Least distance over the attributes that lie within their radius; `weights` multiply an attribute's distance in ranking."""
+    weights = weights or {}
+    return F.least(*[F.when(F.col(f"d_{a}") <= F.lit(radius[a]), F.col(f"d_{a}") * F.lit(float(weights.get(a, 1.0)))) for a in attributes], F.lit(None).cast("double"))
 
 
 def triples(vertices: DataFrame) -> DataFrame:
@@ -89,23 +107,35 @@ def scan(vertices: DataFrame, queries: DataFrame, type_dist: DataFrame, radius:
     return fan_out(matched, vertices)
 
 
-def unite(hits: DataFrame) -> DataFrame:
-    """Union over attributes: (query_id, qv, attr, value) hits -> (query_id, qv, attrs per triple) is done against triples by verify()."""
-    return hits.select("query_id", "qv", "attr", "value").distinct()
+def scan_labels(labels: DataFrame, queries: DataFrame, type_dist: DataFrame, radius: dict, mode: str = "any", norm: str = "max", weights: dict | None = None) -> DataFrame:
+    """(query_id, qv, label, dist): verified labels (see local.labels) of each query vertex, all labels being tried.
 
+    Everything within its radius counts as retrieved, so `retrieved` is `any` here.
+    """
+    pairs = with_distances(labels.crossJoin(small(_named(queries))), type_dist, norm)
+    return _passing(pairs, radius, "any" if mode == "retrieved" else mode, weights)
 
-def verify(hits: DataFrame, vertices: DataFrame, queries: DataFrame, type_dist: DataFrame, radius: dict, mode: str = "any", norm: str = "max") -> DataFrame:
-    """Vertices with a hit on some attribute whose real distances pass; same columns as scan()."""
-    t = triples(vertices)
-    united = None
-    for a in ATTRIBUTES:
-        of = unite(hits).where(F.col("attr") == a).select("query_id", "qv", "value", F.col("attr"))
-        rows = t.join(of, F.col(a) == F.col("value")).select("query_id", "qv", *ATTRIBUTES, "attr")
-        united = rows if united is None else united.unionByName(rows)
-    united = united.groupBy("query_id", "qv", *ATTRIBUTES).agg(F.collect_set("attr").alias("attrs"))
-    pairs = with_distances(united.join(small(_named(queries)), ["query_id", "qv"]), type_dist, norm)
-    matched = pairs.where(passes(radius, mode)).withColumn("dist", F.coalesce(best_distance(radius), F.lit(0.0)))
-    return fan_out(matched, vertices)
+
+def _passing(pairs: DataFrame, radius: dict, mode: str, weights: dict | None) -> DataFrame:
+    return pairs.where(passes(radius, mode)).select("query_id", "qv", "label", F.coalesce(best_distance(radius, weights=weights), F.lit(0.0)).alias("dist"))
+
+
+def verify_labels(hits: DataFrame, labels: DataFrame, queries: DataFrame, type_dist: DataFrame, radius: dict, mode: str = "any", norm: str = "max", weights: dict | None = None) -> DataFrame:
+    """The same for labels with a hit (query_id, qv, attr, value) on some attribute: the union over attributes, then real distances.
+
+    Labels are looked up by a hit's value, in one join over the unpivoted dictionary.
+    """
+    hits = hits.select("query_id", "qv", "attr", "value").distinct()
+    known = labels.select("label", *ATTRIBUTES).unpivot(["label"], list(ATTRIBUTES), "attr", "value").where("value is not null")
+    united = known.join(hits, ["attr", "value"]).groupBy("query_id", "qv", "label").agg(F.collect_set("attr").alias("attrs"))
+    pairs = united.join(labels.select("label", *ATTRIBUTES), "label").join(small(_named(queries)), ["query_id", "qv"])
+    return _passing(with_distances(pairs, type_dist, norm), radius, mode, weights)
+
+
+def of_labels(matched: DataFrame, vertices: DataFrame) -> DataFrame:
+    """Verified labels fanned out to vertices: (query_id, qv, project_id, segment_id, vertex_id, dist)."""
+    rows = vertices.select("project_id", "segment_id", "vertex_id", label_id().alias("label"))
+    return rows.join(matched, "label").select("query_id", "qv", "project_id", "segment_id", "vertex_id", "dist")
 
 
 def overlap(vertices: DataFrame, queries: DataFrame, type_dist: DataFrame, radius: dict) -> DataFrame:

@@ -23,6 +23,12 @@ def build(vertices: DataFrame, attributes=ATTRIBUTES) -> DataFrame:
     return rows.groupBy("attr", "value").agg(F.count("*").alias("n")).select("attr", value_id(F.col("attr"), F.col("value")).alias("value_id"), "value", "n")
 
 
+def of_labels(labels: DataFrame, attributes=ATTRIBUTES) -> DataFrame:
+    """build() from the distinct attribute triples and their counts, a far smaller table than the vertices."""
+    rows = labels.unpivot(["label", "n"], list(attributes), "attr", "value").where("value is not null")
+    return rows.groupBy("attr", "value").agg(F.sum("n").alias("n")).select("attr", value_id(F.col("attr"), F.col("value")).alias("value_id"), "value", "n")
+
+
 def postings(vertices: DataFrame, attributes=ATTRIBUTES) -> DataFrame:
     """(attr, value_id, project_id, vertex_id)."""
     rows = unpivot(vertices, ["project_id", "vertex_id"], attributes)

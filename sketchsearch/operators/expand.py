@@ -16,6 +16,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..sources import written
+from .candidates import small
 
 KEY = ["query_id", "project_id"]
 
@@ -51,14 +52,14 @@ def _slots(size: int, at: int, vertex) -> F.Column:
     return F.array(*[vertex if i == at else F.lit(None).cast("string") for i in range(size)])
 
 
-def grow(cands: DataFrame, neigh: DataFrame, queries: DataFrame, order: str = "given", update: str = "replace", injective: bool = True, cap: int | None = None, max_patterns: float | None = 1e7) -> DataFrame:
+def grow(cands: DataFrame, neigh: DataFrame, queries: DataFrame, order: str = "given", update: str = "replace", injective: bool = True, cap: int | None = None, max_patterns: float | None = None) -> DataFrame:
     """(query_id, project_id, slots): patterns of verified vertices.
 
     A candidate of a later query vertex joins a pattern if it lies in the same project
     and within the neighbourhood of some slot. replace: an extended pattern gives way
     to its extensions; keep: it stays as well. cap keeps, after each round, the
     patterns of a (query, project) with most slots, a beam that is off by default;
-    without it a bound above max_patterns is an error.
+    a caller may have a bound above max_patterns refused.
     """
     if update not in ("replace", "keep"):
         raise ValueError("update must be replace or keep")
@@ -66,7 +67,7 @@ def grow(cands: DataFrame, neigh: DataFrame, queries: DataFrame, order: str = "g
         raise ValueError(f"up to {bound:.3g} patterns; set cap or tighten the radius")
     size = queries.groupBy("query_id").count().agg(F.max("count")).first()[0] or 0
     pos = ordered(cands, queries, order)
-    cands = cands.join(F.broadcast(pos), ["query_id", "qv"]).select("query_id", "pos", *KEY[1:], "vertex_id")
+    cands = cands.join(small(pos), ["query_id", "qv"]).select("query_id", "pos", *KEY[1:], "vertex_id")
     near = neigh.select("project_id", F.col("vertex_id").alias("slot"), F.col("nbr").alias("vertex_id"))
     patterns = None
     for at in range(size):
@@ -98,7 +99,7 @@ def _in_query_order(patterns: DataFrame, pos: DataFrame, size: int, order: str)
         return patterns
     back = pos.withColumn("given", F.row_number().over(W.partitionBy("query_id").orderBy("qv")) - 1)
     back = back.groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("given", "pos"))).alias("m"))
-    rows = patterns.join(F.broadcast(back), "query_id")
+    rows = patterns.join(small(back), "query_id")
     moved = F.array(*[F.when(F.size("m") > i, F.expr(f"slots[m[{i}].pos]")) for i in range(size)])
     return rows.select(*KEY, moved.alias("slots"))
 
@@ -145,7 +146,7 @@ def grow_kernel(cands: DataFrame, neigh: DataFrame, queries: DataFrame, update:
     """
     size = queries.groupBy("query_id").count().agg(F.max("count")).first()[0] or 0
     pos = ordered(cands, queries)
-    rows = cands.join(F.broadcast(pos), ["query_id", "qv"]).select("project_id", "query_id", "pos", "vertex_id")
+    rows = cands.join(small(pos), ["query_id", "qv"]).select("project_id", "query_id", "pos", "vertex_id")
     pairs = neigh.select("project_id", "vertex_id", "nbr").join(rows.select("project_id").distinct(), "project_id", "left_semi")
 
     def run(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:

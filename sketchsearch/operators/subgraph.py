@@ -7,6 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..sources import written
+from .candidates import small
 
 PROFILES = ("graded", "count", "structural")
 COUNTS = ("vs", "vd", "vi", "es", "ed", "ei")
@@ -26,28 +27,34 @@ def induce(patterns: DataFrame, edges: DataFrame) -> DataFrame:
 
 
 def matched_edges(patterns: DataFrame, induced: DataFrame, queries: DataFrame, qedges: DataFrame, directed: bool = True) -> DataFrame:
-    """(query_id, project_id, pattern_key, src_qv, dst_qv, q_etype, etype): query edges matched one to one.
+    """(query_id, project_id, pattern_key, es, crossed): query edges matched one to one, and how many of them link to link of another type.
 
-    Ends must be substituted, and the types equal or both links. Of several project
-    edges the one of the same type is taken, then the first type in order; a project
-    edge serves one query edge.
+    Ends must be substituted, and the types equal or both links. Between two vertices
+    edges of one type are matched first, as many as both sides have; of what is left,
+    links meet links. That is a largest matching, since all that remain suit each other.
     """
+    pattern = ["query_id", "project_id", "pattern_key"]
     pos = queries.select("query_id", "qv", (F.row_number().over(W.partitionBy("query_id").orderBy("qv")) - 1).alias("pos"))
     ends = qedges.select("query_id", "src_qv", "dst_qv", F.col("etype").alias("q_etype"), F.col("is_link").alias("q_link")).distinct()
     ends = ends.join(pos.select("query_id", F.col("qv").alias("src_qv"), F.col("pos").alias("src_pos")), ["query_id", "src_qv"])
     ends = ends.join(pos.select("query_id", F.col("qv").alias("dst_qv"), F.col("pos").alias("dst_pos")), ["query_id", "dst_qv"])
-    asked = keyed(patterns).join(F.broadcast(ends), "query_id").withColumn("src", F.expr("slots[src_pos]")).withColumn("dst", F.expr("slots[dst_pos]"))
-    asked = asked.where("src is not null and dst is not null").select("query_id", "project_id", "pattern_key", "src_qv", "dst_qv", "q_etype", "q_link", "src", "dst")
-    if not directed:
-        flipped = induced.select("query_id", "project_id", "pattern_key", F.col("dst").alias("src"), F.col("src").alias("dst"), "etype", "is_link")
-        induced = induced.unionByName(flipped).distinct()
-    pairs = asked.join(induced, ["query_id", "project_id", "pattern_key", "src", "dst"]).where("etype = q_etype or (is_link and q_link)")
-    pairs = pairs.withColumn("other", (F.col("etype") != F.col("q_etype")).cast("int"))
-    pattern = ["query_id", "project_id", "pattern_key"]
-    by_edge = W.partitionBy(*pattern, "src", "dst", "etype").orderBy("other", "src_qv", "dst_qv", "q_etype")
-    by_query = W.partitionBy(*pattern, "src_qv", "dst_qv", "q_etype").orderBy("other", "etype")
-    pairs = pairs.withColumn("e", F.row_number().over(by_edge)).where("e = 1")
-    return pairs.withColumn("q", F.row_number().over(by_query)).where("q = 1").select(*pattern, "src_qv", "dst_qv", "q_etype", "etype")
+    asked = keyed(patterns).join(small(ends), "query_id").withColumn("src", F.expr("slots[src_pos]")).withColumn("dst", F.expr("slots[dst_pos]")).where("src is not null and dst is not null")
+
+    def pair(rows: DataFrame) -> list:
+        x, y = (F.col("src"), F.col("dst")) if directed else (F.least("src", "dst"), F.greatest("src", "dst"))
+        return [rows[c] for c in pattern] + [x.alias("x"), y.alias("y")]
+
+    def flag(c: str):
+        return F.coalesce(F.col(c), F.lit(False)).cast("int")
+
+    zero, one = F.lit(0), F.lit(1)
+    mine = asked.select(*pair(asked), F.col("q_etype").alias("etype"), one.alias("n_q"), flag("q_link").alias("l_q"), zero.alias("n_p"), zero.alias("l_p"))
+    theirs = induced.select(*pair(induced), "etype", zero.alias("n_q"), zero.alias("l_q"), one.alias("n_p"), flag("is_link").alias("l_p"))
+    each = mine.unionByName(theirs).groupBy(*pattern, "x", "y", "etype").agg(*[F.sum(c).alias(c) for c in ("n_q", "l_q", "n_p", "l_p")])
+    met = F.least("n_q", "n_p")
+    each = each.select(*pattern, "x", "y", met.alias("met"), F.least(F.col("l_q"), F.col("n_q") - met).alias("left_q"), F.least(F.col("l_p"), F.col("n_p") - met).alias("left_p"))
+    pairs = each.groupBy(*pattern, "x", "y").agg(F.sum("met").alias("met"), F.least(F.sum("left_q"), F.sum("left_p")).alias("crossed"))
+    return pairs.groupBy(*pattern).agg(F.sum(F.col("met") + F.col("crossed")).alias("es"), F.sum("crossed").alias("crossed"))
 
 
 def score(patterns: DataFrame, cands: DataFrame, edges: DataFrame, queries: DataFrame, qedges: DataFrame, profile: str = "graded", directed: bool = True, normalise: bool = False) -> DataFrame:
@@ -65,19 +72,18 @@ def score(patterns: DataFrame, cands: DataFrame, edges: DataFrame, queries: Data
     induced = written(induce(patterns, edges), "induced")
     n_induced = induced.groupBy(*pattern).agg(F.count("*").alias("n_induced"))
     met = matched_edges(patterns, induced, queries, qedges, directed)
-    met = met.groupBy(*pattern).agg(F.count("*").alias("es"), F.sum(F.when(F.col("etype") == F.col("q_etype"), 0.0).otherwise(0.5)).alias("es_cost"))
     sizes = queries.groupBy("query_id").agg(F.count("*").alias("nv"))
     links = qedges.distinct().groupBy("query_id").agg(F.count("*").alias("ne"))
     pos = queries.select("query_id", "qv", (F.row_number().over(W.partitionBy("query_id").orderBy("qv")) - 1).alias("pos"))
-    filled = rows.select(*pattern, F.posexplode("slots").alias("pos", "vertex_id")).where("vertex_id is not null").join(F.broadcast(pos), ["query_id", "pos"])
+    filled = rows.select(*pattern, F.posexplode("slots").alias("pos", "vertex_id")).where("vertex_id is not null").join(small(pos), ["query_id", "pos"])
     dist = cands.select("query_id", "qv", "project_id", "vertex_id", "dist")
     graded = filled.join(dist, ["query_id", "qv", "project_id", "vertex_id"]).groupBy(*pattern).agg(F.sum("dist").alias("vs_cost"))
-    out = rows.join(F.broadcast(sizes), "query_id").join(F.broadcast(links), "query_id", "left").join(n_induced, pattern, "left").join(met, pattern, "left").join(graded, pattern, "left")
+    out = rows.join(small(sizes), "query_id").join(small(links), "query_id", "left").join(n_induced, pattern, "left").join(met, pattern, "left").join(graded, pattern, "left")
     zero = F.lit(0)
     out = out.withColumn("vs", F.size(F.array_compact("slots"))).withColumn("vd", F.col("nv") - F.col("vs")).withColumn("vi", F.size("extra"))
     out = out.withColumn("es", F.coalesce("es", zero)).withColumn("ed", F.coalesce("ne", zero) - F.col("es")).withColumn("ei", F.coalesce("n_induced", zero) - F.col("es"))
     rest = F.col("vd") + F.col("vi") + F.col("ed") + F.col("ei")
-    ged = {"graded": F.coalesce("vs_cost", F.lit(0.0)) + F.coalesce("es_cost", F.lit(0.0)) + rest, "count": F.col("vs") + F.col("es") + rest, "structural": rest}[profile].cast("double")
+    ged = {"graded": F.coalesce("vs_cost", F.lit(0.0)) + F.coalesce(0.5 * F.col("crossed"), F.lit(0.0)) + rest, "count": F.col("vs") + F.col("es") + rest, "structural": rest}[profile].cast("double")
     if normalise:
         ged = ged / F.greatest(F.col("nv") + F.coalesce("ne", zero) + F.col("vs") + F.col("vi") + F.coalesce("n_induced", zero), F.lit(1))
     return out.select(*pattern, "slots", "extra", *[F.col(c).cast("long").alias(c) for c in COUNTS], ged.alias("ged"))

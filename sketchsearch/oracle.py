@@ -107,12 +107,13 @@ def completion(rule: str) -> dict[str, str]:
 
 SCORING = {
     "induced": "SELECT a.query_id, a.project_id, a.pattern_key, e.src, e.dst, e.etype, e.is_link FROM (SELECT DISTINCT * FROM @edges) e JOIN @members a ON a.project_id = e.project_id AND a.v = e.src JOIN @members b ON b.query_id = a.query_id AND b.project_id = a.project_id AND b.pattern_key = a.pattern_key AND b.v = e.dst",
-    "met": """SELECT query_id, project_id, pattern_key, src_qv, dst_qv, q_etype, etype FROM (
-        SELECT i.query_id, i.project_id, i.pattern_key, qe.src_qv, qe.dst_qv, qe.q_etype, i.etype FROM @qe qe JOIN @slots a ON a.query_id = qe.query_id AND a.pos = qe.src_qv
-          JOIN @slots b ON b.query_id = a.query_id AND b.project_id = a.project_id AND b.pattern_key = a.pattern_key AND b.pos = qe.dst_qv
-          JOIN @induced i ON i.query_id = a.query_id AND i.project_id = a.project_id AND i.pattern_key = a.pattern_key AND i.src = a.v AND i.dst = b.v
-        WHERE i.etype = qe.q_etype OR (i.is_link AND qe.q_link))
-      QUALIFY row_number() OVER (PARTITION BY query_id, project_id, pattern_key, src_qv, dst_qv, q_etype ORDER BY (etype <> q_etype)::INT, etype) = 1""",
+    "asked": """SELECT a.query_id, a.project_id, a.pattern_key, a.v AS src, b.v AS dst, qe.q_etype, qe.q_link, row_number() OVER (PARTITION BY a.query_id, a.project_id, a.pattern_key, a.v, b.v, qe.q_etype ORDER BY qe.src_qv, qe.dst_qv) AS no
+        FROM (SELECT DISTINCT * FROM @qe) qe JOIN @slots a ON a.query_id = qe.query_id AND a.pos = qe.src_qv JOIN @slots b ON b.query_id = a.query_id AND b.project_id = a.project_id AND b.pattern_key = a.pattern_key AND b.pos = qe.dst_qv""",
+    "offered": "SELECT i.*, row_number() OVER (PARTITION BY query_id, project_id, pattern_key, src, dst, etype) AS no FROM @induced i SEMI JOIN @asked USING (query_id, project_id, pattern_key, src, dst)",
+    "same_type": "SELECT a.*, o.etype FROM @asked a JOIN @offered o ON o.query_id = a.query_id AND o.project_id = a.project_id AND o.pattern_key = a.pattern_key AND o.src = a.src AND o.dst = a.dst AND o.etype = a.q_etype AND o.no = a.no",
+    "left_q": "SELECT *, row_number() OVER (PARTITION BY query_id, project_id, pattern_key, src, dst ORDER BY q_etype, no) AS turn FROM @asked ANTI JOIN @same_type USING (query_id, project_id, pattern_key, src, dst, q_etype, no) WHERE q_link",
+    "left_p": "SELECT *, row_number() OVER (PARTITION BY query_id, project_id, pattern_key, src, dst ORDER BY etype, no) AS turn FROM @offered ANTI JOIN @same_type USING (query_id, project_id, pattern_key, src, dst, etype, no) WHERE is_link",
+    "met": "SELECT query_id, project_id, pattern_key, q_etype, etype FROM @same_type UNION ALL SELECT q.query_id, q.project_id, q.pattern_key, q_etype, etype FROM @left_q q JOIN @left_p p USING (query_id, project_id, pattern_key, src, dst, turn)",
     "counts": """SELECT k.query_id, k.project_id, k.pattern_key, coalesce(x.extra, '') AS extra, n.vs, qs.nv - n.vs AS vd, coalesce(x.vi, 0) AS vi, coalesce(m.es, 0) AS es, coalesce(ql.ne, 0) - coalesce(m.es, 0) AS ed,
         coalesce(i.n, 0) - coalesce(m.es, 0) AS ei, n.cost + coalesce(m.cost, 0.0::DOUBLE) AS graded
       FROM @keyed k JOIN (SELECT query_id, count(*) AS nv FROM @q GROUP BY ALL) qs USING (query_id) LEFT JOIN (SELECT query_id, count(*) AS ne FROM @qe GROUP BY ALL) ql USING (query_id)

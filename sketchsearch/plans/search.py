@@ -9,14 +9,19 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import metamodel
-from ..operators import candidates, dictionary, expand, grid, mds, neigh, subgraph
+from ..operators import candidates, dictionary, expand, grid, local, mds, neigh, subgraph
 from ..schema import ATTRIBUTES, EDGES, QEDGES, QUERIES, MdsParams, ModelGraph, SearchParams
 from ..sources import written
 
 
 @dataclass(frozen=True)
 class Index:
-    """What the search reads: points and cells of each attribute, landmarks, the graph and its neighbourhood pairs."""
+    """What the search reads: points and cells of each attribute, landmarks, labels, packed projects, and the graph.
+
+    `large` holds the projects too large to pack. Neighbourhood pairs of packed projects
+    are made from their edges inside a task; `neigh` gives them as a table, and is
+    evaluated only where it is read.
+    """
 
     graph: ModelGraph
     kind: str
@@ -24,6 +29,9 @@ class Index:
     points: DataFrame
     landmarks: DataFrame
     cells: DataFrame
+    labels: DataFrame
+    packed: DataFrame
+    large: DataFrame
     neigh: DataFrame
     mds: MdsParams
     side: dict
@@ -45,12 +53,23 @@ def build(graph: ModelGraph, kind: str, params: MdsParams = MdsParams(), side: d
     """All index tables of a graph. The cells' side defaults to the default radius of each attribute."""
     side = side or dict(SearchParams().radius)
     graph = kept(graph, "vertices", "edges")
-    values = written(dictionary.build(graph.vertices), "values")
-    if not dictionary.collisions(values).isEmpty():
-        raise ValueError("two values share an id")
+    labels = written(local.labels(graph.vertices), "labels")
+    _distinct_ids(labels.groupBy("label"))
+    values = dictionary.of_labels(labels)
+    values = written(values, "values")
+    _distinct_ids(values.groupBy("attr", "value_id"))
     points, marks = mds.layout(values, metrics_of(kind), params, engine)
     points = written(points, "points")
-    return Index(graph, kind, values, points, marks, written(grid.build(points, side, params.dims), "cells"), written(neigh.build(graph.edges, hops, reading, hub_cap), "neigh"), params, side)
+    return Index(
+        graph, kind, values, points, marks, written(grid.build(points, side, params.dims), "cells"), labels,
+        written(local.pack(graph.vertices, graph.edges), "packed"), written(local.large_projects(graph.vertices), "large"),
+        neigh.build(graph.edges, hops, reading, hub_cap), params, side,
+    )
+
+
+def _distinct_ids(groups) -> None:
+    if not groups.agg(F.count("*").alias("n")).where("n > 1").isEmpty():
+        raise ValueError("two values share an id")
 
 
 def append(index: Index, graph: ModelGraph) -> Index:
@@ -60,21 +79,28 @@ def append(index: Index, graph: ModelGraph) -> Index:
     points = index.points.unionByName(placed.select(*index.points.columns))
     old = index.graph
     whole = ModelGraph(*(getattr(old, t).unionByName(getattr(graph, t)) for t in ("models", "segments", "vertices", "edges")))
-    return replace(index, graph=whole, values=index.values.unionByName(fresh), points=points, cells=grid.build(points, index.side, index.mds.dims), neigh=index.neigh.unionByName(neigh.build(graph.edges).select(*index.neigh.columns)))
+    labels = index.labels.unionByName(local.labels(graph.vertices)).groupBy("label", *ATTRIBUTES).agg(F.sum("n").alias("n"))
+    return replace(
+        index, graph=whole, values=index.values.unionByName(fresh), points=points, cells=grid.build(points, index.side, index.mds.dims),
+        labels=labels, packed=index.packed.unionByName(local.pack(graph.vertices, graph.edges)), large=index.large.unionByName(local.large_projects(graph.vertices)),
+        neigh=index.neigh.unionByName(neigh.build(graph.edges).select(*index.neigh.columns)),
+    )
 
 
-TABLES = ("values", "points", "landmarks", "cells", "neigh")
+BY_ATTRIBUTE = ("values", "points", "landmarks", "cells")
+BY_PROJECT = ("packed", "neigh")
+GRAPH = ("models", "segments", "vertices", "edges")
 
 
 def save(index: Index, path: str, projects_by: int = 16) -> None:
     """Parquet tables, those of attributes partitioned by attribute and those of graphs sorted by project, with a manifest."""
-    for name in TABLES:
-        df = getattr(index, name)
-        if name == "neigh":
-            df.repartition(projects_by, "project_id").sortWithinPartitions("project_id", "vertex_id").write.mode("overwrite").parquet(f"{path}/{name}")
-        else:
-            df.write.mode("overwrite").partitionBy("attr").parquet(f"{path}/{name}")
-    for name in ("models", "segments", "vertices", "edges"):
+    for name in BY_ATTRIBUTE:
+        getattr(index, name).write.mode("overwrite").partitionBy("attr").parquet(f"{path}/{name}")
+    for name in ("labels", "large"):
+        getattr(index, name).write.mode("overwrite").parquet(f"{path}/{name}")
+    for name in BY_PROJECT:
+        getattr(index, name).repartition(projects_by, "project_id").sortWithinPartitions("project_id").write.mode("overwrite").parquet(f"{path}/{name}")
+    for name in GRAPH:
         getattr(index.graph, name).repartition(projects_by, "project_id").sortWithinPartitions("project_id").write.mode("overwrite").parquet(f"{path}/{name}")
     manifest = json.dumps({"kind": index.kind, "mds": asdict(index.mds), "side": index.side})
     index.values.sparkSession.range(1).select(F.lit(manifest).alias("value")).coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
@@ -82,9 +108,9 @@ def save(index: Index, path: str, projects_by: int = 16) -> None:
 
 def load(spark: SparkSession, path: str) -> Index:
     manifest = json.loads(spark.read.text(f"{path}/manifest").first()[0])
-    t = {name: spark.read.parquet(f"{path}/{name}") for name in (*TABLES, "models", "segments", "vertices", "edges")}
-    graph = ModelGraph(t["models"], t["segments"], t["vertices"], t["edges"])
-    return Index(graph, manifest["kind"], t["values"], t["points"], t["landmarks"], t["cells"], t["neigh"], MdsParams(**manifest["mds"]), manifest["side"])
+    t = {name: spark.read.parquet(f"{path}/{name}") for name in (*BY_ATTRIBUTE, *BY_PROJECT, "labels", "large", *GRAPH)}
+    graph = ModelGraph(*(t[name] for name in GRAPH))
+    return Index(graph, manifest["kind"], t["values"], t["points"], t["landmarks"], t["cells"], t["labels"], t["packed"], t["large"], t["neigh"], MdsParams(**manifest["mds"]), manifest["side"])
 
 
 def from_rows(spark: SparkSession, vertices: list[tuple], edges: list[tuple]) -> tuple[DataFrame, DataFrame]:
@@ -139,20 +165,42 @@ def grid_hits(index: Index, queries: DataFrame, radius: dict, slack: float = 0.0
     return hits.join(index.values.select("attr", "value_id", "value"), ["attr", "value_id"]).select("query_id", "qv", "attr", "value", "layout_dist")
 
 
-def grid_candidates(index: Index, queries: DataFrame, p: SearchParams = SearchParams()) -> DataFrame:
+def grid_labels(index: Index, queries: DataFrame, p: SearchParams = SearchParams()) -> DataFrame:
+    """(query_id, qv, label, dist): labels that the grid retrieves and real distances verify."""
     hits = grid_hits(index, queries, p.radius, p.slack, p.reuse)
-    return candidates.verify(hits, index.graph.vertices, queries, index.type_dist, p.radius, p.verify, p.norm)
+    return candidates.verify_labels(hits, index.labels, queries, index.type_dist, p.radius, p.verify, p.norm, p.rank_weights)
+
+
+def grid_candidates(index: Index, queries: DataFrame, p: SearchParams = SearchParams()) -> DataFrame:
+    """grid_labels() fanned out to vertices."""
+    return candidates.of_labels(grid_labels(index, queries, p), index.graph.vertices)
 
 
 def expand_and_rank(cands: DataFrame, near: DataFrame, edges: DataFrame, queries: DataFrame, qedges: DataFrame, p: SearchParams) -> DataFrame:
-    """Growth, completion, scores and ranks of verified candidates."""
+    """Growth, completion, scores and ranks of verified candidates, by joins."""
+    return subgraph.top(_joined(cands, near, edges, queries, qedges, p), p.k, p.dedupe)
+
+
+def _joined(cands: DataFrame, near: DataFrame, edges: DataFrame, queries: DataFrame, qedges: DataFrame, p: SearchParams) -> DataFrame:
     cands = written(cands, "candidates")
     projects = cands.select("project_id").distinct()
     near = written(near.join(projects, "project_id", "left_semi"), "near")
     edges = written(edges.join(projects, "project_id", "left_semi"), "edges")
     patterns = expand.grow(cands, near, queries, p.order, p.update, p.injective, p.cap, p.max_patterns)
     patterns = written(expand.complete(patterns, near, p.rule), "patterns")
-    return subgraph.top(subgraph.score(patterns, cands, edges, queries, qedges, p.costs, p.directed, p.normalise), p.k, p.dedupe)
+    return subgraph.score(patterns, cands, edges, queries, qedges, p.costs, p.directed, p.normalise)
+
+
+def _ranked(matched: DataFrame, packed: DataFrame, large: DataFrame, graph: ModelGraph, queries: DataFrame, qedges: DataFrame, p: SearchParams) -> DataFrame:
+    """Packed projects by the project-local search, large ones by joins; both together are ranked."""
+    matched = written(matched, "matched")
+    found = local.search(packed, matched, queries, qedges, p)
+    if not large.isEmpty():
+        vertices, edges = (t.join(large, "project_id", "left_semi") for t in (graph.vertices, graph.edges))
+        near = neigh.build(edges, p.hops, p.reading)
+        rest = subgraph.top(_joined(candidates.of_labels(matched, vertices), near, edges, queries, qedges, p), p.k, p.dedupe)
+        found = found.unionByName(rest.select(*found.columns))
+    return subgraph.top(found, p.k, dedupe=False)
 
 
 def kept(graph: ModelGraph, *tables: str) -> ModelGraph:
@@ -162,17 +210,39 @@ def kept(graph: ModelGraph, *tables: str) -> ModelGraph:
 
 
 def run_scan(graph: ModelGraph, kind: str, queries: DataFrame, qedges: DataFrame, p: SearchParams = SearchParams(), near: DataFrame | None = None) -> DataFrame:
-    """The search without an index for candidates: the exact limit of the grid search."""
-    graph = kept(graph, "vertices", "edges")
+    """The search without an index: the exact limit of the grid search.
+
+    Given neighbourhood pairs in `near`, or with options that only the joins have
+    (a beam, repeated vertices), everything goes by joins.
+    """
     dist = type_distance(queries.sparkSession, kind)
-    cands = candidates.scan(graph.vertices, queries, dist, p.radius, p.verify, p.norm)
-    near = near if near is not None else neigh.build(graph.edges, p.hops, p.reading)
-    return expand_and_rank(cands, near, graph.edges, queries, qedges, p)
+    by_joins = near is not None or p.cap is not None or not p.injective
+    graph = kept(graph, "vertices", "edges")
+    labels = written(local.labels(graph.vertices), "labels")
+    packed = None if by_joins else written(local.pack(graph.vertices, graph.edges), "packed")
+    large = None if by_joins else written(local.large_projects(graph.vertices), "large")
+    out = None
+    for some, links in candidates.blocks(queries, qedges):
+        matched = candidates.scan_labels(labels, some, dist, p.radius, p.verify, p.norm, p.rank_weights)
+        if by_joins:
+            near = near if near is not None else neigh.build(graph.edges, p.hops, p.reading)
+            part = expand_and_rank(candidates.of_labels(matched, graph.vertices), near, graph.edges, some, links, p)
+        else:
+            part = _ranked(matched, packed, large, graph, some, links, p)
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 def run(index: Index, queries: DataFrame, qedges: DataFrame, p: SearchParams = SearchParams()) -> DataFrame:
     """The whole search over the grid: ranked (query_id, rank, project_id, pattern_key, slots, extra, counts, ged)."""
-    return expand_and_rank(grid_candidates(index, queries, p), index.neigh, index.graph.edges, queries, qedges, p)
+    out = None
+    for some, links in candidates.blocks(queries, qedges):
+        if p.cap is not None or not p.injective:
+            part = expand_and_rank(grid_candidates(index, some, p), index.neigh, index.graph.edges, some, links, p)
+        else:
+            part = _ranked(grid_labels(index, some, p), index.packed, index.large, index.graph, some, links, p)
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 def advise(index: Index, queries: DataFrame, p: SearchParams = SearchParams()) -> dict:
@@ -184,8 +254,8 @@ def advise(index: Index, queries: DataFrame, p: SearchParams = SearchParams()) -
 
 
 def register_views(index: Index) -> None:
-    """The index as temporary views: vertices, edges, points, cells, neigh and dictionary."""
-    for name, df in {"vertices": index.graph.vertices, "edges": index.graph.edges, "points": index.points, "cells": index.cells, "neigh": index.neigh, "dictionary": index.values}.items():
+    """The index as temporary views: vertices, edges, points, cells, neigh, labels and dictionary."""
+    for name, df in {"vertices": index.graph.vertices, "edges": index.graph.edges, "points": index.points, "cells": index.cells, "neigh": index.neigh, "labels": index.labels, "dictionary": index.values}.items():
         df.createOrReplaceTempView(name)
 
 

@@ -61,7 +61,8 @@ class SearchParams:
     reading: str = "both"  # both, chain
     injective: bool = True
     cap: int | None = None
-    max_patterns: float = 1e7
+    max_patterns: float | None = None
+    rank_weights: dict | None = None  # of the attributes' distances in ranking; 1 for all by default
     costs: str = "graded"  # graded, count, structural
     directed: bool = True
     normalise: bool = False
