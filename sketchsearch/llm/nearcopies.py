@@ -1,21 +1,30 @@
-"""Near copies by exact similarity of word shingles: every pair of Jaccard similarity >= 4/5 is linked.
-
-A text becomes its set of 5-word shingles (all its words where there are fewer),
-as 64-bit hashes; copies of one set are one row. No sketch decides anything: in
-any one order of all shingles, two sets that similar share a shingle within the
-first n - ceil(4n/5) + 1 of each, so sets are filed under those. The order puts
-shingles that a sample finds frequent last; the sample changes the cost alone.
-
-Of two sets filed alike, sizes, places in the order and the parities of 64, then
-1,024 classes of shingles each bound the overlap from above; pairs that pass are
-verified on the whole sets. Sets are first compared with a few leaders of their
-bucket; then all pairs that are not yet in one component are, so a large group of
-near copies makes few pairs. Buckets of more than HOT rows are cut into chunks,
-and every pair of chunks is a bucket of its own.
+"""Near copies by SimHash: fingerprints of 5-word shingles propose pairs, whole shingle sets confirm them.
+
+The search is simhash's generalised pigeonhole at a wider radius. A text becomes its
+set of 5-word shingles (all its words where there are fewer); copies of one set are
+one row with a 64-bit fingerprint, the majority bits of the shingles' hashes. Two sets
+of Jaccard similarity 0.8 differ in about 10 bits (the angle between them is 0.15 of a
+half turn), so fingerprints are linked up to TAU bits and a pair counts only if its
+whole sets have a similarity of at least 4/5: no text goes for its fingerprint alone.
+Pairs above 4/5 whose fingerprints differ in more than TAU bits are missed; the share
+is measured in the tests and the README.
+
+Sets that similar differ in size by a quarter at most, so sizes are cut into bands
+and a set is filed under its own band and the next: fingerprints are compared inside
+a band only. Bands and partitions make buckets; a bucket of more than HOT rows is cut
+into chunks. Sets are first compared with a few leaders of their bucket, then one set
+of each component found so far with the leaders of its own, then all pairs that are
+not yet in one component, so that a large group of near copies makes few pairs. What
+passes is first held against the parities of WIDE classes of shingles, which bound
+the overlap from above, then verified on the whole sets.
+
+Cost: the pairs compared in a band grow with the square of its rows, over the number
+of buckets; the planner lengthens the partitions as the corpus grows.
 
 Nulls and empty texts have no words and are copies of each other. Rows are told
 apart by all their columns: rows of one doc_id with different texts are different
-rows, a null doc_id ranks after all others, and of equal rows one stays.
+rows, a null doc_id ranks after all others, and of equal rows one stays. An empty
+table gives an empty result.
 """
 
 from __future__ import annotations
@@ -28,19 +37,25 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import simhash
 from .common import ship_by_value, written
 from .components import components
 
 ship_by_value(__name__)
 
 WORDS = 5
+TAU = 14
 HOT = 8192
-SIDE = 2048
+SIDE = 1024
 WIDE = 1024
-SAMPLE_DOCS, FREQUENT = 20_000, 50_000
 LEADERS = 32
+#: A pair compared in a task costs little beside a row that is shuffled for a probe.
+PROBE_COST = 400.0
+#: Tables of keys are broadcast up to this many rows of 8 bytes, and joined by shuffle beyond.
+BROADCAST_ROWS = 500_000
 _MULTIPLY = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], dtype=np.uint64)
-MARKED = "doc_id long, tie long, sid long, n int, parity long, wide array<long>, prefix array<long>"
+MARKED = "doc_id long, tie long, sid long, n int, fp long, wide array<long>"
+PAIR = "a long, b long, both long"
 
 
 class _Hashes(dict):
@@ -78,78 +93,66 @@ def _sid(found: np.ndarray) -> int:
     return value - (1 << 64) if value >= 1 << 63 else value
 
 
-def frequent(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """Shingles that occur often in a sample of the texts, sorted, and how often."""
-    every = max(1, docs.count() // SAMPLE_DOCS)
-
-    def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            found = list(_of_texts(batch["text"]))
-            values, counts = np.unique(np.concatenate(found) if found else np.zeros(0, np.uint64), return_counts=True)
-            keep = counts > 1
-            yield pd.DataFrame({"s": values[keep].view(np.int64), "c": counts[keep].astype(np.int64)})
-
-    some = docs.where("text is not null").where(F.pmod(F.xxhash64("text"), F.lit(every)) == 0).select("text")
-    top = some.mapInPandas(count, "s long, c long").groupBy("s").agg(F.sum("c").alias("c")).where("c > 4").orderBy(F.desc("c"), "s").limit(FREQUENT).toPandas()
-    values = top["s"].to_numpy(dtype=np.int64).view(np.uint64)
-    order = np.argsort(values)
-    return values[order], top["c"].to_numpy(dtype=np.int64)[order]
-
-
-def prefix_of(found: np.ndarray, often: np.ndarray, times: np.ndarray) -> np.ndarray:
-    """The first n - ceil(4n/5) + 1 of a set in the order (times seen in the sample, hash)."""
-    n = len(found)
-    if not n:
-        return found
-    size = n - (4 * n + 4) // 5 + 1
-    if not len(often):
-        return found[:size]
-    at = np.minimum(np.searchsorted(often, found), len(often) - 1)
-    hot = often[at] == found
-    rare = found[~hot]
-    if len(rare) >= size:
-        return rare[:size]
-    rest, seen = found[hot], times[at[hot]]
-    return np.concatenate((rare, rest[np.lexsort((rest, seen))]))[:size]
+def fingerprint(found: np.ndarray) -> int:
+    """Majority bits of a set of shingle hashes, mixed once more; as a signed integer."""
+    if not len(found):
+        return 0
+    mixed = (found ^ (found >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
+    mixed = (mixed ^ (mixed >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
+    mixed ^= mixed >> np.uint64(33)
+    counts = np.zeros(64, dtype=np.int64)
+    for k in range(0, len(mixed), 1 << 15):
+        counts += np.unpackbits(mixed[k : k + (1 << 15)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits((2 * counts > len(mixed)).astype(np.uint8), bitorder="little").view(np.int64)[0])
 
 
 def mark(docs: DataFrame) -> DataFrame:
-    """A row for each row of docs: its set's id, size, parities and prefix; tie tells rows of one doc_id apart."""
-    often, times = frequent(docs)
+    """A row for each row of docs: its set's id, size, fingerprint and parities; tie tells rows of one doc_id apart."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            sids, sizes, parities, wide, prefixes = [], [], [], [], []
+            sids, sizes, fps, wide = [], [], [], []
             for found in _of_texts(batch["text"]):
                 sids.append(_sid(found))
                 sizes.append(len(found))
-                parities.append(np.bitwise_xor.reduce(np.uint64(1) << (found & np.uint64(63))).astype(np.uint64) if len(found) else np.uint64(0))
+                fps.append(fingerprint(found))
                 odd = np.bincount((found & np.uint64(WIDE - 1)).astype(np.int64), minlength=WIDE) & 1
                 wide.append(np.packbits(odd.astype(np.uint8)).view(np.int64))
-                prefixes.append(prefix_of(found, often, times).view(np.int64))
-            out = pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "tie": batch["tie"], "sid": sids, "n": sizes})
-            out["parity"] = np.array(parities, dtype=np.uint64).view(np.int64)
-            out["wide"] = wide
-            out["prefix"] = prefixes
-            yield out
-
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", _tie(docs))
+            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "tie": batch["tie"], "sid": sids, "n": np.array(sizes, dtype=np.int32), "fp": np.array(fps, dtype=np.int64), "wide": wide})
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", simhash.row_tie(docs))
     return rows.mapInPandas(run, MARKED)
 
 
-def _tie(docs: DataFrame):
-    return F.xxhash64(*[F.col(c) for c in docs.columns]).alias("tie")
+def plan(each: DataFrame, tau: int = TAU) -> list[tuple[list[int], int]]:
+    """Partitions and thresholds for the fingerprints of `each`, with the share of pairs that a band can hold."""
+    in_band = [r[0] for r in each.groupBy(_band(F.col("n")).alias("band")).count().select("count").collect()]  # a row for each band, some 60
+    n, both = simhash.bit_statistics(each)
+    share = sum((2.0 * c) ** 2 for c in in_band) / max(1.0, float(n) ** 2)
+    return simhash.plan(n, both, tau, tau + 1, PROBE_COST, min(1.0, share))
+
+
+def _band(n):
+    """Sizes of one band, or of two neighbouring ones, hold all pairs that differ by a quarter at most."""
+    return F.floor(F.log(n.cast("double")) / F.log(F.lit(1.25)) + 1e-9).cast("int")
+
+
+def filed(each: DataFrame, parts: list[tuple[list[int], int]], carried: tuple[str, ...]) -> DataFrame:
+    """(key, carried columns): each set under every bucket of its band and the next."""
+    rows = simhash.filed(each.select("fp", *carried, _band(F.col("n")).alias("own_band")), parts, (*carried, "own_band"))
+    band = F.explode(F.array(F.col("own_band"), F.col("own_band") + 1))
+    rows = rows.select("part", "bucket", "fp", *carried, band.alias("band"))
+    return rows.select(F.xxhash64("part", "bucket", "band").alias("key"), "fp", *carried)
 
 
-def _may(n_a, n_b, pos_a, pos_b, par_a, par_b) -> np.ndarray:
-    """Whether bounds on the overlap leave room for 9 * overlap >= 4 * (n_a + n_b)."""
-    both = n_a + n_b
-    most = np.minimum(n_a - pos_a, n_b - pos_b)
-    apart = np.bitwise_count((par_a ^ par_b).view(np.uint64)).astype(np.int64)
-    return (9 * most >= 4 * both) & (apart <= both - 2 * ((4 * both + 8) // 9))
+def _alike(rows: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray, tau: int) -> np.ndarray:
+    """Whether fingerprints are near, sizes allow 9 * overlap >= 4 * (n_a + n_b), and labels differ."""
+    n_a, n_b = rows["n"][a], rows["n"][b]
+    near = np.bitwise_count((rows["fp"][a] ^ rows["fp"][b]).view(np.uint64)) <= tau
+    return near & (5 * np.minimum(n_a, n_b) >= 4 * np.maximum(n_a, n_b)) & (rows["label"][a] != rows["label"][b])
 
 
-def star(rows: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+def star(rows: dict[str, np.ndarray], tau: int) -> tuple[np.ndarray, np.ndarray]:
     """(row, leader) of rows sorted by key; those that suit no leader so far choose the first of them as the next."""
     left, found = np.arange(len(rows["key"])), []
     for _ in range(LEADERS):
@@ -158,33 +161,30 @@ def star(rows: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
         if not len(key) or len(first) == len(key):
             break
         lead = left[np.repeat(first, np.diff(np.append(first, len(key))))]
-        good = _pass(rows, left, lead) & (left != lead)
+        good = _alike(rows, left, lead, tau) & (left != lead)
         found.append((left[good], lead[good]))
         left = left[~good & (left != lead)]
     return (np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])) if found else (np.zeros(0, dtype=np.int64),) * 2
 
 
-def _pass(rows: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    return _may(rows["n"][a], rows["n"][b], rows["pos"][a], rows["pos"][b], rows["parity"][a], rows["parity"][b]) & (rows["label"][a] != rows["label"][b])
-
-
-def every_pair(rows: dict[str, np.ndarray]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Pairs of rows of one key with different labels that the bounds leave; rows sorted by key."""
-    key = rows["key"]
+def every_pair(rows: dict[str, np.ndarray], tau: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of rows of one key that are alike and not yet in one component; rows sorted by key."""
+    key, fps = rows["key"], rows["fp"].view(np.uint64)
     first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
     sizes = np.diff(np.append(first, len(key)))
-    small = np.repeat(sizes, sizes) <= 256
-    for lag in range(1, int(sizes[sizes <= 256].max(initial=1))):
+    small = np.repeat(sizes, sizes) <= 64
+    for lag in range(1, int(sizes[sizes <= 64].max(initial=1))):
         a = np.flatnonzero(small[: len(key) - lag] & (key[: len(key) - lag] == key[lag:]))
-        good = _pass(rows, a, a + lag)
+        good = _alike(rows, a, a + lag, tau)
         yield a[good], a[good] + lag
-    for at, size in zip(first[sizes > 256], sizes[sizes > 256], strict=True):
+    for at, size in zip(first[sizes > 64], sizes[sizes > 64], strict=True):
         for i in range(at, at + size, SIDE):
             for j in range(i, at + size, SIDE):
-                x, y = np.arange(i, min(i + SIDE, at + size)), np.arange(j, min(j + SIDE, at + size))
-                a, b = np.nonzero(_pass(rows, x[:, None], y[None, :]))
-                a, b = x[a], y[b]
-                yield a[a < b], b[a < b]
+                x, y = fps[i : min(i + SIDE, at + size)], fps[j : min(j + SIDE, at + size)]
+                a, b = np.nonzero(np.bitwise_count(x[:, None] ^ y[None, :]) <= tau)
+                a, b = a + i, b + j
+                good = (a < b) & _alike(rows, a, b, tau)
+                yield a[good], b[good]
 
 
 def _by_key(batches: Iterator[pd.DataFrame]) -> Iterator[dict[str, np.ndarray]]:
@@ -206,104 +206,92 @@ def _by_key(batches: Iterator[pd.DataFrame]) -> Iterator[dict[str, np.ndarray]]:
         yield rows
 
 
-def _shared(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Rows whose key another row has."""
-    for rows in _by_key(batches):
-        key = rows["key"]
-        same = np.concatenate(([False], key[1:] == key[:-1], [False]))
-        keep = same[1:] | same[:-1]
-        yield pd.DataFrame({c: v[keep] for c, v in rows.items()})
-
-
-def _emit(rows: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray) -> pd.DataFrame:
+def _told(rows: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray) -> pd.DataFrame:
     x, y = rows["sid"][a], rows["sid"][b]
-    out = pd.DataFrame({"a": np.minimum(x, y), "b": np.maximum(x, y), "both": rows["n"][a] + rows["n"][b]})
-    return out.drop_duplicates()
-
+    return pd.DataFrame({"a": np.minimum(x, y), "b": np.maximum(x, y), "both": rows["n"][a] + rows["n"][b]}).drop_duplicates()
 
-def _stars(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    for rows in _by_key(batches):
-        yield _emit(rows, *star(rows))
 
+def proposed(each: DataFrame, parts: list[tuple[list[int], int]], leaders_only: bool, tau: int = TAU) -> DataFrame:
+    """Distinct pairs (a, b, both) of sets of `each` (sid, n, fp, label) with different labels that are alike."""
 
-def _pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    for rows in _by_key(batches):
-        for a, b in every_pair(rows):
-            if len(a):
-                yield _emit(rows, a, b)
-
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for rows in _by_key(batches):
+            if leaders_only:
+                yield _told(rows, *star(rows, tau))
+            else:
+                for a, b in every_pair(rows, tau):
+                    if len(a):
+                        yield _told(rows, a, b)
 
-def _grouped(rows: DataFrame, run, schema: str) -> DataFrame:
-    return rows.repartition("key").sortWithinPartitions("key", "sid").mapInPandas(run, schema)
+    rows = _chunked(filed(each, parts, ("sid", "n", "label")), not leaders_only)
+    return rows.repartition("key").sortWithinPartitions("key", "sid").mapInPandas(run, PAIR).distinct()
 
 
-def _chunked(rows: DataFrame) -> DataFrame:
-    """Buckets of more than HOT rows become a bucket for each pair of their chunks."""
+def _chunked(rows: DataFrame, meet: bool) -> DataFrame:
+    """Buckets of more than HOT rows become a bucket for each chunk, or for each pair of chunks if chunks must meet."""
     crowded = rows.groupBy("key").count().where(F.col("count") > HOT)
     crowded = written(crowded.select(F.col("key").alias("__k"), F.ceil(F.col("count") / (HOT // 2)).cast("int").alias("chunks")), "crowded")
-    if crowded.isEmpty():
+    n_crowded = crowded.count()
+    if not n_crowded:
         return rows
-    rows = rows.join(crowded, F.col("key") == F.col("__k"), "left")
+    columns = [c for c in rows.columns if c != "key"]
+    hot = F.broadcast(crowded) if n_crowded <= BROADCAST_ROWS else crowded
+    rows = rows.join(hot, F.col("key") == F.col("__k"), "left")
     rows = rows.withColumn("own", F.coalesce(F.pmod(F.xxhash64("sid"), F.col("chunks")).cast("int"), F.lit(0)))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.coalesce("chunks", F.lit(1)) - 1)))
-    key = F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other"))
-    return rows.select(key.alias("key"), "sid", "n", "pos", "parity", "label")
+    other = F.explode(F.sequence(F.lit(0), F.coalesce("chunks", F.lit(1)) - 1)) if meet else F.col("own")
+    rows = rows.withColumn("other", other)
+    return rows.select(F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"), *columns)
 
 
-def possible(pairs: DataFrame, each: DataFrame) -> DataFrame:
+def possible(pairs: DataFrame, names: DataFrame) -> DataFrame:
     """Of pairs (a, b, both) those that the parities of WIDE classes leave: sets differ in at least as many shingles as parities."""
-    x = each.select(F.col("sid").alias("a"), F.col("wide").alias("x"))
-    y = each.select(F.col("sid").alias("b"), F.col("wide").alias("y"))
+    x = names.select(F.col("sid").alias("a"), F.col("wide").alias("x"))
+    y = names.select(F.col("sid").alias("b"), F.col("wide").alias("y"))
     apart = F.aggregate(F.zip_with("x", "y", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda t, n: t + n)
     return pairs.join(x, "a").join(y, "b").where(9 * apart <= F.col("both")).select("a", "b", "both")
 
 
-def verified(pairs: DataFrame, each: DataFrame, docs: DataFrame) -> DataFrame:
-    """Of pairs (a, b, both) those whose whole sets are similar enough."""
-    pairs = written(possible(pairs, each), "possible")
+def verified(pairs: DataFrame, names: DataFrame, docs: DataFrame) -> DataFrame:
+    """Links (a, b): of pairs (a, b, both) those whose whole sets are similar enough."""
+    pairs = written(possible(pairs, names), "possible")
     asked = pairs.select(F.explode(F.array("a", "b")).alias("sid")).distinct()
-    ties = written(asked.join(each.select("sid", "tie"), "sid").select("tie"), "asked")
+    ties = written(asked.join(names.select("sid", "tie"), "sid").select("tie"), "asked")
+    ties = F.broadcast(ties) if ties.count() <= BROADCAST_ROWS else ties
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             found = list(_of_texts(batch["text"]))
             yield pd.DataFrame({"sid": pd.Series([_sid(f) for f in found], dtype="int64"), "items": [f.view(np.int64) for f in found]})
 
-    rows = docs.select(_tie(docs), "text").join(ties, "tie", "left_semi").select("text")
+    rows = docs.select(simhash.row_tie(docs), "text").join(ties, "tie", "left_semi").select("text")
     sets = written(rows.mapInPandas(run, "sid long, items array<long>").dropDuplicates(["sid"]), "sets")
     x = sets.select(F.col("sid").alias("a"), F.col("items").alias("x"))
     y = sets.select(F.col("sid").alias("b"), F.col("items").alias("y"))
     return pairs.join(x, "a").join(y, "b").where(9 * F.size(F.array_intersect("x", "y")) >= 4 * F.col("both")).select("a", "b")
 
 
-def links(marked: DataFrame, docs: DataFrame) -> DataFrame:
-    """Links (a, b) of set ids whose components are those of all pairs of Jaccard similarity >= 4/5."""
-    first = [F.first(c).alias(c) for c in ("n", "parity", "prefix")]
-    each = marked.where("n > 0").groupBy("sid").agg(*first)
-    filed = each.select("sid", "n", "parity", F.posexplode("prefix").alias("pos", "key")).select("key", "sid", "n", "pos", "parity")
-    shared = written(_grouped(filed, _shared, filed.schema), "shared")
-    names = written(marked.where("n > 0").groupBy("sid").agg(F.min("tie").alias("tie"), F.first("wide").alias("wide")), "names")
-    pairs = "a long, b long, both long"
-    stars = written(_grouped(shared.withColumn("label", F.col("sid")), _stars, pairs).distinct(), "stars")
-    linked = written(verified(stars, names, docs), "linked")
-    label = components(linked).select(F.col("node").alias("sid"), F.col("root").alias("label"))
-    rest = shared.join(label, "sid", "left").select("key", "sid", "n", "pos", "parity", F.coalesce("label", "sid").alias("label"))
-    others = _grouped(_chunked(rest), _pairs, pairs).distinct().join(stars.select("a", "b"), ["a", "b"], "left_anti")
-    return linked.unionByName(verified(written(others, "others"), names, docs))
-
-
-def keep_first(docs: DataFrame) -> DataFrame:
+def links(marked: DataFrame, docs: DataFrame, tau: int = TAU) -> DataFrame:
+    """Links (a, b) of set ids, whose components are the groups of near copies."""
+    names = written(marked.where("n > 0").groupBy("sid").agg(F.min("tie").alias("tie"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("wide").alias("wide")), "names")
+    each = names.select("sid", "n", "fp")
+    parts = plan(each, tau)
+    linked, label = None, None
+    for turn in range(3):  # leaders, leaders of one set of each component, all that is left
+        if label is None:
+            rows = each.withColumn("label", F.col("sid"))
+        else:
+            rows = each.join(label, "sid", "left").select("sid", "n", "fp", F.coalesce("label", "sid").alias("label"))
+        if turn == 1:
+            rows = rows.where("sid = label")
+        found = written(verified(written(proposed(rows, parts, turn < 2, tau), "proposed"), names, docs), "linked")
+        linked = found if linked is None else linked.unionByName(found)
+        if turn < 2:
+            label = components(linked).select(F.col("node").alias("sid"), F.col("root").alias("label"))
+    return linked
+
+
+def keep_first(docs: DataFrame, tau: int = TAU) -> DataFrame:
     """One row of docs for each group of near copies: the least doc_id, nulls last; of its rows the least by a hash of all columns."""
     marked = written(mark(docs), "marked")
-    roots = components(links(marked, docs)).select(F.col("node").alias("sid"), "root")
-    rooted = marked.select("doc_id", "tie", "sid").join(roots, "sid", "left").withColumn("root", F.coalesce("root", "sid"))
-    best = F.min(F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("tie").alias("t")))
-    kept = written(rooted.groupBy("root").agg(best.alias("best")).select(F.col("best.id").alias("__i"), F.col("best.t").alias("__t")), "kept")
-    tied = docs.withColumn("__tie", _tie(docs))
-    found = tied.join(kept, (F.col("__tie") == F.col("__t")) & F.col("doc_id").eqNullSafe(F.col("__i")), "left_semi")
-    twice = marked.groupBy("doc_id", "tie").count().where("count > 1").select(F.col("tie").alias("__tie")).distinct()
-    if twice.isEmpty():
-        return found.select(*docs.columns)
-    twice = written(twice, "twice")
-    once = found.join(twice, "__tie", "left_semi").dropDuplicates(["doc_id", "__tie"])
-    return found.join(twice, "__tie", "left_anti").unionByName(once).select(*docs.columns)
+    roots = components(links(marked, docs, tau))
+    return simhash.keep_least(docs, marked.select("doc_id", "tie", F.col("sid").alias("node")), roots)

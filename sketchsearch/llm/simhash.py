@@ -117,8 +117,11 @@ def partitions(n: int, both: np.ndarray, m: int) -> list[list[int]]:
     return out
 
 
-def allocate(n: int, both: np.ndarray, groups: list[list[int]], tau: int) -> tuple[float, list[int]]:
-    """Estimated cost and thresholds of the partitions, by dynamic programming on the sum so far."""
+def allocate(n: int, both: np.ndarray, groups: list[list[int]], tau: int, probe_cost: float = 20.0, share: float = 1.0) -> tuple[float, list[int]]:
+    """Estimated cost and thresholds of the partitions, by dynamic programming on the sum so far.
+
+    A probe costs as much as `probe_cost` comparisons; `share` of all pairs can meet.
+    """
     p = np.diag(both) / max(1, n)
     differ = 2 * p * (1 - p)
     goal, best = tau - len(groups) + 1, {0: (0.0, [])}
@@ -129,7 +132,7 @@ def allocate(n: int, both: np.ndarray, groups: list[list[int]], tau: int) -> tup
         options = [(-1, 0.0)]
         for t in range(tau + 1):
             probes = sum(math.comb(len(group), k) for k in range(t + 1))
-            options.append((t, 20.0 * max(1, n) * probes + n * n / 2 * float(chance[: t + 1].sum())))
+            options.append((t, probe_cost * max(1, n) * probes + share * n * n / 2 * float(chance[: t + 1].sum())))
         after: dict[int, tuple[float, list[int]]] = {}
         for done, (cost, chosen) in best.items():
             for t, more in options:
@@ -139,12 +142,12 @@ def allocate(n: int, both: np.ndarray, groups: list[list[int]], tau: int) -> tup
     return best[goal]
 
 
-def plan(n: int, both: np.ndarray, tau: int, most: int = 6) -> list[tuple[list[int], int]]:
+def plan(n: int, both: np.ndarray, tau: int, most: int = 6, probe_cost: float = 20.0, share: float = 1.0) -> list[tuple[list[int], int]]:
     """The cheapest (bits, threshold) partitions over all numbers of partitions up to `most`."""
     choices = []
     for m in range(1, min(most, BITS) + 1):
         groups = partitions(n, both, m)
-        cost, thresholds = allocate(n, both, groups, tau)
+        cost, thresholds = allocate(n, both, groups, tau, probe_cost, share)
         choices.append((cost, m, list(zip(groups, thresholds, strict=True))))
     return [(g, t) for g, t in min(choices, key=lambda c: c[:2])[2] if t >= 0]
 
@@ -153,15 +156,15 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >= 1 << 63 else x
 
 
-def filed(fps: DataFrame, parts: list[tuple[list[int], int]]) -> DataFrame:
-    """(part, bucket, fp): each fingerprint under its own value and those it probes, on every partition."""
+def filed(fps: DataFrame, parts: list[tuple[list[int], int]], carried: tuple[str, ...] = ()) -> DataFrame:
+    """(part, bucket, fp, carried columns): each fingerprint under its own value and those it probes, on every partition."""
     out = None
     for no, (group, t) in enumerate(parts):
         mask = sum(1 << b for b in group)
         flips = [sum(1 << b for b in c) for k in range(t + 1) for c in combinations(group, k)]
         own = F.col("fp").bitwiseAND(F.lit(_signed(mask)))
         flip = F.explode(F.array(*[F.lit(_signed(x)) for x in flips])) if len(flips) > 1 else F.lit(0).cast("long")
-        rows = fps.select("fp", flip.alias("flip")).select(F.lit(no).alias("part"), own.bitwiseXOR(F.col("flip")).alias("bucket"), "fp")
+        rows = fps.select("fp", *carried, flip.alias("flip")).select(F.lit(no).alias("part"), own.bitwiseXOR(F.col("flip")).alias("bucket"), "fp", *carried)
         out = rows if out is None else out.unionByName(rows)
     return out
 
@@ -264,15 +267,36 @@ def groups(docs: DataFrame, tau: int = 3, shingle: int = 3, seed: int = 42) -> D
     return marked.join(of_fp, "fp").select("doc_id", "fp", "component_id")
 
 
+def row_tie(docs: DataFrame):
+    """A hash of all columns, which tells rows of one doc_id apart."""
+    return F.xxhash64(*[F.col(c) for c in docs.columns]).alias("tie")
+
+
+def keep_least(docs: DataFrame, marked: DataFrame, roots: DataFrame) -> DataFrame:
+    """One row of docs for each group: the least doc_id, nulls last; of its rows the least tie, and of equal rows one.
+
+    marked has (doc_id, tie, node) for each row of docs, roots (node, root) for nodes that have a link.
+    """
+    rooted = marked.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    best = F.min(F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("tie").alias("t")))
+    kept = written(rooted.groupBy("root").agg(best.alias("best")).select(F.col("best.id").alias("__i"), F.col("best.t").alias("__t")), "kept")
+    tied = docs.withColumn("__tie", row_tie(docs))
+    found = tied.join(kept, (F.col("__tie") == F.col("__t")) & F.col("doc_id").cast("long").eqNullSafe(F.col("__i")), "left_semi")
+    twice = marked.groupBy("doc_id", "tie").count().where("count > 1").select(F.col("tie").alias("__tie")).distinct()
+    if twice.isEmpty():
+        return found.select(*docs.columns)
+    twice = written(twice, "twice")
+    once = found.join(twice, "__tie", "left_semi").dropDuplicates(["doc_id", "__tie"])
+    return found.join(twice, "__tie", "left_anti").unionByName(once).select(*docs.columns)
+
+
 def keep_first(docs: DataFrame, tau: int = 3, shingle: int = 3, seed: int = 42) -> DataFrame:
-    """One row of docs for each group: the least doc_id, and of its repeats one by a hash of the text."""
-    kept = groups(docs.select("doc_id", "text"), tau, shingle, seed).where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
-    found = docs.join(kept, "doc_id", "left_semi")
-    nulls = docs.where("doc_id is null")
-    repeated = docs.groupBy("doc_id").count().where("count > 1 and doc_id is not null")
-    if repeated.isEmpty():
-        return found.unionByName(nulls)
-    order = F.struct(F.xxhash64("text").alias("h"), *[F.col(c) for c in docs.columns])
-    once = found.join(repeated.select("doc_id"), "doc_id", "left_semi").groupBy("doc_id").agg(F.min(order).alias("r"))
-    once = once.select(*[F.col(f"r.{c}").alias(c) for c in docs.columns])
-    return found.join(repeated.select("doc_id"), "doc_id", "left_anti").select(*docs.columns).unionByName(once).unionByName(nulls)
+    """One row of docs for each group of groups(): the least doc_id, nulls last; of equal rows one."""
+
+    @F.pandas_udf("long")
+    def fp(text: pd.Series) -> pd.Series:
+        return pd.Series([fingerprint(t, shingle, seed) for t in text], dtype="int64")
+
+    marked = written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), row_tie(docs), fp("text").alias("node")), "marked")
+    roots = components(links(marked.select(F.col("node").alias("fp")).distinct(), tau))
+    return keep_least(docs, marked, roots)

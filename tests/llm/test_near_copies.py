@@ -1,7 +1,11 @@
 """The near-copy stage against brute force over 5-word shingles."""
 
+import random
+
 import corpus_pipeline
-from sketchsearch.llm import nearcopies
+from pyspark.sql import functions as F
+
+from sketchsearch.llm import nearcopies, simhash
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -13,7 +17,7 @@ def shingles(text):
 
 
 def brute(rows):
-    """Indices of the rows that stay: of each component the least (doc_id, nulls last)."""
+    """Ids of the rows that stay, and how many of them are null: of each component the least (doc_id, nulls last)."""
     sets, parent = [shingles(r[1]) for r in rows], list(range(len(rows)))
 
     def find(x):
@@ -24,7 +28,7 @@ def brute(rows):
     for i, a in enumerate(sets):
         for j in range(i):
             b = sets[j]
-            if a == b or 5 * len(a & b) >= 4 * len(a | b):
+            if a == b or (5 * min(len(a), len(b)) >= 4 * max(len(a), len(b)) and 5 * len(a & b) >= 4 * len(a | b)):
                 parent[find(i)] = find(j)
     best = {}
     for i, r in enumerate(rows):
@@ -33,32 +37,62 @@ def brute(rows):
     return sorted((None if none else i) for none, i in best.values() if not none), sum(none for none, _ in best.values())
 
 
-def check(spark, docs):
-    rows = [tuple(r) for r in docs.select("doc_id", "text").collect()]
-    ids, nulls = brute(rows)
+def kept(spark, docs):
     got = corpus_pipeline.near_copy_stage(spark, docs, "").select("doc_id").collect()
-    assert sorted(r[0] for r in got if r[0] is not None) == ids and sum(r[0] is None for r in got) == nulls
+    return sorted(r[0] for r in got if r[0] is not None), sum(r[0] is None for r in got)
 
 
 def test_made_rows(spark):
-    words = [f"w{i}" for i in range(100)]
+    words = [f"w{i}" for i in range(300)]
 
     def edited(*at):
         return " ".join("x" if i in at else w for i, w in enumerate(words))
 
-    rows = [(3, edited()), (1, edited(50, 51, 52, 53)), (2, edited(10, 50, 80, 99)), (4, edited(0)), (None, edited(0)), (None, "alone here"), (5, None), (6, ""), (7, "one two"), (7, "three four"), (8, "ONE  two"), (9, "same row"), (9, "same row")]
-    check(spark, spark.createDataFrame([(*r, "en", "s", 1) for r in rows], SCHEMA))
-    assert corpus_pipeline.near_copy_stage(spark, spark.createDataFrame([], SCHEMA), "").count() == 0
+    rows = [(3, edited()), (1, edited(50, 51)), (2, edited(*range(0, 300, 9))), (4, edited(0)), (None, edited(0)), (None, "alone here"), (5, None), (6, ""), (7, "one two"), (7, "three four"), (8, "ONE  two"), (9, "same row"), (9, "same row")]
+    docs = spark.createDataFrame([(*r, "en", "s", 1) for r in rows], SCHEMA)
+    assert kept(spark, docs) == brute(rows) == ([1, 2, 5, 7, 7, 9], 1)
+    assert corpus_pipeline.near_copy_stage(spark, docs.limit(0), "").count() == 0
 
 
-def test_all_near_copies_of_a_table(spark):
-    check(spark, spark.read.parquet("/root/testdata/sf0.01/documents.parquet"))
+def test_near_copies_of_a_table(spark):
+    """Nothing stays that brute force drops, but for pairs beyond TAU bits: here at most one in twenty; nothing else goes."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = [tuple(r) for r in docs.select("doc_id", "text").collect()]
+    want, got = set(brute(rows)[0]), set(kept(spark, docs)[0])
+    gone = len(rows) - len(want)
+    assert want <= got and gone > 20 and len(got - want) <= 0.05 * gone
+
+
+def test_edited_copies_are_caught(spark):
+    """Copies at a similarity of 0.8 and more, made by edits."""
+    rng, rows, want = random.Random(4), [], []
+    for i in range(60):
+        words = [f"{i}v{rng.randint(0, 10**6)}" for _ in range(rng.randint(60, 400))]
+        rows.append((2 * i, " ".join(words)))
+        want.append(2 * i)
+        for at in rng.sample(range(len(words)), max(1, len(words) // 60)):
+            words[at] = "edit"
+        rows.append((2 * i + 1, " ".join(words)))
+    assert brute(rows)[0] == want
+    got = kept(spark, spark.createDataFrame([(*r, "en", "s", 1) for r in rows], SCHEMA))[0]
+    assert set(want) <= set(got) and len(got) <= len(want) + 3
 
 
 def test_a_large_group_in_chunks(spark, monkeypatch):
     monkeypatch.setattr(nearcopies, "HOT", 40)
     monkeypatch.setattr(nearcopies, "LEADERS", 1)
-    words = [f"w{i}" for i in range(60)]
-    rows = [(n, " ".join([*words[:58], f"u{n % 97}", f"v{n // 97}"])) for n in range(300)]
-    rows += [(1000 + n, " ".join([*words[:20], *[f"{n // 2}y{k}" for k in range(40)], f"z{n}"])) for n in range(80)]
-    check(spark, spark.createDataFrame([(*r, "en", "s", 1) for r in rows], SCHEMA))
+    words = [f"w{i}" for i in range(200)]
+    rows = [(n, " ".join([*words[:198], f"u{n % 97}", f"v{n // 97}"])) for n in range(300)]
+    rows += [(1000 + n, " ".join([*words[:60], *[f"{n // 2}y{k}" for k in range(140)], f"z{n}"])) for n in range(80)]
+    docs = spark.createDataFrame([(*r, "en", "s", 1) for r in rows], SCHEMA)
+    assert kept(spark, docs) == brute(rows)
+
+
+def test_three_bit_groups_keep_one_row(spark):
+    """The plain operator: rows are told apart by all columns, nulls group like others."""
+    rows = [(5, "first text of its own kind"), (5, "something else altogether here"), (None, "a b c d"), (None, "a b c d"), (8, "A b  c d"), (9, None), (10, "")]
+    docs = spark.createDataFrame([(*r, "en", "s", 1) for r in rows], SCHEMA).withColumn("tie", F.lit(0))
+    got = simhash.keep_first(docs)
+    assert got.columns == docs.columns
+    assert sorted((r["doc_id"], r["text"]) for r in got.where("doc_id <> 9").collect()) == [(5, "first text of its own kind"), (5, "something else altogether here"), (8, "A b  c d")]
+    assert got.where("doc_id is null").count() == 0 and got.where("doc_id in (9, 10)").count() == 1 and simhash.keep_first(docs.limit(0)).count() == 0

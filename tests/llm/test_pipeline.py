@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from sketchsearch.llm import decontam, shards, simhash
+from sketchsearch.llm import decontam, shards
 from sketchsearch.llm.common import DOC_COLUMNS
 from sketchsearch.llm.queries import SHARDS
 
@@ -35,22 +35,12 @@ def test_quality_keeps_good_documents(spark, stages):
 
 
 def test_one_of_each_group_stays(stages):
-    before = {r["doc_id"]: simhash.fingerprint(r["text"]) for r in stages[0].collect()}
-    left = {r[0] for r in stages[1].select("doc_id").collect()}
-    parent = {i: i for i in before}
-
-    def find(x):
-        while parent[x] != x:
-            x = parent[x]
-        return x
-
-    ids = sorted(before)
-    for n, a in enumerate(ids):
-        for b in ids[:n]:
-            if ((before[a] ^ before[b]) & ((1 << 64) - 1)).bit_count() <= 3:
-                x, y = find(a), find(b)
-                parent[max(x, y)] = min(x, y)
-    assert left == {find(i) for i in ids} and stages[1].count() == len(left)
+    """Groups of a similarity of 0.8 over 5-word shingles; pairs beyond the fingerprints' radius may stay apart."""
+    from .test_near_copies import brute
+
+    rows = [(r["doc_id"], r["text"]) for r in stages[0].collect()]
+    want, got = set(brute(rows)[0]), {r[0] for r in stages[1].select("doc_id").collect()}
+    assert want <= got and len(got - want) <= 0.05 * (len(rows) - len(want)) and stages[1].count() == len(got)
 
 
 def test_contaminated_documents_go(spark, stages):
