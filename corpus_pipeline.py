@@ -17,7 +17,7 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_copy_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies (5-word shingles, Jaccard similarity >= 0.8) the document with the least doc_id stays."""
+    """SimHash near-dedup: of each group of near copies (5-word shingles, similarity >= 0.8) the row with the least doc_id stays, nulls last; of equal rows one."""
     return nearcopies.keep_first(docs.select(*DOC_COLUMNS))
 
 
