@@ -1,10 +1,13 @@
 """Mixing sources to target weights by a low-discrepancy schedule.
 
-Slots 0, 1, 2, ... of the mix map golden-ratio points through the cumulative
-target weights, which names each slot's source; slots are ranked within their
-source, and slot number r of a source takes block r of that source's shuffled
-documents, cut into blocks of equal token counts. A source whose target exceeds
-its size is passed over again, up to `max_passes` times.
+The mix is a sequence of slots 0, 1, 2, ... of `block` tokens, as many as the
+targets add up to. Golden-ratio points, mapped through the cumulative targets, name
+each slot's source; slots are ranked within their source, and slot number r of a
+source takes block r of that source's shuffled documents, cut into blocks of equal
+token counts. What a document gives is what the slots take of it. A source whose
+target exceeds its size is passed over again, up to `max_passes` times; slots beyond
+that stay empty. Any stretch of the sequence, and so the whole mix, is within a few
+blocks of a source's share.
 
 Hot sources: both rankings (documents within a source, slots within a source)
 are prefix sums in two levels, a small table of sums per (source, bucket) and a
@@ -29,6 +32,8 @@ from .common import written
 #: Golden-ratio step on a ring of 2^31 points (odd, so the ring is visited whole).
 RING = 1 << 31
 STEP = 1327217885
+#: No interval of the ring has this many more points than its share, for up to 2^31 points (the discrepancy of the golden ratio grows as their logarithm).
+MARGIN = 64
 #: A table with a row for each source is broadcast up to this many sources and shuffled beyond.
 BROADCAST_SOURCES = 50_000
 WORD = r"[^\x20\x09-\x0D]+"
@@ -87,36 +92,34 @@ def _small(table: DataFrame, n_rows: int) -> DataFrame:
 
 
 def schedule(targets: DataFrame, block: int, n_buckets: int) -> DataFrame:
-    """The slots: (slot, source_no, block_no), as many of each source as its quota has blocks.
+    """The slots: (slot, source_no, block_no), for targets with source_no and quota (whole tokens).
 
-    `targets` has source_no and quota. Slots of the low-discrepancy sequence beyond
-    a source's quota fall away; the few a source still lacks follow at the end.
+    Slot i lies at frac(i * STEP / RING) of the sum of all quotas; the source whose
+    stretch of that sum holds it has the slot, as its block_no-th.
     """
     spark = targets.sparkSession
     w = W.orderBy("source_no")
-    spans = targets.where("quota > 0").select("source_no", "quota", F.ceil(F.col("quota") / block).cast("long").alias("blocks"))
-    spans = spans.withColumn("hi", F.sum("blocks").over(w)).withColumn("lo", F.col("hi") - F.col("blocks"))
+    spans = targets.where("quota > 0").select("source_no", "quota")
+    spans = spans.withColumn("hi", F.sum("quota").over(w)).withColumn("lo", F.col("hi") - F.col("quota"))
     total, n_sources = spans.agg(F.max("hi"), F.count("*")).first()
     total = total or 0
     if not total:
         return spark.range(0).select(F.col("id").alias("slot"), F.lit(0).alias("source_no"), F.col("id").alias("block_no"))
-    # x in [0, RING) falls into the source whose span of blocks, scaled to the ring, holds it
+    n_slots = math.ceil(total / block)
     grid = 4096
+    # x in [0, RING) falls into the source whose span of tokens, scaled to the ring, holds it
     at = F.floor(F.col("x").cast("double") * F.lit(float(total)) / F.lit(float(RING))).cast("long")
-    cells = spans.withColumn("cell", F.explode(F.sequence(F.floor(F.col("lo") * grid / F.lit(total)), F.floor((F.col("hi") - 1) * grid / F.lit(total)))))
-    points = spark.range(total).withColumn("x", F.pmod(F.pmod(F.col("id"), F.lit(RING)) * F.lit(STEP), F.lit(RING)))
-    points = points.select("id", at.alias("at")).withColumn("cell", F.floor(F.col("at") * grid / F.lit(total)))
+    share = F.lit(float(grid)) / F.lit(float(total))
+    cells = spans.withColumn("cell", F.explode(F.sequence(F.floor(F.col("lo") * share), F.floor((F.col("hi") - 1) * share))))
+    points = spark.range(n_slots).withColumn("x", F.pmod(F.pmod(F.col("id"), F.lit(RING)) * F.lit(STEP), F.lit(RING)))
+    points = points.select("id", at.alias("at")).withColumn("cell", F.floor(F.col("at") * share))
     hit = points.join(_small(cells, n_sources + grid), (points["cell"] == cells["cell"]) & (F.col("at") >= F.col("lo")) & (F.col("at") < F.col("hi")))
-    hit = hit.select("id", "source_no", "blocks", F.floor(F.col("id") * n_buckets / F.lit(total)).cast("long").alias("bucket"), F.lit(1).alias("one"))
-    ranked = _prefix(hit, "source_no", "bucket", [F.col("id")], "one", "block_no").where("block_no < blocks")
-    had = hit.groupBy("source_no").agg(F.count("*").alias("had"))
-    missing = spans.join(had, "source_no", "left").withColumn("had", F.coalesce("had", F.lit(0))).where("had < blocks")
-    extra = missing.select((F.lit(total) + F.col("lo")).alias("first"), "source_no", "had", F.explode(F.sequence(F.col("had"), F.col("blocks") - 1)).alias("block_no"))
-    extra = extra.select((F.col("first") + F.col("block_no")).alias("slot"), "source_no", "block_no")
-    return ranked.select(F.col("id").alias("slot"), "source_no", F.col("block_no").cast("long").alias("block_no")).unionByName(extra)
+    hit = hit.select("id", "source_no", F.floor(F.col("id") * n_buckets / F.lit(n_slots)).cast("long").alias("bucket"), F.lit(1).alias("one"))
+    ranked = _prefix(hit, "source_no", "bucket", [F.col("id")], "one", "block_no")
+    return ranked.select(F.col("id").alias("slot"), "source_no", F.col("block_no").cast("long").alias("block_no"))
 
 
-def mix(docs: DataFrame, block: int = 128, max_passes: int = 3, seed: int = 0, rows_per_bucket: int | None = None) -> DataFrame:
+def mix(docs: DataFrame, block: int = 32, max_passes: int = 3, seed: int = 0, rows_per_bucket: int | None = None) -> DataFrame:
     """A row for each row of docs (doc_id, text, source): doc_id, size, source_size, target,
     taken (tokens the mix takes, repeats counted), first_slot (null if none) and n_blocks.
 
@@ -139,10 +142,10 @@ def mix(docs: DataFrame, block: int = 128, max_passes: int = 3, seed: int = 0, r
     first = F.conv(F.substring("key", 1, 8), 16, 10).cast("long")
     rows = rows.withColumn("bucket", F.floor(first * n_buckets / F.lit(1 << 32)).cast("long"))
     rows = _prefix(rows, "source_no", "bucket", [F.col("key"), F.col("doc_id"), F.col("tie")], "size", "start")
-    # each pass of a document over its source's stream, cut at block borders
+    # each pass of a document over its source's stream, cut at block borders; no source has more slots than its quota and a margin
     passes = rows.where("size > 0 and quota > 0").withColumn("pass", F.explode(F.sequence(F.lit(0), F.lit(max_passes - 1))))
-    passes = passes.withColumn("from", F.col("pass") * F.col("source_size") + F.col("start")).where("from < quota")
-    passes = passes.withColumn("to", F.least(F.col("from") + F.col("size"), F.col("quota")))
+    passes = passes.withColumn("from", F.col("pass") * F.col("source_size") + F.col("start")).where(F.col("from") < F.col("quota") + MARGIN * block)
+    passes = passes.withColumn("to", F.col("from") + F.col("size"))
     pieces = passes.withColumn("block_no", F.explode(F.sequence(F.floor(F.col("from") / block), F.floor((F.col("to") - 1) / block))))
     pieces = pieces.withColumn("words", F.least("to", (F.col("block_no") + 1) * block) - F.greatest("from", F.col("block_no") * block))
     pieces = pieces.select("source_no", "block_no", "bucket", "key", "doc_id", "tie", "start", "words")
@@ -159,7 +162,7 @@ def mix(docs: DataFrame, block: int = 128, max_passes: int = 3, seed: int = 0, r
     return got.select(*cols, F.coalesce("taken", F.lit(0)).cast("long").alias("taken"), "first_slot", F.coalesce("n_blocks", F.lit(0)).cast("long").alias("n_blocks")).unionByName(none)
 
 
-def repeat(docs: DataFrame, block: int = 128, max_passes: int = 3, seed: int = 0) -> DataFrame:
+def repeat(docs: DataFrame, block: int = 32, max_passes: int = 3, seed: int = 0) -> DataFrame:
     """docs as the mix takes them: each row as many times as its taken tokens are its size, rounded.
 
     Rows without words are no part of a mix. Equal rows (same doc_id and text) share what is taken of them.

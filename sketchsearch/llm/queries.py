@@ -11,7 +11,7 @@ from .common import read
 CUT = 0.3
 SHARDS = [f"shard-{i:03d}" for i in range(64)]
 SLOTS = 65537
-BLOCK = 128
+BLOCK = 32
 #: Least words of a sentence that counts as a unit of its own; lines count however short.
 SENTENCE_WORDS = 8
 
@@ -67,7 +67,7 @@ def op8_shard(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.mix(read(spark, sf_dir, "documents"), BLOCK).select("doc_id", "size", "source_size", "target", "taken")
+    return mixing.mix(read(spark, sf_dir, "documents"), BLOCK).select("doc_id", "size", "source_size", "target", "taken", F.coalesce("first_slot", F.lit(-1).cast("long")).alias("first_slot"), "n_blocks")
 
 
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -137,11 +137,19 @@ free AS (SELECT arg_min(level, need) AS level FROM levels WHERE need > level),
 targets AS (
   SELECT source, source_size, CASE WHEN need <= levels.level THEN cap ELSE free.level * weight END AS target FROM levels, free),
 quotas AS (SELECT *, least(round(target)::BIGINT, 3 * source_size) AS quota FROM targets),
+spans AS (SELECT source, quota, (sum(quota) OVER (ORDER BY source NULLS LAST))::BIGINT - quota AS lo, (sum(quota) OVER (ORDER BY source NULLS LAST))::BIGINT AS hi FROM quotas WHERE quota > 0),
+whole AS (SELECT max(hi) AS total FROM spans),
+points AS (SELECT i AS slot, floor(((i % {ring}) * {step} % {ring})::DOUBLE * (SELECT total FROM whole)::DOUBLE / {ring}::DOUBLE)::BIGINT AS spot FROM range((SELECT ((total + {block} - 1) // {block})::BIGINT FROM whole)) AS r(i)),
+slots AS (SELECT slot, source, row_number() OVER (PARTITION BY source ORDER BY slot) - 1 AS block_no FROM points JOIN spans ON spot >= lo AND spot < hi),
 placed AS (
-  SELECT docs.*, sum(size) OVER (PARTITION BY source ORDER BY key, doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)::BIGINT - size AS start FROM docs)
-SELECT doc_id, size, source_size, target,
-  (SELECT sum(greatest(0, least(p * source_size + start + size, quota) - (p * source_size + start)))::BIGINT FROM range(3) AS passes(p)) AS taken
-FROM placed JOIN quotas ON placed.source IS NOT DISTINCT FROM quotas.source"""
+  SELECT docs.*, source_size, target, quota, sum(size) OVER (PARTITION BY docs.source ORDER BY key, doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)::BIGINT - size AS start
+  FROM docs JOIN quotas ON docs.source IS NOT DISTINCT FROM quotas.source),
+passes AS (SELECT doc_id, source, start, size, p * source_size + start AS a, p * source_size + start + size AS b FROM placed, range(3) AS r(p) WHERE size > 0 AND quota > 0),
+used AS (
+  SELECT doc_id, passes.source, start, sum(least(b, (block_no + 1) * {block}) - greatest(a, block_no * {block}))::BIGINT AS taken, min(slot) AS first_slot, count(*) AS n_blocks
+  FROM passes JOIN slots ON passes.source IS NOT DISTINCT FROM slots.source AND block_no >= a // {block} AND block_no <= (b - 1) // {block} GROUP BY ALL)
+SELECT p.doc_id, p.size, p.source_size, p.target, coalesce(u.taken, 0) AS taken, coalesce(u.first_slot, -1) AS first_slot, coalesce(u.n_blocks, 0) AS n_blocks
+FROM placed p LEFT JOIN used u ON p.source IS NOT DISTINCT FROM u.source AND p.start = u.start AND p.size > 0 AND p.doc_id IS NOT DISTINCT FROM u.doc_id""".format(ring=mixing.RING, step=mixing.STEP, block=BLOCK)
 
 _NORMAL = r"trim(regexp_replace({0}, '[\x20\x09-\x0D]+', ' ', 'g'), ' ')"
 _LINES_SQL = rf"""
