@@ -1,8 +1,7 @@
 """Secret scans through a trigram inverted index, with built-in functions only.
 
-A Boolean trigram query is derived from each rule's regular expression: literals
-give the conjunction of their trigrams, alternations a disjunction, and whatever
-has no mandatory trigram gives TRUE. The index keeps postings (trigram, block ->
+A Boolean trigram query is derived from each rule's regular expression (trigrams.py),
+from the expression alone; one without a mandatory trigram gives TRUE. The index keeps postings (trigram, block ->
 documents) for the trigrams that some rule asks for; a rule's candidates are the
 documents whose postings satisfy its query; candidates are verified with the
 rule's expression. Rules whose query is TRUE scan every text.
@@ -25,15 +24,19 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .trigrams import leaves, query_of
+
+WORD = 62
+CHUNK = 64
+
 
 @dataclass(frozen=True)
 class Rule:
     kind: str
     pattern: str  # legal in Java and RE2
-    folded: bool = False  # letters of the pattern's literals are in lower case and match either case
+    folded: bool = False  # looked up in lower-cased text
     least: int = 0  # least length in characters of the counted group
     group: int = 0
-    shape: str = ""  # the expression its trigram query is derived from, if not the pattern
 
 
 _KEYWORD = "password|passwd|secret|token|api_?key"
@@ -45,71 +48,25 @@ def _either_case(word: str) -> str:
 
 #: The three base kinds in their fixed order, then the kinds this scan adds.
 RULES = (
-    Rule("assign", rf"({_either_case(_KEYWORD)})[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", True, 12, 2, _KEYWORD),
-    Rule("access", r"AKIA[A-Z0-9]+", least=18, shape="AKIA"),
+    Rule("assign", rf"({_either_case(_KEYWORD)})[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", True, 12, 2),
+    Rule("access", r"AKIA[A-Z0-9]+", least=18),
     Rule("hex", r"[0-9a-f]{16,}"),
-    Rule("pem", r"-----BEGIN [A-Z ]*PRIVATE KEY-----", shape="-----BEGIN "),
-    Rule("github", r"gh[pousr]_[A-Za-z0-9]{36,}", shape="ghp_|gho_|ghu_|ghs_|ghr_"),
-    Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,}", shape="xoxa-|xoxb-|xoxp-|xoxr-|xoxs-"),
-    Rule("jwt", r"eyJ[A-Za-z0-9_-]{10,}\.[A-Za-z0-9_-]{10,}\.[A-Za-z0-9_-]{10,}", shape="eyJ"),
+    Rule("pem", r"-----BEGIN [A-Z ]*PRIVATE KEY-----"),
+    Rule("github", r"gh[pousr]_[A-Za-z0-9]{36,}"),
+    Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,}"),
+    Rule("jwt", r"eyJ[A-Za-z0-9_-]{10,}\.[A-Za-z0-9_-]{10,}\.[A-Za-z0-9_-]{10,}"),
 )
 BASE_KINDS = ("assign", "access", "hex")
 
 
-def trigram_query(shape: str) -> tuple | None:
-    """Boolean query of an expression of literals, `?`, groups and alternation; None means TRUE.
-
-    The result is nested: ("and", parts) or ("or", parts), with strings as trigrams.
-    The set of strings an alternative can spell out is small, since each `?` doubles it.
-    """
-    words = _spellings(shape)
-    if words is None or any(len(w) < 3 for w in words):
-        return None
-    parts = [("and", tuple(sorted({w[i : i + 3] for i in range(len(w) - 2)}))) for w in sorted(words)]
-    return parts[0] if len(parts) == 1 else ("or", tuple(parts))
-
-
-def _spellings(shape: str) -> set[str] | None:
-    """All strings the expression matches, or None if it isn't made of literals, `?`, `|` and groups."""
-    found: list[set[str]] = []
-
-    def alternatives(i: int) -> tuple[set[str], int]:
-        every, now = set(), {""}
-        while i < len(shape) and shape[i] != ")":
-            if shape[i] == "|":
-                every, now, i = every | now, {""}, i + 1
-                continue
-            if shape[i] == "(":
-                piece, i = alternatives(i + 1)
-                i += 1
-            elif shape[i] in r"[]{}*+.^$\\":
-                raise ValueError
-            else:
-                piece, i = {shape[i]}, i + 1
-            if i < len(shape) and shape[i] == "?":
-                piece, i = piece | {""}, i + 1
-            now = {a + b for a in now for b in piece}
-        return every | now, i
-
-    try:
-        found.append(alternatives(0)[0])
-    except ValueError:
-        return None
-    return found[0] or None
-
-
-def _leaves(query: tuple | str) -> set[str]:
-    return {query} if isinstance(query, str) else set().union(*map(_leaves, query[1]))
-
-
-def rule_queries(rules=RULES) -> dict[str, tuple | None]:
-    return {r.kind: trigram_query(r.shape or r.pattern) for r in rules}
+def rule_queries(rules=RULES) -> dict[str, tuple | str | None]:
+    return {r.kind: query_of(r.pattern, r.folded) for r in rules}
 
 
 def vocabulary(rules=RULES) -> list[tuple[str, bool]]:
     """The trigrams some rule asks for, with whether they are looked up in lower-cased text."""
     queries = rule_queries(rules)
-    return sorted({(t, r.folded) for r in rules if queries[r.kind] for t in _leaves(queries[r.kind])})
+    return sorted({(t, r.folded) for r in rules for t in leaves(queries[r.kind])})
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
@@ -127,18 +84,24 @@ def postings(docs: DataFrame, rules=RULES, n_blocks: int = 4096) -> DataFrame:
     return rows.groupBy("trigram", block.alias("block")).agg(F.collect_set("key").alias("keys"))
 
 
-def _holds(query: tuple | str | None, mask: Column, number: dict) -> Column:
+def _holds(query: tuple | str | None, number: dict) -> Column:
+    """Whether a document's masks (a word of WORD bits for each WORD trigrams) satisfy a query."""
     if query is None:
         return F.lit(True)
     if isinstance(query, str):
-        return mask.bitwiseAND(F.lit(1 << number[query])) != 0
-    if query[0] == "and":  # one test for all trigrams of a literal
-        bits = sum(1 << number[t] for t in query[1])
-        return mask.bitwiseAND(F.lit(bits)) == F.lit(bits)
-    parts = [_holds(q, mask, number) for q in query[1]]
+        word, bit = divmod(number[query], WORD)
+        return F.col(f"mask{word}").bitwiseAND(F.lit(1 << bit)) != 0
+    parts = [_holds(q, number) for q in query[1] if not (query[0] == "and" and isinstance(q, str))]
+    if query[0] == "and":  # one test for all trigrams of a word
+        words: dict[int, int] = {}
+        for q in query[1]:
+            if isinstance(q, str):
+                word, bit = divmod(number[q], WORD)
+                words[word] = words.get(word, 0) | 1 << bit
+        parts += [F.col(f"mask{w}").bitwiseAND(F.lit(bits)) == F.lit(bits) for w, bits in sorted(words.items())]
     out = parts[0]
     for p in parts[1:]:
-        out = out | p
+        out = out & p if query[0] == "and" else out | p
     return out
 
 
@@ -146,48 +109,57 @@ def candidates(index: DataFrame, rules=RULES) -> DataFrame:
     """(key, rules): for each document that satisfies a query, a bit for each such rule.
 
     The postings of a block are intersected document by document: the trigrams of
-    a document become one bit mask, against which each query is tested.
+    a document become bit masks, against which each query is tested.
     """
     words = vocabulary(rules)
-    if len(words) > 63:
-        raise ValueError("more than 63 trigrams in one index; build one index for each part of the rules")
     queries = rule_queries(rules)
-    masks = index.select(F.explode("keys").alias("key"), F.expr("shiftleft(1L, cast(trigram as int))").alias("bit"))
-    masks = masks.groupBy("key").agg(F.bit_or("bit").alias("mask"))
+    n_words = max(1, -(-len(words) // WORD))
+    bit = F.expr(f"shiftleft(1L, cast(trigram % {WORD} as int))")
+    masks = index.select(F.explode("keys").alias("key"), (F.col("trigram") / WORD).cast("int").alias("word"), bit.alias("bit"))
+    masks = masks.groupBy("key").agg(*[F.bit_or(F.when(F.col("word") == w, F.col("bit")).otherwise(F.lit(0).cast("long"))).alias(f"mask{w}") for w in range(n_words)])
     bits = F.lit(0).cast("long")
     for i, r in enumerate(rules):
         number = {t: n for n, (t, folded) in enumerate(words) if folded == r.folded}
         if queries[r.kind] is not None:
-            bits = bits + F.when(_holds(queries[r.kind], F.col("mask"), number), F.lit(1 << i)).otherwise(F.lit(0))
+            bits = bits + F.when(_holds(queries[r.kind], number), F.lit(1 << i)).otherwise(F.lit(0))
     return masks.select("key", bits.alias("rules")).where("rules != 0")
 
 
+_SPANS = "cast(array() as array<struct<start:int,rank:int,stop:int>>)"
+
+
 def spans_of(text: Column, rule: Rule, rank: int) -> Column:
     """All matches of a rule that are long enough, as an array of (start, rank, stop), in code points.
 
     The gaps between matches come from split(), the matches from regexp_extract_all();
-    running sums of their lengths are the offsets.
+    running sums of their lengths are the offsets. Sums run over chunks of CHUNK
+    matches and over the chunks, so that many matches do not cost their square.
     """
     gaps = F.transform(F.split(text, rule.pattern, -1), lambda g: F.length(g))
     found = F.regexp_extract_all(text, F.lit(rule.pattern), F.lit(0))
-    counted = found if rule.group == 0 else F.regexp_extract_all(text, F.lit(rule.pattern), F.lit(rule.group))
-    steps = F.zip_with(F.zip_with(gaps, found, lambda g, m: F.struct(g.alias("g"), F.length(m).alias("m"))), counted, lambda s, c: F.struct(s["g"].alias("g"), s["m"].alias("m"), F.length(c).alias("c")))
+
+    def counted(m: Column) -> Column:
+        return F.length(m if rule.group == 0 else F.regexp_extract(m, rule.pattern, rule.group))
+
+    steps = F.zip_with(gaps, found, lambda g, m: F.struct(g.alias("g"), F.length(m).alias("m"), counted(m).alias("c")))
     steps = F.filter(steps, lambda s: s["m"].isNotNull())
-    none = F.expr("cast(array() as array<struct<start:int,rank:int,stop:int>>)")
-    walked = F.aggregate(
-        steps,
-        F.struct(F.lit(0).alias("at"), none.alias("got")),
-        lambda acc, s: F.struct(
-            (acc["at"] + s["g"] + s["m"]).alias("at"),
-            F.when(
-                s["c"] >= rule.least,
-                F.concat(acc["got"], F.array(F.struct((acc["at"] + s["g"]).alias("start"), F.lit(rank).alias("rank"), (acc["at"] + s["g"] + s["m"]).alias("stop")))),
-            )
-            .otherwise(acc["got"])
-            .alias("got"),
-        ),
-    )
-    return F.when(F.regexp_like(text, F.lit(rule.pattern)), walked["got"]).otherwise(none)
+    numbers = F.sequence(F.lit(0), F.ceil(F.size(found) / CHUNK).cast("int") - 1)
+    chunks = F.transform(numbers, lambda k: F.slice(steps, k * CHUNK + 1, F.lit(CHUNK)))
+    sums = F.transform(chunks, lambda chunk: F.aggregate(chunk, F.lit(0), lambda n, s: n + s["g"] + s["m"]))
+    offsets = F.aggregate(
+        sums, F.struct(F.lit(0).alias("at"), F.expr("cast(array() as array<int>)").alias("got")),
+        lambda acc, n: F.struct((acc["at"] + n).alias("at"), F.concat(acc["got"], F.array(acc["at"])).alias("got")),
+    )["got"]
+
+    def walked(chunk: Column, offset: Column) -> Column:
+        def step(acc: Column, s: Column) -> Column:
+            start = acc["at"] + s["g"]
+            span = F.struct(start.alias("start"), F.lit(rank).alias("rank"), (start + s["m"]).alias("stop"))
+            return F.struct((start + s["m"]).alias("at"), F.when(s["c"] >= rule.least, F.concat(acc["got"], F.array(span))).otherwise(acc["got"]).alias("got"))
+
+        return F.aggregate(chunk, F.struct(offset.alias("at"), F.expr(_SPANS).alias("got")), step)["got"]
+
+    return F.when(F.regexp_like(text, F.lit(rule.pattern)), F.flatten(F.zip_with(chunks, offsets, walked))).otherwise(F.expr(_SPANS))
 
 
 def scan(docs: DataFrame, rules=RULES, n_blocks: int = 4096) -> DataFrame:
@@ -195,7 +167,7 @@ def scan(docs: DataFrame, rules=RULES, n_blocks: int = 4096) -> DataFrame:
     queries = rule_queries(rules)
     found = candidates(postings(docs, rules, n_blocks), rules)
     rows = _keyed(docs).join(found, "key", "left").withColumn("rules", F.coalesce("rules", F.lit(0).cast("long")))
-    none = F.expr("cast(array() as array<struct<start:int,rank:int,stop:int>>)")
+    none = F.expr(_SPANS)
     parts = []
     for i, r in enumerate(rules):
         hits = spans_of(F.col("text"), r, i)
