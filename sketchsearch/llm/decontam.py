@@ -7,10 +7,11 @@ word numbers; a document's word windows are looked up, each hit is verified word
 by word, and words inside any occurrence are hit. Hit spans or documents go.
 
 The set is broadcast in blocks: the benchmark's size is measured first, and it
-is cut into blocks of at most `block_bytes` of text by a hash; documents pass
+is cut into blocks of about half of `block_bytes` of text by a hash; documents pass
 over one block after another and carry the spans and items found so far. With a
-benchmark of ordinary size there is one block. Items that share a window are
-one list in the set. Texts are scanned whole.
+benchmark of ordinary size there is one block. An item of any length is cut into
+pieces by its windows. Items that share a window are one list in the set. Texts
+are scanned whole.
 
 Nulls and empties: null or wordless texts and items have no windows; a null
 item_id marks words but is not listed. Ties and repeated rows: items are listed
@@ -23,17 +24,22 @@ from __future__ import annotations
 import math
 import re
 from collections import defaultdict
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship_by_value
+from .common import ship_by_value, written
 
 ship_by_value(__name__)
 
 WORD = re.compile(rb"[^\x00-\x2f\x3a-\x60\x7b-\x7f]+")
+#: Windows of one text that are looked up at once.
+SLICE = 1 << 15
+#: Blocks of the benchmark that are passed in one plan before what was found is written down.
+CHAIN = 4
 BASE = np.uint64(0x9E3779B97F4A7C15)
 FOUND = "struct<n_words:long,n_hit:long,items:array<string>,starts:array<int>,stops:array<int>>"
 
@@ -72,18 +78,18 @@ class WindowSet:
         for size, (hashes, windows) in self.sets.items():
             if len(ids) < size:
                 continue
-            starts = np.flatnonzero(unknown[size:] == unknown[:-size])
-            if not len(starts):
-                continue
-            rows = ids[starts[:, None] + np.arange(size)]
-            keys = _hashes(rows)
-            at = np.minimum(np.searchsorted(hashes, keys), len(hashes) - 1)
-            for k in np.flatnonzero(hashes[at] == keys):
-                window = tuple(int(x) for x in rows[k])
-                for known, owners in windows[int(keys[k])]:
-                    if known == window:
-                        hit[starts[k] : starts[k] + size] = True
-                        items.update(owners)
+            every = np.flatnonzero(unknown[size:] == unknown[:-size])
+            for cut in range(0, len(every), SLICE):
+                starts = every[cut : cut + SLICE]
+                rows = ids[starts[:, None] + np.arange(size)]
+                keys = _hashes(rows)
+                at = np.minimum(np.searchsorted(hashes, keys), len(hashes) - 1)
+                for k in np.flatnonzero(hashes[at] == keys):
+                    window = tuple(int(x) for x in rows[k])
+                    for known, owners in windows[int(keys[k])]:
+                        if known == window:
+                            hit[starts[k] : starts[k] + size] = True
+                            items.update(owners)
 
 
 def _hashes(rows: np.ndarray) -> np.ndarray:
@@ -99,25 +105,63 @@ def _runs(hit: np.ndarray) -> tuple[list[int], list[int]]:
     return edge[::2].tolist(), edge[1::2].tolist()
 
 
-def benchmark_blocks(benchmark: DataFrame, block_bytes: int = 32 << 20) -> list[list[tuple]]:
-    """The benchmark in blocks that fit the driver and a broadcast, as lists of (item_id, text)."""
+def pieces(benchmark: DataFrame, width: int, block_bytes: int) -> DataFrame:
+    """(item_id, text) of the benchmark; a text longer than half a block is cut into pieces that hold each of its windows once."""
+
+    def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            ids, texts = [], []
+            for item_id, text in zip(batch["item_id"], batch["text"], strict=True):
+                words, first, size = words_of(text), 0, 0
+                if sum(map(len, words)) + len(words) <= block_bytes // 2 or len(words) <= width:
+                    ids.append(item_id)
+                    texts.append(text)
+                    continue
+                for i, word in enumerate(words):  # a piece is closed once it is long enough and holds a whole window
+                    size += len(word) + 1
+                    if i + 1 == len(words) or (size > block_bytes // 4 and i + 1 - first >= width):
+                        ids.append(item_id)
+                        texts.append(b" ".join(words[first : i + 1]).decode("utf-8", "surrogatepass"))
+                        first = i + 2 - width  # the next piece begins with the next window
+                        size = sum(len(w) + 1 for w in words[first : i + 1])
+            yield pd.DataFrame({"item_id": ids, "text": texts})
+
     rows = benchmark.where("text is not null").select(F.col("item_id").cast("string").alias("item_id"), "text")
-    total, longest = rows.agg(F.sum(F.octet_length("text")), F.max(F.octet_length("text"))).first()
-    n = max(1, math.ceil((total or 0) / block_bytes))
-    if longest and longest > block_bytes:
-        raise ValueError(f"an item of {longest} bytes exceeds block_bytes")
+    long = rows.where(F.octet_length("text") > block_bytes // 2)
+    if long.isEmpty():
+        return rows
+    return rows.where(F.octet_length("text") <= block_bytes // 2).unionByName(long.mapInPandas(cut, "item_id string, text string"))
+
+
+def benchmark_blocks(benchmark: DataFrame, width: int = 13, block_bytes: int = 32 << 20) -> Iterator[list[tuple]]:
+    """The benchmark in blocks that fit the driver and a broadcast, as lists of (item_id, text), one at a time."""
+    rows = pieces(benchmark, width, block_bytes)
+    total = rows.agg(F.sum(F.octet_length("text"))).first()[0]
+    n = max(1, math.ceil(2 * (total or 0) / block_bytes)) if (total or 0) > block_bytes // 2 else 1
+    rows = written(rows, "benchmark") if n > 1 else rows
     for i in range(n):
         part = rows if n == 1 else rows.where(F.pmod(F.xxhash64("text", "item_id"), F.lit(n)) == i)
         yield [tuple(r) for r in part.collect()]
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_bytes: int = 32 << 20) -> DataFrame:
-    """docs with `found`: n_words, n_hit, items (sorted) and the hit spans as word numbers (starts, stops)."""
+    """docs with `found`: n_words, n_hit, items (sorted) and the hit spans as word numbers (starts, stops).
+
+    A benchmark of more than CHAIN blocks is passed in several jobs, each of which
+    writes down what was found so far, so that plans and live broadcasts stay bounded.
+    """
     spark = docs.sparkSession
     kept = [c for c in docs.columns if c != "found"]
     rows = docs.select(*kept, F.lit(None).cast(FOUND).alias("found"))
-    for block in benchmark_blocks(benchmark, block_bytes):
-        one_pass = _pass(spark.sparkContext.broadcast({"items": block}), width)
+    alive = []
+    for block in benchmark_blocks(benchmark, width, block_bytes):
+        if len(alive) == CHAIN:
+            rows = written(rows, "passes")
+            for shared in alive:
+                shared.destroy()
+            alive = []
+        alive.append(spark.sparkContext.broadcast({"items": block}))
+        one_pass = _pass(alive[-1], width)
         rows = rows.select(*kept, one_pass("text", "found").alias("found"))
     return rows
 
