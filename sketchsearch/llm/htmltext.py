@@ -34,7 +34,7 @@ from .common import ship_by_value, written
 
 ship_by_value(__name__)
 
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>", re.S)
+TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*+>|<(/?)([a-zA-Z][^\s/>]*+)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*+)([^>]*+)>", re.S)
 ATTRIBUTE = re.compile(r"([a-zA-Z_:][-\w:.]*)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 RAW = {"script", "style", "textarea", "title", "noscript", "template", "iframe", "xmp", "noembed", "noframes"}
 VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "param", "source", "track", "wbr"}
@@ -56,12 +56,42 @@ FROM = "page_id long, url string, text string, n_chars long"
 
 
 class _Element:
-    __slots__ = ("block", "links", "name", "path", "skip", "text", "weight")
+    __slots__ = ("name", "path", "skip")
 
-    def __init__(self, name: str, path: str, skip: bool):
+    def __init__(self, name: str, path: int, skip: bool):
         self.name, self.path, self.skip = name, path, skip
 
 
+class Paths:
+    """The container paths of one page as a tree of steps: a path is a number, so that depth costs no memory."""
+
+    def __init__(self):
+        self.parent, self.step, self.length, self.known = [-1], [""], [0], {}
+
+    def below(self, path: int, step: str) -> int:
+        key = (path, step)
+        if key not in self.known:
+            self.known[key] = len(self.parent)
+            self.parent.append(path)
+            self.step.append(step)
+            self.length.append(self.length[path] + 1 + len(step))
+        return self.known[key]
+
+    def text(self, path: int) -> str:
+        steps = []
+        while path > 0:
+            steps.append(self.step[path])
+            path = self.parent[path]
+        return "".join(f">{x}" for x in reversed(steps))
+
+    def at_or_below(self, text: str) -> list[bool]:
+        """For each path whether it is the one of this text or lies below it. Parents have smaller numbers."""
+        out = [False] * len(self.parent)
+        for i in range(len(out)):
+            out[i] = (i > 0 and out[self.parent[i]]) or (self.length[i] == len(text) and self.text(i) == text)
+        return out
+
+
 def _attributes(raw: str) -> dict[str, str]:
     return {m[1].lower(): unescape(m[2] or m[3] or m[4] or "") for m in ATTRIBUTE.finditer(raw)} if raw.strip(" /\t\r\n") else {}
 
@@ -90,24 +120,22 @@ def _step(tag: str, attrs: dict[str, str]) -> str:
     return ".".join([tag, *classes]) + (f"#{name}" if name else "")
 
 
-def blocks(html: str | None) -> Iterator[tuple[str, str, int, int]]:
-    """Blocks of text in page order: (text, path of tags and classes, characters inside links, number of the innermost container).
-
-    Paths are joined by ">" and end at the innermost container. Boilerplate is left out.
-    """
+def blocks(html: str | None, paths: Paths) -> Iterator[tuple[str, int, int]]:
+    """Blocks of text in page order: (text, path of the innermost container, characters inside links). Boilerplate is left out."""
     if not html:
         return
-    stack: list[_Element] = [_Element("", "", False)]
+    stack: list[_Element] = [_Element("", 0, False)]
+    open_tags: dict[str, int] = {}
     buffer: list[str] = []
     in_link = linked = 0
     at, end = 0, len(html)
+    last = html.rfind(">")  # no tag ends behind it
     skipping = 0
-    numbers, counter = [0], 0
 
     def flush():
         nonlocal linked
         text = " ".join(unescape("".join(buffer)).split()) if buffer else ""
-        got = (text, stack[-1].path, min(linked, len(text)), numbers[-1]) if text else None
+        got = (text, stack[-1].path, min(linked, len(text))) if text else None
         buffer.clear()
         linked = 0
         return got
@@ -115,14 +143,26 @@ def blocks(html: str | None) -> Iterator[tuple[str, str, int, int]]:
     def pop():
         nonlocal skipping, in_link
         gone = stack.pop()
+        open_tags[gone.name] -= 1
         if gone.skip:
             skipping -= 1
         if gone.name == "a":
             in_link -= 1
-        numbers.pop()
+
+    def close(family: set[str], borders: set[str]) -> None:
+        """End the innermost open tag of a family, with all inside it, unless a border lies between."""
+        if not any(open_tags.get(t) for t in family):
+            return
+        for k in range(len(stack) - 1, 0, -1):
+            if stack[k].name in borders:
+                return
+            if stack[k].name in family:
+                while len(stack) > k:
+                    pop()
+                return
 
     while at < end:
-        m = TOKEN.search(html, at)
+        m = TOKEN.search(html, at) if at <= last or html.startswith("<!--", at) or "<!--" in html[max(at, last) :] else None
         stop = m.start() if m else end
         if stop > at and not skipping:
             piece = html[at:stop]
@@ -143,7 +183,7 @@ def blocks(html: str | None) -> Iterator[tuple[str, str, int, int]]:
             buffer.append(" ")
             continue
         if closing:
-            if any(e.name == tag for e in stack):
+            if open_tags.get(tag):
                 while stack[-1].name != tag:
                     pop()
                 pop()
@@ -152,68 +192,55 @@ def blocks(html: str | None) -> Iterator[tuple[str, str, int, int]]:
             continue
         attrs = _attributes(m[3] if m[2] else m[6])
         if tag in RAW:
-            close = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(html, at)
-            at = close.end() if close else end
+            ending = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(html, at)
+            at = ending.end() if ending else end
             continue
         if tag in ENDS_P:
-            for k in range(len(stack) - 1, 0, -1):
-                if stack[k].name == "p":
-                    while len(stack) > k:
-                        pop()
-                    break
-                if stack[k].name in CONTAINER:
-                    break
+            close({"p"}, CONTAINER)
         if tag in SIBLINGS:
-            family, borders = SIBLINGS[tag]
-            for k in range(len(stack) - 1, 0, -1):
-                if stack[k].name in borders:
-                    break
-                if stack[k].name in family:
-                    while len(stack) > k:
-                        pop()
-                    break
+            close(*SIBLINGS[tag])
         if (m[3] or m[6] or "").endswith("/") and not is_block:
             continue
-        top = stack[-1]
-        is_container = tag in CONTAINER
-        if is_container:
-            counter += 1
-        path = f"{top.path}>{_step(tag, attrs)}" if is_container else top.path
+        path = paths.below(stack[-1].path, _step(tag, attrs)) if tag in CONTAINER else stack[-1].path
         skip = _is_boilerplate(tag, attrs)
         stack.append(_Element(tag, path, skip))
-        numbers.append(counter if is_container else numbers[-1])
+        open_tags[tag] = open_tags.get(tag, 0) + 1
         skipping += skip
         in_link += tag == "a"
     if got := flush():
         yield got
 
 
-def own_vote(found: list[tuple[str, str, int, int]]) -> tuple[str, float] | None:
+def own_vote(found: list[tuple[str, int, int]], paths: Paths) -> tuple[int, float] | None:
     """The page's best container path and its score."""
-    scores: dict[str, float] = {}
-    for text, path, linked, _ in found:
-        worth = len(text) * (1 - linked / len(text)) if len(text) else 0
-        parent = path.rpartition(">")[0]
+    scores: dict[int, float] = {}
+    for text, path, linked in found:
+        worth = float(len(text) - linked)
         scores[path] = scores.get(path, 0) + worth
-        if parent:
-            scores[parent] = scores.get(parent, 0) + worth / 2
-    scores = {p: s for p, s in scores.items() if s > 0}
-    return max(scores.items(), key=lambda x: (x[1], len(x[0]), x[0])) if scores else None
-
-
-def extract(html: str | None, paths: list[str] | None) -> str:
-    """Text of the blocks at or below the first of `paths` that holds text here, else below the page's own best path."""
-    found = list(blocks(html))
-    for path in paths if paths is not None else []:
-        below = f"{path}>"
-        got = [t for t, p, _, _ in found if p == path or p.startswith(below)]
+        if paths.parent[path] > 0:
+            scores[paths.parent[path]] = scores.get(paths.parent[path], 0) + worth / 2
+    top = max(scores.values(), default=0)
+    if top <= 0:
+        return None
+    longest = max(paths.length[p] for p, x in scores.items() if x == top)
+    tied = [p for p, x in scores.items() if x == top and paths.length[p] == longest]
+    return (tied[0] if len(tied) == 1 else max(tied, key=paths.text)), top
+
+
+def extract(html: str | None, wanted: list[str] | None) -> str:
+    """Text of the blocks at or below the first of the `wanted` paths that holds text here, else below the page's own best path."""
+    paths = Paths()
+    found = list(blocks(html, paths))
+    for text in wanted if wanted is not None and found else []:
+        inside = paths.at_or_below(text)
+        got = [t for t, p, _ in found if inside[p]]
         if got:
             return "\n\n".join(got)
-    best = own_vote(found)
+    best = own_vote(found, paths)
     if best is None:
         return "\n\n".join(t for t, *_ in found)
-    below = f"{best[0]}>"
-    return "\n\n".join(t for t, p, _, _ in found if p == best[0] or p.startswith(below))
+    inside = paths.at_or_below(paths.text(best[0]))
+    return "\n\n".join(t for t, p, _ in found if inside[p])
 
 
 def host_of(url: Column) -> Column:
@@ -227,9 +254,10 @@ def votes(pages: DataFrame) -> DataFrame:
         for batch in batches:
             tally: dict[tuple[str, str], list] = {}
             for host, html in zip(batch["host"], batch["html"], strict=True):
-                vote = own_vote(list(blocks(html)))
+                paths = Paths()
+                vote = own_vote(list(blocks(html, paths)), paths)
                 if vote:
-                    entry = tally.setdefault((host, vote[0]), [0, 0])
+                    entry = tally.setdefault((host, paths.text(vote[0])), [0, 0])
                     entry[0] += 1
                     entry[1] += int(vote[1])
             yield pd.DataFrame([(h, p, n, s) for (h, p), (n, s) in tally.items()], columns=["host", "path", "pages", "score"])
