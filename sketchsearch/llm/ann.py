@@ -9,10 +9,13 @@ in falling order of that chance until the chances visited add up to `chance`
 for a neighbour at distance `reach`; candidates of all tables are merged and
 ranked by the exact cosine in double precision on the original vectors.
 
-Buckets: index rows and probes meet by (table, bucket, slice). A bucket with more
-than `slice_rows` vectors is cut into slices and its probes are sent to each, so
-no task gathers an unbounded group and no candidate is dropped. Each slice gives
-a query its `k` best (ties: smaller id), which are then merged.
+Buckets: index rows and probes meet by (table, bucket, slice, probe slice). A bucket
+with more than `slice_rows` vectors is cut into slices and its probes are sent to
+each; more than `slice_rows` probes of a bucket are cut likewise and its vectors are
+sent to each, so no task gathers an unbounded group and no candidate is dropped. Each
+pair of slices gives a query its `k` best (ties: smaller id), which are then merged.
+A query whose bucket list would be longer than `most` visits every bucket of the
+first table instead, which is the exact scan.
 
 Vectors that are null, empty, zero, of another length than most, or that hold
 null or non-finite components take no part. Ties go to the smaller id; repeated
@@ -55,24 +58,25 @@ class Hasher:
             out = out * 256 + column + 128
         return out
 
-    def probes(self, place: np.ndarray, reach: float, chance: float, most: int = 100_000) -> np.ndarray:
-        """Buckets to visit for one query in one table, best first."""
+    def probes(self, place: np.ndarray, reach: float, chance: float, most: int = 100_000) -> np.ndarray | None:
+        """Buckets to visit for one query in one table, best first; None if more than `most` buckets would have to be weighed."""
         home = np.floor(place).astype(np.int64)
         span = int(math.ceil(4 * reach / self.width))
         offsets = np.arange(-span, span + 1)
-        logs = []
+        joint, cells = np.ones(1), np.zeros((1, 0), dtype=np.int64)
+        slack = (1 - chance) / (4 * len(home))  # what the least likely cells of each step may lack in all
         for h, x in zip(home, place, strict=True):
             edges = (h + np.append(offsets, span + 1) - x) * self.width / reach
-            logs.append(np.diff([0.5 * math.erf(e / math.sqrt(2)) for e in edges]))
-        joint, cells = logs[0], offsets[:, None] + home[0]
-        for i, more in enumerate(logs[1:], 1):
+            more = np.diff([0.5 * math.erf(e / math.sqrt(2)) for e in edges])
             joint = (joint[:, None] * more[None, :]).ravel()
-            cells = np.concatenate([np.repeat(cells, len(offsets), axis=0), np.tile(offsets + home[i], len(cells))[:, None]], axis=1)
-            keep = joint > 1e-9  # buckets of next to no chance; the sum below sees what they lack
-            joint, cells = joint[keep], cells[keep]
-        order = np.argsort(-joint, kind="stable")[:most]
-        last = int(np.searchsorted(np.cumsum(joint[order]), chance)) + 1
-        return self.code(cells[order[:last]])
+            cells = np.concatenate([np.repeat(cells, len(offsets), axis=0), np.tile(offsets + h, len(cells))[:, None]], axis=1)
+            order = np.argsort(-joint, kind="stable")
+            kept = int(np.searchsorted(np.cumsum(joint[order]), joint.sum() - slack)) + 1
+            if kept > most:
+                return None
+            joint, cells = joint[order[:kept]], cells[order[:kept]]
+        last = int(np.searchsorted(np.cumsum(joint), chance)) + 1
+        return self.code(cells[:last])
 
 
 def usable(vectors: DataFrame, id_col: str, vector_col: str) -> tuple[DataFrame, int]:
@@ -101,7 +105,7 @@ def exact_cosine(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return (a * b).sum(axis=-1) / (np.sqrt((a * a).sum(axis=-1)) * np.sqrt((b * b).sum(axis=-1)))
 
 
-def nearest(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", tables: int = 2, hashes: int = 2, width: float = 0.5, reach: float = 1.1, chance: float = 0.85, slice_rows: int = 4096, seed: int = 11) -> DataFrame:
+def nearest(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", tables: int = 2, hashes: int = 4, width: float = 0.8, reach: float = 1.1, chance: float = 0.75, slice_rows: int = 4096, seed: int = 11, most: int = 100_000) -> DataFrame:
     """(query_id, rank, vec_id, score): the k nearest found of each query row; `is_query` is a condition over `id`.
 
     A query's own row is no candidate of it.
@@ -122,18 +126,34 @@ def nearest(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", ve
     @F.pandas_udf("array<struct<t:int,bucket:long>>")
     def visits(v: pd.Series) -> pd.Series:
         hasher, unit = Hasher(*params), _unit(_matrix(v))
-        places = [hasher.places(unit, t) for t in range(tables)]
-        return pd.Series([[{"t": t, "bucket": int(b)} for t in range(tables) for b in hasher.probes(places[t][i], reach, chance)] for i in range(len(unit))])
+        places, out = [hasher.places(unit, t) for t in range(tables)], []
+        for i in range(len(unit)):
+            found = [hasher.probes(places[t][i], reach, chance, most) for t in range(tables)]
+            everything = any(f is None for f in found)
+            out.append([{"t": 0, "bucket": None}] if everything else [{"t": t, "bucket": int(b)} for t in range(tables) for b in found[t]])
+        return pd.Series(out)
 
     index = rows.select("id", "v", F.posexplode(buckets("v")).alias("t", "bucket"))
     index = written(index, "index")
-    slices = index.groupBy("t", "bucket").agg(F.ceil(F.count("*") / slice_rows).cast("int").alias("slices"))
-    slices = written(slices, "slices").select(F.col("t").alias("t_"), F.col("bucket").alias("b_"), "slices")
+    asked = rows.where(is_query).select(F.col("id").alias("q"), F.col("v").alias("qv"), F.explode(visits("v")).alias("p")).select("q", "qv", F.col("p.t").alias("t"), F.col("p.bucket").alias("bucket"))
+    asked = written(asked, "visits")
+    held = index.groupBy("t", "bucket").agg(F.count("*").alias("n"))
+    whole = asked.where("bucket is null").select("q", "qv").join(held.where("t = 0").select("t", "bucket"))
+    asked = asked.where("bucket is not null").unionByName(whole)
+    wanted = asked.groupBy("t", "bucket").agg(F.count("*").alias("n_probes"))
+    slices = held.join(wanted, ["t", "bucket"])  # buckets that no query visits fall away
+    slices = slices.select(F.col("t").alias("t_"), F.col("bucket").alias("b_"), F.ceil(F.col("n") / slice_rows).cast("int").alias("slices"), F.ceil(F.col("n_probes") / slice_rows).cast("int").alias("probe_slices"))
+    slices = written(slices, "slices")
     same = (F.col("t") == F.col("t_")) & (F.col("bucket") == F.col("b_"))
-    index = index.join(slices, same).withColumn("slice", F.pmod(F.xxhash64("id"), F.col("slices")).cast("int")).select("t", "bucket", "slice", "id", "v")
-    probes = rows.where(is_query).select(F.col("id").alias("q"), F.col("v").alias("qv"), F.explode(visits("v")).alias("p"))
-    probes = probes.select("q", "qv", F.col("p.t").alias("t"), F.col("p.bucket").alias("bucket")).join(slices, same)
-    probes = probes.select("q", "qv", "t", "bucket", F.explode(F.sequence(F.lit(0), F.col("slices") - 1)).alias("slice"))
+
+    def own(of: str, n: str):
+        return F.pmod(F.xxhash64(of), F.col(n)).cast("int")
+
+    def each(n: str):
+        return F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+
+    index = index.join(slices, same).withColumn("slice", own("id", "slices")).withColumn("part", each("probe_slices")).select("t", "bucket", "slice", "part", "id", "v")
+    probes = asked.join(slices, same).withColumn("part", own("q", "probe_slices")).withColumn("slice", each("slices")).select("q", "qv", "t", "bucket", "slice", "part")
 
     def rank(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         out = []
@@ -154,7 +174,7 @@ def nearest(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", ve
         parts = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [[], [], []]
         return pd.DataFrame(dict(zip(("query_id", "vec_id", "score"), parts, strict=True)))
 
-    keys = ["t", "bucket", "slice"]
+    keys = ["t", "bucket", "slice", "part"]
     found = index.groupBy(*keys).cogroup(probes.groupBy(*keys)).applyInPandas(rank, "query_id long, vec_id long, score double")
     found = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     order = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
