@@ -18,7 +18,7 @@ def graph(spark: SparkSession, sf_dir: str) -> ModelGraph:
     models = roots.select("project_id", F.col("project_id").alias("project_name"), F.lit("conversations").alias("source"))
     segments = roots.select("project_id", F.col("project_id").alias("segment_id"), F.lit("conversation").alias("segment_name"))
     vertices = roots.select("project_id", F.col("project_id").alias("segment_id"), F.col("project_id").alias("vertex_id"), F.lit("conversation").alias("name"), F.lit("Thread").alias("type"), null)
-    vertices = vertices.unionByName(turns.select("project_id", F.col("project_id").alias("segment_id"), F.col("turn_id").alias("vertex_id"), F.substring("text", 1, 40).alias("name"), F.col("role").alias("type"), null))
+    vertices = vertices.unionByName(turns.select("project_id", F.col("project_id").alias("segment_id"), F.col("turn_id").alias("vertex_id"), F.col("text").alias("name"), F.col("role").alias("type"), null))
     contains = turns.select("project_id", F.col("project_id").alias("src"), F.col("turn_id").alias("dst"), F.lit("contains").alias("etype"), F.lit(False).alias("is_link"))
     after = turns.withColumn("next_id", F.lead("turn_id").over(W.partitionBy("project_id").orderBy("turn"))).where("next_id is not null")
     reply = after.select("project_id", F.col("turn_id").alias("src"), F.col("next_id").alias("dst"), F.lit("reply").alias("etype"), F.lit(True).alias("is_link"))

@@ -40,13 +40,13 @@ def graph(spark: SparkSession, sf_dir: str) -> ModelGraph:
     null = F.lit(None).cast("string")
     models = source.select("project_id").distinct().select("project_id", F.col("project_id").alias("project_name"), F.lit("pages").alias("source"))
     segments = source.select("project_id", "segment_id", F.lit("page").alias("segment_name"))
-    title = F.substring(F.regexp_extract("html", r"(?s)<title>(.*?)</title>", 1), 1, 40)
+    title = F.regexp_extract("html", r"(?s)<title>(.*?)</title>", 1)
     vertices = source.select("project_id", "segment_id", F.col("segment_id").alias("vertex_id"), title.alias("name"), F.lit("Page").alias("type"), null.alias("data"))
     sections = source.select("project_id", "segment_id", F.explode(F.array(*[F.lit(k) for k, _ in SECTIONS])).alias("type")).withColumn("vertex_id", F.concat("segment_id", F.lit("/"), F.col("type")))
     vertices = vertices.unionByName(sections.select("project_id", "segment_id", "vertex_id", F.lower("type").alias("name"), "type", null.alias("data")))
     each = units(spark, sf_dir).withColumn("owner", F.concat("segment_id", F.lit("/"), F.col("section")))
     each = each.withColumn("vertex_id", F.concat("owner", F.lit("/"), F.col("type"), F.col("unit_no").cast("string")))
-    stripped = F.substring(F.trim(F.regexp_replace("raw", "<[^>]*>", " ")), 1, 40)
+    stripped = F.trim(F.regexp_replace("raw", "<[^>]*>", " "))
     vertices = vertices.unionByName(each.select("project_id", "segment_id", "vertex_id", stripped.alias("name"), "type", "data"))
     targets = each.where("type = 'Anchor'").select("project_id", F.concat(F.lit("T"), F.col("raw")).alias("vertex_id"), F.col("raw").alias("name")).distinct()
     vertices = vertices.unionByName(targets.select("project_id", null.alias("segment_id"), "vertex_id", "name", F.lit("Target").alias("type"), null.alias("data")))

@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 
 from ..functions.distance import edit
 from ..schema import ATTRIBUTES
+from .candidates import small
 
 RESULT = "query_id int, unit_id string, slots array<string>, cost double, expanded long, cut boolean"
 
@@ -69,7 +70,7 @@ class Sketch:
         return cost
 
 
-def best_first(sketch: Sketch, vertices: list[tuple], edges: dict, k: int, bound: str = "label", budget: int = 100_000) -> tuple[list[tuple], int, bool]:
+def best_first(sketch: Sketch, vertices: list[tuple], edges: dict, k: int, bound: str = "label", budget: int | None = None) -> tuple[list[tuple], int, bool]:
     """The k cheapest assignments of the sketch to vertices (id, label) of one project, in rising cost; states expanded; whether the budget cut it.
 
     A state assigns a prefix of the query vertices, each to an unused similar vertex
@@ -93,7 +94,7 @@ def best_first(sketch: Sketch, vertices: list[tuple], edges: dict, k: int, bound
                 out.append((slots, cost))
             continue
         expanded += 1
-        if expanded > budget:
+        if budget is not None and expanded > budget:
             return out, expanded - 1, True
         i = len(slots)
         for step, vid in [*options[i], (1.0, None)]:
@@ -116,12 +117,13 @@ def _sketches(queries: DataFrame, qedges: DataFrame, types: dict, radius: dict)
     return {q: Sketch(v, sorted(links.get(q, [])), types, radius) for q, v in verts.items()}
 
 
-def astar(vertices: DataFrame, edges: DataFrame, queries: DataFrame, qedges: DataFrame, types: dict, radius: dict, k: int = 150, unit: str = "project", bound: str = "label", budget: int = 100_000) -> DataFrame:
+def astar(vertices: DataFrame, edges: DataFrame, queries: DataFrame, qedges: DataFrame, types: dict, radius: dict, k: int = 150, unit: str = "project", bound: str = "label", budget: int | None = None) -> DataFrame:
     """(query_id, unit_id, slots, cost, expanded, cut): best-first search of every query in every project (or segment), with no index.
 
     Each unit is one group holding its vertices and edges; every task runs all
-    queries on it. `cut` marks searches that ended at the budget. Ranking over all
-    units is rank_assignments().
+    queries on it. Searches run to their end unless a budget of states is given; then
+    `cut` marks those that ended at it, one that found nothing by a row without slots.
+    Ranking over all units is rank_assignments().
     """
     sketches = _sketches(queries, qedges, types, radius)
     column = {"project": "project_id", "segment": "segment_id"}[unit]
@@ -142,6 +144,8 @@ def astar(vertices: DataFrame, edges: DataFrame, queries: DataFrame, qedges: Dat
         for query_id, sketch in sketches.items():
             found, expanded, cut = best_first(sketch, own, known, k, bound, budget)
             out += [(query_id, key[0], list(slots), cost, expanded, cut) for slots, cost in found]
+            if cut and not found:
+                out.append((query_id, key[0], None, None, expanded, True))
         return pd.DataFrame(out, columns=["query_id", "unit_id", "slots", "cost", "expanded", "cut"])
 
     return verts.groupBy("unit_id").cogroup(links.groupBy("unit_id")).applyInPandas(run, RESULT)
@@ -150,7 +154,7 @@ def astar(vertices: DataFrame, edges: DataFrame, queries: DataFrame, qedges: Dat
 def rank_assignments(found: DataFrame, k: int = 150) -> DataFrame:
     """found with rank: the k cheapest of each query, ties by unit, then slots."""
     order = W.partitionBy("query_id").orderBy(F.round("cost", 9), "unit_id", F.array_join("slots", ",", "-"))
-    return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+    return found.where("slots is not null").withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
 
 
 def enumerate_assignments(sketch: Sketch, vertices: list[tuple], edges: dict) -> list[tuple[tuple, float]]:
@@ -176,11 +180,11 @@ def keyword(vertices: DataFrame, queries: DataFrame, unit: str = "project_id", s
     words = vertices.where(F.col(unit).isNotNull() & F.col("name").isNotNull()).select(F.col(unit).alias("unit_id"), F.explode(F.split(F.lower("name"), " ")).alias("word")).where("word != ''")
     inverted = words.groupBy("word", "unit_id").agg(F.count("*").alias("tf"))
     asked = queries.where("name is not null").select("query_id", F.explode(F.split(F.lower("name"), " ")).alias("word")).where("word != ''").distinct()
-    hits = inverted.join(F.broadcast(asked), "word")
+    hits = inverted.join(small(asked), "word")
     if scoring == "tfidf":
         units = words.select("unit_id").distinct().agg(F.count("*").alias("units"))
-        df = inverted.join(F.broadcast(asked.select("word").distinct()), "word", "left_semi").groupBy("word").agg(F.count("*").alias("df"))
-        hits = hits.join(F.broadcast(df), "word").crossJoin(F.broadcast(units)).withColumn("w", F.col("tf") * F.log(F.col("units") / F.col("df")))
+        df = inverted.join(small(asked.select("word").distinct()), "word", "left_semi").groupBy("word").agg(F.count("*").alias("df"))
+        hits = hits.join(small(df), "word").crossJoin(F.broadcast(units)).withColumn("w", F.col("tf") * F.log(F.col("units") / F.col("df")))
     elif scoring == "count":
         hits = hits.withColumn("w", F.col("tf"))
     else:

@@ -32,6 +32,7 @@ MAX_VERTICES = 1024
 #: Verified labels are broadcast up to this many (query vertex, label) pairs of 24 bytes, and joined to the projects beyond.
 BROADCAST_PAIRS = 1_000_000
 BLOCK = 4_000_000  # cells of a block's working table
+ROUND = 5e-10  # distances are compared as rounded to nine places
 PACKED = "project_id string, vertex_ids array<string>, labels array<long>, etypes array<string>, src array<int>, dst array<int>, kind array<int>, link array<boolean>"
 FOUND = "query_id int, project_id string, pattern_key string, slots array<string>, extra array<string>, vs long, vd long, vi long, es long, ed long, ei long, ged double"
 
@@ -160,8 +161,8 @@ class Project:
 class Local:
     """The search of one sketch in one project."""
 
-    def __init__(self, g: Project, sketch: Sketch, cands: list[tuple[np.ndarray, np.ndarray]], p: SearchParams, worst: float):
-        self.g, self.s, self.cands, self.p, self.worst = g, sketch, cands, p, worst
+    def __init__(self, g: Project, sketch: Sketch, cands: list[tuple[np.ndarray, np.ndarray]], p: SearchParams, limit: float):
+        self.g, self.s, self.cands, self.p, self.limit = g, sketch, cands, p, limit
         self.slot = {"graded": None, "count": 1.0, "structural": 0.0}[p.costs]
         self.other = {"graded": 0.5, "count": 1.0, "structural": 0.0}[p.costs]
         self.same = 1.0 if p.costs == "count" else 0.0
@@ -213,7 +214,7 @@ class Local:
         """No pattern that these become costs less."""
         out = cost + (pats[:, :level] < 0).sum(1) + self._edge_bound(pats, level)
         if self.p.rule in ("pairwise", "suffix"):
-            open_ = out <= self.worst + 1e-9
+            open_ = out <= self.limit
             if open_.any():
                 out[open_] += np.maximum(0, self._extra(pats[open_]).sum(1) - (self.s.size - level))
         return out
@@ -234,8 +235,8 @@ class Local:
             if len(pats) > rows:
                 todo.append((level, pats[rows:], cost[rows:]))
                 pats, cost = pats[:rows], cost[:rows]
-            if self.prunes and self.worst < np.inf:
-                good = self.bound(pats, cost, level) <= self.worst + 1e-9
+            if self.prunes and self.limit < np.inf:
+                good = self.bound(pats, cost, level) <= self.limit
                 if not good.all():
                     pats, cost = pats[good], cost[good]
             if not len(pats):
@@ -298,46 +299,47 @@ class Local:
         ged = cost + es_cost + vd + vi + ed + ei
         if p.normalise:
             ged = ged / np.maximum(self.s.size + len(self.s.edges) + vs + vi + induced, 1)
-        good = np.flatnonzero(ged <= self.worst + 1e-9) if self.prunes else np.arange(len(pats))
+        good = np.flatnonzero(ged <= self.limit) if self.prunes else np.arange(len(pats))
         if len(good):
             self.kept.append((ged[good], pats[good], np.packbits(members[good], axis=1), np.packbits(extra[good], axis=1), np.stack([vs, vd, vi, es, ed, ei], axis=1)[good]))
             self.n_kept += len(good)
             if self.prunes and self.n_kept > 4096:
                 self._narrow()
 
-    def _narrow(self) -> None:
-        """Keep patterns that may be among the first k, and lower the distance that is still of interest."""
+    def _narrow(self) -> np.ndarray:
+        """Keep patterns that may be among the first k, and lower the distance that is still of interest; the k best distances."""
         ged, pats, members, extra, counts = (np.concatenate(x) for x in zip(*self.kept, strict=True))
         near = np.round(ged, 9)
         if self.p.dedupe:
             _, group = np.unique(members, axis=0, return_inverse=True)
+            group = group.ravel()
             least = np.full(group.max() + 1, np.inf)
-            np.minimum.at(least, group.ravel(), near)
-            good = near <= least[group.ravel()]
+            np.minimum.at(least, group, near)
+            good = near <= least[group]
             best = np.sort(least)
         else:
             good, best = np.ones(len(near), dtype=bool), np.sort(near)
-        if len(best) >= self.p.k:
-            self.worst = min(self.worst, float(best[self.p.k - 1]))
-            good &= near <= self.worst + 1e-9
+        if self.p.k is not None and len(best) >= self.p.k:
+            best = best[: self.p.k]
+            if self.prunes:
+                self.limit = min(self.limit, float(best[-1]) + ROUND)
+        if self.prunes:
+            good &= ged <= self.limit
         self.kept = [tuple(x[good] for x in (ged, pats, members, extra, counts))]
         self.n_kept = int(good.sum())
+        return best
 
-    def result(self, ids: np.ndarray, width: int) -> list[tuple]:
-        """(pattern key, slots, extra, counts, ged), the first k by (distance, key) with distinct vertex sets; slots are filled up to `width`."""
-        if not self.kept:
-            return []
-        if self.prunes:
-            self._narrow()
-        ged, pats, members, extra, counts = (np.concatenate(x) for x in zip(*self.kept, strict=True))
+    def result(self, ids: np.ndarray, width: int, limit: float) -> list[tuple]:
+        """(pattern key, slots, extra, counts, ged) up to the distance `limit`, the first k by (distance, key) with distinct vertex sets; slots are filled up to `width`."""
+        ged, pats, members, extra, counts = self.kept[0]
         back = np.argsort(np.array(self.s.order, dtype=np.int64), kind="stable")  # slots come back by query vertex
         out = []
-        for i in range(len(ged)):
+        for i in np.flatnonzero(ged <= limit):
             slots = [None if v < 0 else str(ids[v]) for v in pats[i][back]] + [None] * (width - self.s.size)
             out.append((round(float(ged[i]), 9), ",".join("-" if s is None else s for s in slots), slots, i))
         out.sort(key=lambda x: x[:2])
         seen, rows = set(), []
-        for near, key, slots, i in out:
+        for _, key, slots, i in out:
             if self.p.dedupe:
                 mark = members[i].tobytes()
                 if mark in seen:
@@ -382,33 +384,65 @@ class Matches:
         return cands
 
 
+class Best:
+    """The k best (distance, project) of one query so far; ranks break ties by project, so that tells which ties can still matter."""
+
+    def __init__(self, k: int | None):
+        self.k, self.rows = k, []
+
+    def add(self, distances: np.ndarray, project_id: str) -> None:
+        if self.k is not None:
+            self.rows = sorted([*self.rows, *[(float(d), project_id) for d in distances]])[: self.k]
+
+    def limit(self, project_id: str) -> float:
+        """Patterns of a project above this distance are not among the first k."""
+        if self.k is None or len(self.rows) < self.k:
+            return np.inf
+        worst, last = self.rows[-1]
+        return worst + ROUND if project_id <= last else worst - ROUND
+
+
 def _search(batches: Iterator[pd.DataFrame], found: list[Sketch], p: SearchParams, candidates) -> Iterator[pd.DataFrame]:
-    """candidates(row): the function of_project() gives, or None. The k-th best distance so far holds for the whole task."""
-    best = {s.query_id: np.zeros(0) for s in found}
+    """candidates(row): the function of_project() gives, or None. What is known of the k best holds for the whole task."""
+    best = {s.query_id: Best(None if p.normalise else p.k) for s in found}
     width = max((s.size for s in found), default=0)
     for batch in batches:
-        out = []
-        for row in batch.itertuples(index=False):
+        pending: list[tuple[Sketch, Local, str, np.ndarray]] = []
+        for row in batch.sort_values("project_id").itertuples(index=False):
             cands = candidates(row)
             if cands is None:
                 continue
             g = None
             for s in found:
                 own = [cands(s.query_id, qv) for qv in s.order]
-                if not any(len(c) for c, _ in own):
+                limit = best[s.query_id].limit(row.project_id)
+                if not any(len(c) for c, _ in own) or _least_cost(s, own, p) > limit:
                     continue
                 g = g or Project(len(row.vertex_ids), row.src, row.dst, row.kind, row.link, list(row.etypes), p.hops, p.reading)
-                so_far = best[s.query_id]
-                worst = float(so_far[p.k - 1]) if p.k is not None and len(so_far) >= p.k else np.inf
-                local = Local(g, s, own, p, worst)
+                local = Local(g, s, own, p, limit)
                 local.run()
-                rows = local.result(row.vertex_ids, width)
-                out += [(s.query_id, row.project_id, key, slots, extra, *counts, ged) for key, slots, extra, counts, ged in rows]
-                if p.k is not None and rows:
-                    best[s.query_id] = np.sort(np.concatenate([so_far, np.round([r[4] for r in rows], 9)]))[: p.k]
+                if local.kept:
+                    best[s.query_id].add(local._narrow(), row.project_id)
+                    local.groups = local.cands = None
+                    pending.append((s, local, row.project_id, row.vertex_ids))
+        # rows are written out once the whole batch has narrowed what is of interest
+        out = [
+            (s.query_id, project_id, key, slots, extra, *counts, ged)
+            for s, local, project_id, ids in pending
+            for key, slots, extra, counts, ged in local.result(ids, width, best[s.query_id].limit(project_id))
+        ]
         yield pd.DataFrame(out, columns=[c.split()[0] for c in FOUND.split(", ")])
 
 
+def _least_cost(s: Sketch, own: list[tuple[np.ndarray, np.ndarray]], p: SearchParams) -> float:
+    """No pattern of a project with these candidates costs less: each query vertex at its cheapest, and edges that must be lost."""
+    if p.normalise:
+        return 0.0
+    flat = {"count": 1.0, "structural": 0.0}.get(p.costs)
+    cost = sum(min(1.0, float(d.min()) if flat is None else flat) if len(c) else 1.0 for c, d in own)
+    return cost + sum(not (len(own[a][0]) and len(own[b][0])) for a, b, *_ in s.edges)
+
+
 def search(packed: DataFrame, matched: DataFrame, queries: DataFrame, qedges: DataFrame, p: SearchParams) -> DataFrame:
     """The best patterns of each packed project, at most k for a (query, project); matched has (query_id, qv, label, dist).
 

@@ -267,3 +267,20 @@ def stress_of(points: DataFrame, values: DataFrame, metric: dict[str, Metric], d
     gap = [F.col(f"p{i}") - F.col(c) for i, c in enumerate(coords(dims))]
     pairs = pairs.withColumn("target", dist).withColumn("shown", F.sqrt(sum((g * g for g in gap[1:]), gap[0] * gap[0])))
     return pairs.groupBy("attr").agg(F.sqrt(F.sum((F.col("target") - F.col("shown")) ** 2) / F.sum(F.col("target") ** 2)).alias("stress"), F.corr("target", "shown").alias("correlation"), F.count("*").alias("pairs"))
+
+
+def calibrate(marks: DataFrame, metric: dict[str, Metric], dims: int, radius: dict[str, float], recall: float) -> dict[str, float]:
+    """For each attribute the slack by which its radius must grow in the layout so that `recall` of the landmark pairs within the radius are met.
+
+    Pairs of a value with itself do not count: they are always met.
+    """
+    own = marks.select("attr", F.col("value_id").alias("a"), *[F.col(c).alias(f"p{i}") for i, c in enumerate(coords(dims))])
+    pairs = matrix(marks, metric).where("a < b").join(own, ["attr", "a"]).join(marks.select("attr", F.col("value_id").alias("b"), *coords(dims)), ["attr", "b"])
+    limit = F.lit(None).cast("double")
+    for attr, r in radius.items():
+        limit = F.when(F.col("attr") == attr, F.lit(float(r))).otherwise(limit)
+    gaps = [F.col(f"p{i}") - F.col(c) for i, c in enumerate(coords(dims))]
+    shown = F.sqrt(sum((g * g for g in gaps[1:]), gaps[0] * gaps[0]))
+    near = pairs.withColumn("limit", limit).where(F.col("dist") <= F.col("limit")).select("attr", (shown / F.col("limit")).alias("ratio"))
+    found = {r[0]: r[1] for r in near.groupBy("attr").agg(F.percentile("ratio", F.lit(recall))).collect()}  # a row for each attribute
+    return {a: max(0.0, float(found.get(a) or 0.0) - 1.0) for a in radius}

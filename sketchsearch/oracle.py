@@ -42,7 +42,6 @@ def _least(radius: tuple) -> str:
 
 TABLES = {
     "cust": "SELECT 'C' || c_custkey AS project_id, c_custkey, c_name, c_nationkey, c_mktsegment FROM customer",
-    "cust12": "SELECT 'C' || c_custkey AS project_id, c_custkey, c_name, c_nationkey, c_mktsegment FROM customer ORDER BY md5('C' || c_custkey), project_id LIMIT 12",
     "ords": "SELECT o_orderkey, o_custkey, o_orderstatus, o_orderdate, o_orderpriority, 'O' || o_orderkey AS order_id, project_id FROM orders JOIN @cust ON o_custkey = c_custkey",
     "lines": """SELECT o_custkey, project_id, order_id, p_name, p_type, split_part(p_name, ' ', 2) AS noun, r_name AS s_region,
         'L' || md5(concat_ws('|', l_orderkey, l_partkey, l_suppkey, l_linenumber, strftime(l_shipdate, '%Y-%m-%d'))) AS line_id,
@@ -77,13 +76,13 @@ for _i, _r in enumerate(SETTINGS):
         TABLES[f"cand_{_m}{_i}"] = _CAND.format(least=_least(_r), passes=_passes(_r, _m))
 
 
-def growth(update: str, cand: str = "cand_all1") -> dict[str, str]:
+def growth(update: str, cand: str = "cand_all1", where: str = "true") -> dict[str, str]:
     """Patterns of up to three slots, the rounds written out."""
     keep = update == "keep"
     anti1 = "" if keep else " WHERE NOT EXISTS (SELECT 1 FROM @e1 e WHERE e.query_id = p.query_id AND e.project_id = p.project_id AND e.s0 = p.s0)"
     anti2 = "" if keep else " WHERE NOT EXISTS (SELECT 1 FROM @e2 e WHERE e.query_id = p.query_id AND e.project_id = p.project_id AND e.s0 IS NOT DISTINCT FROM p.s0 AND e.s1 IS NOT DISTINCT FROM p.s1)"
     return {
-        "c": f"SELECT query_id, project_id, qv, vertex_id, dist FROM @{cand}",
+        "c": f"SELECT query_id, project_id, qv, vertex_id, dist FROM @{cand} WHERE {where}",
         "e1": "SELECT DISTINCT a.query_id, a.project_id, a.vertex_id AS s0, b.vertex_id AS s1 FROM @c a JOIN @neigh n ON n.project_id = a.project_id AND n.vertex_id = a.vertex_id JOIN @c b ON b.query_id = a.query_id AND b.project_id = a.project_id AND b.vertex_id = n.nbr WHERE a.qv = 0 AND b.qv = 1",
         "p1": f"SELECT query_id, project_id, s0, s1 FROM @e1 UNION ALL SELECT query_id, project_id, s0, NULL FROM (SELECT query_id, project_id, vertex_id AS s0 FROM @c WHERE qv = 0) p{anti1} UNION ALL SELECT query_id, project_id, NULL, vertex_id FROM @c WHERE qv = 1",
         "p1s": "SELECT query_id, project_id, s0, s1, s0 AS slot FROM @p1 WHERE s0 IS NOT NULL UNION ALL SELECT query_id, project_id, s0, s1, s1 FROM @p1 WHERE s1 IS NOT NULL",
@@ -162,11 +161,9 @@ JUDGING = {
 }
 
 
-def sql(final: str, *more: dict[str, str], sample: bool = False, recursive: bool = False) -> str:
+def sql(final: str, *more: dict[str, str], recursive: bool = False) -> str:
     """A statement with the common table expressions it needs, in order; @name in a text means the table of that name."""
     tables = {**TABLES, **{k: v for m in more for k, v in m.items()}}
-    if sample:
-        tables["cust"] = tables["cust12"]
     done: dict[str, str] = {}
 
     def need(text: str) -> str:

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..operators.candidates import small
+
 #: Rule-based stand-ins for three human judges: (name distance, structural share).
 JUDGES = ((1, 0.2, 0.4), (2, 0.4, 0.5), (3, 0.5, 0.75))
 
@@ -24,7 +26,7 @@ def judges(vertices: DataFrame, edges: DataFrame, queries: DataFrame, qedges: Da
     names = own.select("segment_id", "name").where("name is not null").distinct()
     distinct = names.select("name").distinct()
     asked = queries.where("name is not null").select("query_id", F.col("name").alias("q_name")).distinct()
-    near = distinct.crossJoin(F.broadcast(asked)).withColumn("d", edit(F.col("q_name"), F.col("name"))).where("d <= 0.5")
+    near = distinct.crossJoin(small(asked)).withColumn("d", edit(F.col("q_name"), F.col("name"))).where("d <= 0.5")
     best = names.join(near, "name").groupBy("query_id", "segment_id", "q_name").agg(F.min("d").alias("d"))
     n_names = asked.groupBy("query_id").agg(F.count("*").alias("n_names"))
     kinds = vertices.select("project_id", "vertex_id", "segment_id", "type")
@@ -35,11 +37,11 @@ def judges(vertices: DataFrame, edges: DataFrame, queries: DataFrame, qedges: Da
     wanted = qedges.join(q.select("query_id", F.col("qv").alias("src_qv"), F.col("type").alias("src_type")), ["query_id", "src_qv"])
     wanted = wanted.join(q.select("query_id", F.col("qv").alias("dst_qv"), F.col("type").alias("dst_type")), ["query_id", "dst_qv"]).select("query_id", "src_type", "etype", "dst_type").distinct()
     n_triples = wanted.groupBy("query_id").agg(F.count("*").alias("n_triples"))
-    met = triple.join(F.broadcast(wanted), ["src_type", "etype", "dst_type"]).groupBy("query_id", "segment_id").agg(F.count("*").alias("met"))
+    met = triple.join(small(wanted), ["src_type", "etype", "dst_type"]).groupBy("query_id", "segment_id").agg(F.count("*").alias("met"))
     out = None
     for judge, t, share in JUDGES:
         said = best.where(F.col("d") <= t).groupBy("query_id", "segment_id").agg(F.count("*").alias("hits"))
-        grid = own.select("segment_id").distinct().crossJoin(F.broadcast(queries.select("query_id").distinct()))
+        grid = own.select("segment_id").distinct().crossJoin(small(queries.select("query_id").distinct()))
         rows = grid.join(said, ["query_id", "segment_id"], "left").join(met, ["query_id", "segment_id"], "left").join(n_names, "query_id", "left").join(n_triples, "query_id", "left")
         textual = F.coalesce(F.col("hits") * 2 >= F.col("n_names"), F.lit(False))
         structural = F.coalesce(F.col("met") >= F.col("n_triples") * share, F.lit(False))
@@ -161,4 +163,12 @@ def pruning(hits: DataFrame, values: DataFrame, asked: DataFrame, within: DataFr
 def size_ratio(ranked: DataFrame, queries: DataFrame) -> DataFrame:
     """(query_id, rank, ratio): vertices of each result over those of its query."""
     sizes = queries.groupBy("query_id").agg(F.count("*").alias("nv"))
-    return ranked.join(F.broadcast(sizes), "query_id").select("query_id", "rank", ((F.col("vs") + F.col("vi")) / F.col("nv")).alias("ratio"))
+    return ranked.join(small(sizes), "query_id").select("query_id", "rank", ((F.col("vs") + F.col("vi")) / F.col("nv")).alias("ratio"))
+
+
+def attribute_recall(hits: DataFrame, within: DataFrame) -> DataFrame:
+    """(attr, n_exact, n_found, n_both, recall): pairs (query_id, qv, attr, value) within the radius that the grid finds, for each attribute."""
+    key = ["query_id", "qv", "attr", "value"]
+    both = within.select(*key).distinct().withColumn("e", F.lit(1)).join(hits.select(*key).distinct().withColumn("f", F.lit(1)), key, "full_outer")
+    out = both.groupBy("attr").agg(F.count("e").alias("n_exact"), F.count("f").alias("n_found"), F.count_if(F.col("e").isNotNull() & F.col("f").isNotNull()).alias("n_both"))
+    return out.withColumn("recall", F.when(F.col("n_exact") > 0, F.col("n_both") / F.col("n_exact")).otherwise(1.0))

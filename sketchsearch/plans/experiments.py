@@ -10,9 +10,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import sketches
-from ..builders import commerce
+from ..builders import commerce, web
 from ..functions import metamodel
-from ..operators import baselines, candidates, mds, neigh
+from ..operators import baselines, candidates, mds
 from ..schema import SETTINGS, MdsParams, ModelGraph, SearchParams
 from ..sources import table, write
 from . import evaluation, search
@@ -41,53 +41,66 @@ def threshold_sweep(spark: SparkSession, graph: ModelGraph, mode: str = "any") -
     return out
 
 
+def grid_sweep(spark: SparkSession, graph: ModelGraph, kind: str, queries: DataFrame, params: MdsParams, mode: str = "any") -> DataFrame:
+    """(setting, query_id, qv, n): the same counts through the grid, one index for all settings."""
+    index, out = search.build(graph, kind, params), None
+    for i, s in enumerate(SETTINGS):
+        matched = search.grid_labels(index, queries, SearchParams(radius=radius(s), verify=mode))
+        part = matched.join(index.labels.select("label", "n"), "label").groupBy("query_id", "qv").agg(F.sum("n").alias("n")).select(F.lit(i).alias("setting"), "query_id", "qv", "n")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 def curve_of(spark: SparkSession, graph: ModelGraph, ranked: DataFrame, merged: DataFrame, pool: str = "segments") -> DataFrame:
     flagged = evaluation.of_patterns(ranked, graph.vertices, merged)
     return evaluation.pr_curve(flagged, graph.vertices, merged, pool)
 
 
-def eleven_point(spark: SparkSession, sf_dir: str, projects: int = 12, baseline: bool = True) -> DataFrame:
-    """(run, level, precision): 11-point curves of the four settings and of the best-first baseline, judged by rules, not people."""
-    graph = search.kept(commerce.graph(spark, sf_dir, projects=projects))
-    queries, qedges = query_set(spark)
+def eleven_point(spark: SparkSession, sf_dir: str, projects: int | None = None, baseline: bool = True, kind: str = "commerce") -> DataFrame:
+    """(run, level, precision): 11-point curves of the four settings and of the best-first baseline, judged by rules, not people.
+
+    kind: commerce with its query set, or web with ten fragments cut from its pages.
+    """
+    graph = search.kept(commerce.graph(spark, sf_dir, projects=projects) if kind == "commerce" else web.graph(spark, sf_dir))
+    queries, qedges = query_set(spark) if kind == "commerce" else search.from_fragments(graph, 10, 3)
+    queries, qedges = search.written(queries, "queries"), search.written(qedges, "qedges")
     merged = search.written(evaluation.merge(evaluation.judges(graph.vertices, graph.edges, queries, qedges)), "merged")
     out = None
     for s in SETTINGS:
-        ranked = search.run_scan(graph, "commerce", queries, qedges, SearchParams(radius=radius(s)))
+        ranked = search.run_scan(graph, kind, queries, qedges, SearchParams(radius=radius(s)))
         part = evaluation.eleven_point(curve_of(spark, graph, ranked, merged), queries).select(F.lit(str(s)).alias("run"), "level", "precision")
         out = part if out is None else out.unionByName(part)
     if baseline:
-        found = baselines.astar(graph.vertices, graph.edges, queries, qedges, metamodel.distances("commerce"), radius(SETTINGS[1]), k=30)
+        found = baselines.astar(graph.vertices, graph.edges, queries, qedges, metamodel.distances(kind), radius(SETTINGS[1]))
         ranked = baselines.rank_assignments(found).select("query_id", F.col("unit_id").alias("project_id"), F.array_join("slots", ",", "-").alias("pattern_key"), "slots", F.expr("cast(array() as array<string>)").alias("extra"), "rank")
         part = evaluation.eleven_point(curve_of(spark, graph, ranked, merged), queries).select(F.lit("best-first").alias("run"), "level", "precision")
         out = out.unionByName(part)
     return out
 
 
-def runtime(spark: SparkSession, sf_dir: str, shares=(0.05, 0.1, 0.25, 0.5, 1.0), runs: int = 2, k: int = 150, params: MdsParams = MdsParams(iters=60, landmarks=300)) -> list[dict]:
-    """Seconds of the indexed search and of best-first search over the query set, by share of the projects indexed.
+def runtime(spark: SparkSession, sf_dir: str, shares=(0.05, 0.1, 0.25, 0.5, 1.0), runs: int = 3, k: int = 150, params: MdsParams = MdsParams(iters=60, landmarks=300), mode: str = "any") -> list[dict]:
+    """Mean seconds of the indexed search and of best-first search over the query set, by share of the projects indexed.
 
-    Index building is timed apart. One warm-up run of each is discarded.
+    Both take a vertex for similar if one attribute is; index building is timed apart.
+    With more than one run, the first of each is a warm-up and discarded.
     """
     queries, qedges = query_set(spark)
     types, out = metamodel.distances("commerce"), []
-    p = SearchParams(verify="all", k=k)
+    p = SearchParams(verify=mode, k=k)
     for share in shares:
-        graph = commerce.graph(spark, sf_dir, share=share)
-        graph = search.kept(graph)
+        graph = search.kept(commerce.graph(spark, sf_dir, share=None if share >= 1 else share))
         began = time.time()
         index = search.build(graph, "commerce", params)
         built = time.time() - began
         ours, theirs = [], []
-        for turn in range(runs + 1):
+        for _ in range(runs + (runs > 1)):
             began = time.time()
             write(search.run(index, queries, qedges, p))
             ours.append(time.time() - began)
             began = time.time()
             write(baselines.rank_assignments(baselines.astar(graph.vertices, graph.edges, queries, qedges, types, p.radius, k=k), k))
             theirs.append(time.time() - began)
-            if turn == 0:
-                ours, theirs = [], []
+        ours, theirs = ours[-runs:], theirs[-runs:]
         out.append({"share": share, "vertices": graph.vertices.count(), "build_s": built, "indexed_s": sum(ours) / runs, "best_first_s": sum(theirs) / runs})
     return out
 
@@ -134,16 +147,16 @@ def best_layout(tuned: DataFrame) -> DataFrame:
     return tuned.orderBy("stress", "iters", "random", "dims").limit(1)
 
 
-def ablation(spark: SparkSession, sf_dir: str, projects: int = 12) -> DataFrame:
+def ablation(spark: SparkSession, sf_dir: str, projects: int | None = None) -> DataFrame:
     """(variant, query_id, results, best, total): the effect of each option on the ranked lists of the scan path."""
     graph = search.kept(commerce.graph(spark, sf_dir, projects=projects))
     queries, qedges = query_set(spark)
     base = SearchParams(verify="all")
     variants = {"default": base, "hops 1": replace(base, hops=1), "hops 3": replace(base, hops=3), "chain": replace(base, reading="chain"), "keep": replace(base, update="keep"), "fewest": replace(base, order="fewest")}
-    variants |= {f"rule {r}": replace(base, rule=r) for r in ("all", "suffix", "none")} | {f"costs {c}": replace(base, costs=c) for c in ("count", "structural")} | {"any": replace(base, verify="any", cap=200)}
+    variants |= {f"rule {r}": replace(base, rule=r) for r in ("all", "suffix", "none")} | {f"costs {c}": replace(base, costs=c) for c in ("count", "structural")} | {"any": replace(base, verify="any")}
     out = None
     for name, p in variants.items():
-        ranked = search.run_scan(graph, "commerce", queries, qedges, p, neigh.build(graph.edges, p.hops, p.reading))
+        ranked = search.run_scan(graph, "commerce", queries, qedges, p)
         part = ranked.groupBy("query_id").agg(F.count("*").alias("results"), F.round(F.min("ged"), 6).alias("best"), F.round(F.sum("ged"), 4).alias("total")).select(F.lit(name).alias("variant"), "query_id", "results", "best", "total")
         out = part if out is None else out.unionByName(part)
     return out
@@ -152,10 +165,19 @@ def ablation(spark: SparkSession, sf_dir: str, projects: int = 12) -> DataFrame:
 def known_item(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(item_id, doc_id): documents that hold an item's text, the independent truth of known-item search.
 
-    The benchmark is a small query set; its size is checked before the broadcast.
+    A document holds an item only if it holds the item's second to fourth words between
+    blanks, so an inverted index over word triples proposes pairs and whole texts confirm
+    them. Items of fewer than five words are tried on every document.
     """
-    items = table(spark, sf_dir, "benchmark").where("text is not null").select("item_id", F.col("text").alias("item"))
-    if items.limit(20_001).count() > 20_000:
-        raise ValueError("more than 20,000 items in one run")
-    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return docs.join(F.broadcast(items), F.contains(F.col("text"), F.col("item"))).select("item_id", "doc_id")
+    items = table(spark, sf_dir, "benchmark").where("text is not null").select("item_id", F.col("text").alias("item"), F.split("text", " ").alias("w"))
+    docs = table(spark, sf_dir, "documents").where("text is not null").select("doc_id", "text")
+
+    def triple(w, i):
+        return F.xxhash64(F.get(w, i), F.get(w, i + 1), F.get(w, i + 2))
+
+    long = items.where(F.size("w") >= 5).select("item_id", "item", triple(F.col("w"), F.lit(1)).alias("g"))
+    words = docs.select("doc_id", F.split("text", " ").alias("w")).where(F.size("w") >= 3)
+    grams = words.select("doc_id", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(0), F.size("w") - 3), lambda i: triple(F.col("w"), i)))).alias("g"))
+    met = grams.join(long, "g").join(docs, "doc_id").where(F.contains("text", "item")).select("item_id", "doc_id")
+    short = items.where(F.size("w") < 5).select("item_id", "item")
+    return met.unionByName(docs.join(short, F.contains("text", "item")).select("item_id", "doc_id"))

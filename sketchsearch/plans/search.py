@@ -35,6 +35,7 @@ class Index:
     neigh: DataFrame
     mds: MdsParams
     side: dict
+    slack: dict
 
     @property
     def type_dist(self) -> DataFrame:
@@ -49,8 +50,13 @@ def metrics_of(kind: str, norm: str = "max") -> dict[str, mds.Metric]:
     return {"name": mds.string_metric(norm), "data": mds.string_metric(norm), "type": mds.table_metric(metamodel.distances(kind))}
 
 
-def build(graph: ModelGraph, kind: str, params: MdsParams = MdsParams(), side: dict | None = None, hops: int = 2, reading: str = "both", hub_cap: int | None = None, engine: str = "landmark") -> Index:
-    """All index tables of a graph. The cells' side defaults to the default radius of each attribute."""
+def build(graph: ModelGraph, kind: str, params: MdsParams = MdsParams(), side: dict | None = None, hops: int = 2, reading: str = "both", hub_cap: int | None = None, engine: str = "landmark", recall: float = 0.95) -> Index:
+    """All index tables of a graph. The cells' side defaults to the default radius of each attribute.
+
+    A layout has no bound on its error, so each attribute's radius gets the slack at
+    which `recall` of the landmark pairs within the default radius are within it in the
+    layout; 0 leaves the radius as it is.
+    """
     side = side or dict(SearchParams().radius)
     graph = kept(graph, "vertices", "edges")
     labels = written(local.labels(graph.vertices), "labels")
@@ -60,10 +66,11 @@ def build(graph: ModelGraph, kind: str, params: MdsParams = MdsParams(), side: d
     _distinct_ids(values.groupBy("attr", "value_id"))
     points, marks = mds.layout(values, metrics_of(kind), params, engine)
     points = written(points, "points")
+    slack = mds.calibrate(marks, metrics_of(kind), params.dims, SearchParams().radius, recall) if recall else dict.fromkeys(ATTRIBUTES, 0.0)
     return Index(
         graph, kind, values, points, marks, written(grid.build(points, side, params.dims), "cells"), labels,
         written(local.pack(graph.vertices, graph.edges), "packed"), written(local.large_projects(graph.vertices), "large"),
-        neigh.build(graph.edges, hops, reading, hub_cap), params, side,
+        neigh.build(graph.edges, hops, reading, hub_cap), params, side, slack,
     )
 
 
@@ -102,7 +109,7 @@ def save(index: Index, path: str, projects_by: int = 16) -> None:
         getattr(index, name).repartition(projects_by, "project_id").sortWithinPartitions("project_id").write.mode("overwrite").parquet(f"{path}/{name}")
     for name in GRAPH:
         getattr(index.graph, name).repartition(projects_by, "project_id").sortWithinPartitions("project_id").write.mode("overwrite").parquet(f"{path}/{name}")
-    manifest = json.dumps({"kind": index.kind, "mds": asdict(index.mds), "side": index.side})
+    manifest = json.dumps({"kind": index.kind, "mds": asdict(index.mds), "side": index.side, "slack": index.slack})
     index.values.sparkSession.range(1).select(F.lit(manifest).alias("value")).coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 
 
@@ -110,7 +117,7 @@ def load(spark: SparkSession, path: str) -> Index:
     manifest = json.loads(spark.read.text(f"{path}/manifest").first()[0])
     t = {name: spark.read.parquet(f"{path}/{name}") for name in (*BY_ATTRIBUTE, *BY_PROJECT, "labels", "large", *GRAPH)}
     graph = ModelGraph(*(t[name] for name in GRAPH))
-    return Index(graph, manifest["kind"], t["values"], t["points"], t["landmarks"], t["cells"], t["labels"], t["packed"], t["large"], t["neigh"], MdsParams(**manifest["mds"]), manifest["side"])
+    return Index(graph, manifest["kind"], t["values"], t["points"], t["landmarks"], t["cells"], t["labels"], t["packed"], t["large"], t["neigh"], MdsParams(**manifest["mds"]), manifest["side"], manifest["slack"])
 
 
 def from_rows(spark: SparkSession, vertices: list[tuple], edges: list[tuple]) -> tuple[DataFrame, DataFrame]:
@@ -158,9 +165,9 @@ def place_queries(index: Index, queries: DataFrame, reuse: bool = True) -> DataF
     return asked.join(renamed, ["attr", "value_id"]).drop("value", "value_id")
 
 
-def grid_hits(index: Index, queries: DataFrame, radius: dict, slack: float = 0.0, reuse: bool = True) -> DataFrame:
-    """(query_id, qv, attr, value, layout_dist): values within the radius of a query point in the layout."""
-    wide = {a: r * (1 + slack) for a, r in radius.items()}
+def grid_hits(index: Index, queries: DataFrame, radius: dict, slack: float | None = None, reuse: bool = True) -> DataFrame:
+    """(query_id, qv, attr, value, layout_dist): values within the radius of a query point in the layout, grown by `slack` or by the index's own."""
+    wide = {a: r * (1 + (index.slack[a] if slack is None else slack)) for a, r in radius.items()}
     hits = grid.within(place_queries(index, queries, reuse), index.cells, index.side, wide, index.mds.dims)
     return hits.join(index.values.select("attr", "value_id", "value"), ["attr", "value_id"]).select("query_id", "qv", "attr", "value", "layout_dist")
 
@@ -263,3 +270,33 @@ def empty_graph(spark: SparkSession) -> ModelGraph:
     from ..schema import MODELS, SEGMENTS, VERTICES
 
     return ModelGraph(*(spark.createDataFrame([], s) for s in (MODELS, SEGMENTS, VERTICES, EDGES)))
+
+
+def counters(index: Index, queries: DataFrame, qedges: DataFrame, p: SearchParams = SearchParams()) -> DataFrame:
+    """(query_id, stage, n): how much each stage of a search makes, from cells probed to edit operations of the ranked results."""
+    placed = place_queries(index, queries, p.reuse)
+    wide = {a: r * (1 + (index.slack[a] if p.slack is None else p.slack)) for a, r in p.radius.items()}
+    hits = grid_hits(index, queries, p.radius, p.slack, p.reuse)
+    matched = written(grid_labels(index, queries, p), "matched")
+    found = candidates.of_labels(matched, index.graph.vertices)
+    ranked = written(run(index, queries, qedges, p), "ranked")
+
+    def stage(rows: DataFrame, name: str, n=None) -> DataFrame:
+        return rows.groupBy("query_id").agg((F.count("*") if n is None else n).cast("long").alias("n")).select("query_id", F.lit(name).alias("stage"), "n")
+
+    parts = [
+        stage(grid.probes(placed, index.side, wide, index.mds.dims), "cells probed"), stage(hits, "values hit"), stage(matched, "labels verified"),
+        stage(found, "vertices verified"), stage(found, "projects with a candidate", F.count_distinct("project_id")), stage(ranked, "results"),
+        *[stage(ranked, name, F.sum(c)) for name, c in (("vertices substituted", "vs"), ("vertices deleted", "vd"), ("vertices added", "vi"), ("edges substituted", "es"), ("edges deleted", "ed"), ("edges added", "ei"))],
+    ]
+    out = parts[0]
+    for part in parts[1:]:
+        out = out.unionByName(part)
+    return out
+
+
+def serve(index: Index, queries: DataFrame, qedges: DataFrame, p: SearchParams = SearchParams()) -> None:
+    """The SQL surface: register_views(), and for a query set the views graph_candidates and graph_search, evaluated when they are read."""
+    register_views(index)
+    grid_candidates(index, queries, p).createOrReplaceTempView("graph_candidates")
+    run(index, queries, qedges, p).createOrReplaceTempView("graph_search")

@@ -52,7 +52,7 @@ class SearchParams:
     radius: dict = field(default_factory=lambda: {"name": 0.4, "type": 0.4, "data": 0.4})
     verify: str = "any"  # any, retrieved, all
     norm: str = "max"
-    slack: float = 0.0
+    slack: float | None = None  # of every radius in the layout; None takes what the index was calibrated to
     reuse: bool = True
     update: str = "replace"  # replace, keep
     order: str = "given"  # given, fewest

@@ -105,3 +105,64 @@ def grow_index(stream: DataFrame, append, checkpoint: str) -> None:
 def search_stream(sketches: DataFrame, search, checkpoint: str) -> None:
     """A stream of query vertices against a static index: `search` ranks each micro-batch."""
     sketches.writeStream.option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(search).start().awaitTermination()
+
+
+def late_rows(spark: SparkSession, early: DataFrame, late: DataFrame, allowed: str = "1 day") -> DataFrame:
+    """(kept, dropped): events in two files, `early` first; what of `late` lies behind the watermark by then is dropped, and counted by the stream's own progress."""
+    base = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+    dropped = 0
+    for rows in (early, late):  # one file after the other, with one checkpoint
+        rows.coalesce(1).write.mode("append").parquet(f"{base}/in")
+        stream = spark.readStream.schema(EVENTS).parquet(f"{base}/in").withColumn("ts", F.col("ts").cast("timestamp"))
+        kept = distinct_events(stream, allowed).select("event_id")
+        query = kept.writeStream.option("checkpointLocation", f"{base}/state").trigger(availableNow=True).format("parquet").option("path", f"{base}/out").start()
+        query.awaitTermination()
+        dropped += sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+    n = spark.read.schema("event_id long").parquet(f"{base}/out").count()
+    return spark.range(1).select(F.lit(n).cast("long").alias("kept"), F.lit(dropped).cast("long").alias("dropped"))
+
+
+def updates(stream: DataFrame) -> DataFrame:
+    """The last state of each group of a stream in update mode: every micro-batch replaces the rows it has anew."""
+    spark = stream.sparkSession
+    base = f"{shared_dir(spark)}/updates-{uuid.uuid4().hex}"
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.withColumn("batch_no", F.lit(number)).write.mode("overwrite").parquet(f"{base}/out/batch={number}")
+
+    stream.writeStream.outputMode("update").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(keep).start().awaitTermination()
+    rows = spark.read.schema(f"w struct<start:timestamp,end:timestamp>, event_type string, n long, total double, batch_no int").parquet(f"{base}/out/*")
+    return rows.groupBy("w", "event_type").agg(F.max_by(F.struct("n", "total"), "batch_no").alias("s")).select("w", "event_type", "s.n", "s.total")
+
+
+def searched(spark: SparkSession, queries: DataFrame, find, schema: str) -> DataFrame:
+    """A stream of sketches, a file for each half of the query ids, against a static repository: `find(queries)` ranks each micro-batch."""
+    base = f"{shared_dir(spark)}/sketches-{uuid.uuid4().hex}"
+    for i in (0, 1):
+        queries.where(F.col("query_id") % 2 == i).coalesce(1).write.mode("append").parquet(f"{base}/in")
+
+    def rank(batch: DataFrame, number: int) -> None:
+        find(batch).write.mode("overwrite").parquet(f"{base}/out/batch={number}")
+
+    stream = spark.readStream.schema(queries.schema).option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
+    search_stream(stream, rank, f"{base}/state")
+    return spark.read.schema(schema).parquet(f"{base}/out/*")
+
+
+def grown_dictionary(spark: SparkSession, vertices: DataFrame, parts: int = 3) -> DataFrame:
+    """(attr, value, first_batch): a dictionary that grows with a stream of elements, in `parts` files by a hash of the project; only values that are new are added."""
+    from ..operators import dictionary
+
+    base = f"{shared_dir(spark)}/elements-{uuid.uuid4().hex}"
+    for i in range(parts):
+        vertices.where(F.pmod(F.xxhash64("project_id"), F.lit(parts)) == i).coalesce(1).write.mode("append").parquet(f"{base}/in")
+    schema = "attr string, value_id long, value string, n long, first_batch int"
+
+    def grow(batch: DataFrame, number: int) -> None:
+        known = spark.read.schema(schema).parquet(*[f"{base}/out/batch={i}" for i in range(number)]) if number else spark.createDataFrame([], schema)
+        fresh = dictionary.new_values(known, batch).withColumn("first_batch", F.lit(number))
+        fresh.select("attr", "value_id", "value", "n", "first_batch").write.mode("overwrite").parquet(f"{base}/out/batch={number}")
+
+    stream = spark.readStream.schema(vertices.schema).option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
+    grow_index(stream, grow, f"{base}/state")
+    return spark.read.schema(schema).parquet(f"{base}/out/*").select("attr", "value", "first_batch")

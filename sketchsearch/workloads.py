@@ -8,6 +8,8 @@ streams. Operators around the methods (o_) are in relational.py.
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -22,7 +24,6 @@ from .sources import table, written
 
 ALL = SearchParams(verify="all")
 FAST = MdsParams(iters=60, landmarks=300)
-SAMPLE = 12
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 
@@ -49,10 +50,6 @@ def _full(spark, sf):
     return commerce.graph(spark, sf)
 
 
-def _some(spark, sf):
-    return commerce.graph(spark, sf, projects=SAMPLE)
-
-
 # ------------------------------------------------------------------ graphs
 
 
@@ -109,8 +106,8 @@ def g_chat_graph(spark, sf):
 
 
 _TEXT = """WITH d AS (SELECT source AS project_id, 'D' || d.doc_id AS segment_id, lang, text, l.data, string_split(text, chr(10)) AS parts FROM documents d LEFT JOIN (SELECT doc_id, min(quality)::VARCHAR AS data FROM labels GROUP BY ALL) l USING (doc_id) WHERE text IS NOT NULL)
-SELECT project_id, segment_id, segment_id AS vertex_id, left(parts[1], 40) AS name, 'doc_' || lang AS type, data FROM d
-UNION ALL SELECT project_id, segment_id, segment_id || ':' || (i - 1), left(parts[i], 40), 'line_' || lang, data FROM (SELECT *, unnest(range(1, len(parts) + 1)) AS i FROM d) WHERE parts[i] <> ''"""
+SELECT project_id, segment_id, segment_id AS vertex_id, parts[1] AS name, 'doc_' || lang AS type, data FROM d
+UNION ALL SELECT project_id, segment_id, segment_id || ':' || (i - 1), parts[i], 'line_' || lang, data FROM (SELECT *, unnest(range(1, len(parts) + 1)) AS i FROM d) WHERE parts[i] <> ''"""
 
 
 @query(_TEXT)
@@ -231,9 +228,9 @@ def n_degree_top(spark, sf):
     return neigh.hubs(_full(spark, sf).edges)
 
 
-@query(oracle.sql("SELECT project_id, vertex_id, string_agg(nbr, '|' ORDER BY nbr) AS nbrs FROM @neigh GROUP BY ALL", sample=True))
+@query(oracle.sql("SELECT project_id, vertex_id, string_agg(nbr, '|' ORDER BY nbr) AS nbrs FROM @neigh GROUP BY ALL"))
 def n_lists(spark, sf):
-    return neigh.lists(neigh.build(_some(spark, sf).edges)).withColumn("nbrs", F.array_join("nbrs", "|"))
+    return neigh.lists(neigh.build(_full(spark, sf).edges)).withColumn("nbrs", F.array_join("nbrs", "|"))
 
 
 @query(oracle.sql("SELECT vertex_id, project_id FROM @vertices"))
@@ -269,7 +266,7 @@ def k_union(spark, sf):
 def _verified(mode: str, setting: int = 1):
     def run(spark, sf):
         queries, _ = experiments.query_set(spark)
-        found = candidates.scan(_full(spark, sf).vertices, queries, search.type_distance(spark, "commerce"), experiments.radius(SETTINGS[setting]), mode)
+        found = candidates.scan(search.kept(_full(spark, sf), "vertices").vertices, queries, search.type_distance(spark, "commerce"), experiments.radius(SETTINGS[setting]), mode)
         if mode == "all":
             return found.select("query_id", "qv", "project_id", "vertex_id", _r("dist"))
         return found.groupBy("query_id", "qv").agg(F.count("*").alias("n"), F.count_distinct("project_id").alias("projects"), F.round(F.sum("dist"), 4).alias("dist"))
@@ -332,7 +329,7 @@ def m_stress(spark, sf):
     return mds.stress_of(points, values, {"name": mds.string_metric()}, 3)
 
 
-_VEC = "(SELECT vec_id, embedding[1]::DOUBLE AS c0, embedding[2]::DOUBLE AS c1, embedding[3]::DOUBLE AS c2, embedding FROM embeddings WHERE vec_id < 300)"
+_VEC = "(SELECT vec_id, embedding[1]::DOUBLE AS c0, embedding[2]::DOUBLE AS c1, embedding[3]::DOUBLE AS c2, embedding FROM embeddings)"
 
 
 def _vectors(spark, sf):
@@ -342,21 +339,21 @@ def _vectors(spark, sf):
 
 @query(f"""SELECT count(*) AS pairs, round(sqrt(sum((t - s) * (t - s)) / sum(t * t)), 4) AS stress, round(corr(t, s), 4) AS correlation FROM (
   SELECT sqrt(list_sum(list_transform(list_zip(a.embedding, b.embedding), lambda z: (z[1]::DOUBLE - z[2]::DOUBLE) ** 2))) AS t,
-    sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2) AS s FROM {_VEC} a JOIN {_VEC} b ON a.vec_id < b.vec_id)""")
+    sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2) AS s FROM {_VEC} a JOIN {_VEC} b ON a.vec_id <> b.vec_id WHERE a.vec_id % 20 = 0)""")
 def m_stress_fixed(spark, sf):
-    """Stress of fixed coordinates (the first three components) against distances of whole vectors, over the first 300 ids."""
-    v = _vectors(spark, sf).where("vec_id < 300")
-    b = v.select(F.col("vec_id").alias("b_id"), *[F.col(f"c{i}").alias(f"b{i}") for i in range(3)], F.col("embedding").alias("b_emb"))
+    """Stress of fixed coordinates (the first three components) against distances of whole vectors, over the pairs of each twentieth vector with all others."""
+    every = _vectors(spark, sf)
+    v, b = every.where(_ASKED), every.select(F.col("vec_id").alias("b_id"), *[F.col(f"c{i}").alias(f"b{i}") for i in range(3)], F.col("embedding").alias("b_emb"))
     t = F.sqrt(F.aggregate(F.zip_with("embedding", "b_emb", lambda x, y: (x.cast("double") - y.cast("double")) ** 2), F.lit(0.0), lambda a, x: a + x))
     s = distance.euclid([F.col(f"c{i}") for i in range(3)], [F.col(f"b{i}") for i in range(3)])
-    pairs = v.join(F.broadcast(b), F.col("vec_id") < F.col("b_id")).select(t.alias("t"), s.alias("s"))
+    pairs = v.join(b, F.col("vec_id") != F.col("b_id")).select(t.alias("t"), s.alias("s"))
     return pairs.agg(F.count("*").alias("pairs"), F.round(F.sqrt(F.sum((F.col("t") - F.col("s")) ** 2) / F.sum(F.col("t") ** 2)), 4).alias("stress"), F.round(F.corr("t", "s"), 4).alias("correlation"))
 
 
 _ASKED = "vec_id % 20 = 0"
 
 
-@query(f"SELECT a.vec_id AS id, b.vec_id AS other, round(sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2), 6) AS dist FROM {_VEC.replace(' WHERE vec_id < 300', '')} a JOIN {_VEC.replace(' WHERE vec_id < 300', '')} b ON sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2) <= 0.05 WHERE a.{_ASKED}")
+@query(f"SELECT a.vec_id AS id, b.vec_id AS other, round(sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2), 6) AS dist FROM {_VEC} a JOIN {_VEC} b ON sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2) <= 0.05 WHERE a.{_ASKED}")
 def v_range_exact(spark, sf):
     """Radius search over fixed coordinates through grid cells: every point within 0.05 of each twentieth one."""
     v = _vectors(spark, sf)
@@ -368,7 +365,7 @@ def v_range_exact(spark, sf):
     return hits.where("dist <= 0.05").select("id", F.col("value_id").alias("other"), _r("dist"))
 
 
-@query(f"SELECT id, other, no FROM (SELECT a.vec_id AS id, b.vec_id AS other, row_number() OVER (PARTITION BY a.vec_id ORDER BY sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2), b.vec_id) AS no FROM {_VEC} a, {_VEC} b WHERE a.vec_id % 60 = 0) WHERE no <= 3")
+@query(f"SELECT id, other, no FROM (SELECT a.vec_id AS id, b.vec_id AS other, row_number() OVER (PARTITION BY a.vec_id ORDER BY sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2), b.vec_id) AS no FROM {_VEC} a, {_VEC} b WHERE a.vec_id % 20 = 0) WHERE no <= 3")
 def v_knn_exact(spark, sf):
     """The three nearest points of each twentieth point among all, by growing rings."""
     v = _vectors(spark, sf)
@@ -388,14 +385,64 @@ def k_grid_hits(spark, sf):
     return search.grid_hits(index, queries, ALL.radius).select("query_id", "qv", "attr", "value", F.round("layout_dist", 4).alias("layout_dist"))
 
 
+def _exact_hits(index, queries):
+    """(query_id, qv, attr, value): stored values truly within the default radius of a query value."""
+    pairs = search.query_values(queries).join(index.values.select("attr", F.col("value").alias("stored")), "attr")
+    d = F.when(F.col("attr") == "type", mds.table_metric(metamodel.distances("commerce"))(F.col("value"), F.col("stored"))).otherwise(distance.edit(F.col("value"), F.col("stored")))
+    return pairs.where(d <= 0.4).select("query_id", "qv", "attr", F.col("stored").alias("value"))
+
+
 @query()
 def m_candidate_recall(spark, sf):
-    graph = _full(spark, sf)
+    """Recall of the grid for each attribute, with query values that take their point in the index (reuse) and with all placed anew; slack 0 and as calibrated."""
+    index = search.build(_full(spark, sf), "commerce", FAST)
+    queries, _ = experiments.query_set(spark)
+    exact, out = written(_exact_hits(index, queries), "exact"), None
+    for reuse in (True, False):
+        for slack in (0.0, None):
+            part = evaluation.attribute_recall(search.grid_hits(index, queries, ALL.radius, slack, reuse), exact)
+            part = part.select(F.lit(reuse).alias("reuse"), F.lit("none" if slack == 0 else "calibrated").alias("slack"), "attr", "n_exact", "n_found", "n_both", _r("recall"))
+            out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query()
+def m_vertex_recall(spark, sf):
+    """Recall and precision of verified vertices, for each query vertex: what the layout loses of the whole answer."""
+    graph = search.kept(_full(spark, sf), "vertices", "edges")
     index = search.build(graph, "commerce", FAST)
     queries, _ = experiments.query_set(spark)
-    found = search.grid_candidates(index, queries, ALL)
     exact = candidates.scan(graph.vertices, queries, index.type_dist, ALL.radius, "all")
-    return evaluation.candidate_recall(found, exact)
+    return evaluation.candidate_recall(search.grid_candidates(index, queries, ALL), exact)
+
+
+@query()
+def m_counters(spark, sf):
+    index = search.build(_full(spark, sf), "commerce", FAST)
+    return search.counters(index, *experiments.query_set(spark))
+
+
+_NEAR = 1.1
+
+
+@query(f"""WITH p AS (SELECT sqrt(list_sum(list_transform(list_zip(a.embedding, b.embedding), lambda z: (z[1]::DOUBLE - z[2]::DOUBLE) ** 2))) <= {_NEAR} AS near, sqrt((a.c0 - b.c0) ** 2 + (a.c1 - b.c1) ** 2 + (a.c2 - b.c2) ** 2) <= {_NEAR} AS shown
+  FROM {_VEC} a JOIN {_VEC} b ON a.vec_id <> b.vec_id WHERE a.vec_id % 20 = 0)
+  SELECT count(*) FILTER (near) AS n_true, count(*) FILTER (shown) AS n_found, count(*) FILTER (near AND shown) AS n_both, round(1 - count(*) FILTER (shown) / count(*)::DOUBLE, 6) AS discarded FROM p""")
+def v_grid_recall(spark, sf):
+    """Radius search over whole vectors through a grid over three components: nothing within the radius is lost, as components never lie farther apart than vectors."""
+    v = _vectors(spark, sf)
+    n = v.count()
+    asked = v.where(_ASKED)
+    n_asked = asked.count()
+    points = v.select(F.lit("v").alias("attr"), F.col("vec_id").alias("value_id"), "c0", "c1", "c2")
+    q = asked.select(F.lit("v").alias("attr"), F.col("vec_id").alias("id"), F.col("embedding").alias("q"), *[F.col(f"c{i}").alias(f"p{i}") for i in range(3)])
+    hits = grid.probes(q, _NEAR, _NEAR, 3).join(grid.build(points, _NEAR, 3), ["attr", "cell"]).where("id != value_id")
+    hits = hits.withColumn("shown", distance.euclid([F.col(f"p{i}") for i in range(3)], [F.col(f"c{i}") for i in range(3)])).where(F.col("shown") <= _NEAR)
+    hits = hits.select("id", "q", "value_id").join(v.select(F.col("vec_id").alias("value_id"), "embedding"), "value_id")
+    t = F.sqrt(F.aggregate(F.zip_with("q", "embedding", lambda x, y: (x.cast("double") - y.cast("double")) ** 2), F.lit(0.0), lambda a, x: a + x))
+    near = F.count_if(t <= _NEAR)
+    out = hits.agg(F.count("*").alias("n_found"), near.alias("n_both"))
+    return out.select(F.col("n_both").alias("n_true"), "n_found", "n_both", F.round(1 - F.col("n_found") / F.lit(float(n_asked * (n - 1))), 6).alias("discarded"))
 
 
 @query()
@@ -404,14 +451,11 @@ def w_pruning_grid(spark, sf):
     queries, _ = experiments.query_set(spark)
     asked = search.query_values(queries)
     hits = search.grid_hits(index, queries, ALL.radius)
-    pairs = asked.join(index.values.select("attr", F.col("value").alias("stored")), "attr")
-    d = F.when(F.col("attr") == "type", mds.table_metric(metamodel.distances("commerce"))(F.col("value"), F.col("stored"))).otherwise(distance.edit(F.col("value"), F.col("stored")))
-    within = pairs.where(d <= 0.4).select("query_id", "qv", "attr", F.col("stored").alias("value"))
-    return evaluation.pruning(hits, index.values, asked, within)
+    return evaluation.pruning(hits, index.values, asked, _exact_hits(index, queries))
 
 
-def _patterns(spark, sf, p, sample=True):
-    graph = search.kept(_some(spark, sf) if sample else _full(spark, sf), "vertices", "edges")
+def _patterns(spark, sf, p):
+    graph = search.kept(_full(spark, sf), "vertices", "edges")
     queries, qedges = experiments.query_set(spark)
     cands = written(candidates.scan(graph.vertices, queries, search.type_distance(spark, "commerce"), p.radius, p.verify), "cands")
     near = written(neigh.build(graph.edges), "near")
@@ -420,7 +464,7 @@ def _patterns(spark, sf, p, sample=True):
 
 def _grown(update: str, engine: str = "sql"):
     def run(spark, sf):
-        p = SearchParams(verify="any", update=update)
+        p = replace(ALL, update=update)
         graph, queries, _, cands, near, patterns = _patterns(spark, sf, p)
         if engine == "kernel":
             patterns = expand.grow_kernel(cands, near, queries, update)
@@ -430,14 +474,14 @@ def _grown(update: str, engine: str = "sql"):
 
 
 for _u in ("replace", "keep"):
-    _s = oracle.sql("SELECT query_id, project_id, pattern_key FROM @keyed", oracle.growth(_u, "cand_any1"), sample=True)
+    _s = oracle.sql("SELECT query_id, project_id, pattern_key FROM @keyed", oracle.growth(_u))
     query(_s, f"x_patterns_{_u}")(_grown(_u))
     query(_s, f"x_kernel_{_u}")(_grown(_u, "kernel"))
 
 
 def _completed(rule: str):
     def run(spark, sf):
-        _, _, _, _, near, patterns = _patterns(spark, sf, ALL, sample=False)
+        _, _, _, _, near, patterns = _patterns(spark, sf, ALL)
         done = subgraph.keyed(expand.complete(patterns, near, rule))
         return done.select("query_id", "project_id", "pattern_key", F.array_join("extra", ",").alias("extra"))
 
@@ -451,13 +495,13 @@ for _rule in ("pairwise", "all", "suffix"):
 
 @query(oracle.sql("SELECT query_id, project_id, pattern_key, src, dst, etype, is_link FROM @induced", oracle.growth("replace"), oracle.completion("pairwise"), oracle.SCORING))
 def x_induced(spark, sf):
-    graph, _, _, _, near, patterns = _patterns(spark, sf, ALL, sample=False)
+    graph, _, _, _, near, patterns = _patterns(spark, sf, ALL)
     return subgraph.induce(expand.complete(patterns, near), graph.edges)
 
 
 def _scored(profile: str):
     def run(spark, sf):
-        graph, queries, qedges, cands, near, patterns = _patterns(spark, sf, ALL, sample=False)
+        graph, queries, qedges, cands, near, patterns = _patterns(spark, sf, ALL)
         out = subgraph.score(expand.complete(patterns, near), cands, graph.edges, queries, qedges, profile)
         return out.select("query_id", "project_id", "pattern_key", F.array_join("extra", ",").alias("extra"), *subgraph.COUNTS, _r("ged"))
 
@@ -493,7 +537,7 @@ def s_search_scan(spark, sf):
 
 @query(_RANKED)
 def r_top150(spark, sf):
-    graph, queries, qedges, cands, near, patterns = _patterns(spark, sf, ALL, sample=False)
+    graph, queries, qedges, cands, near, patterns = _patterns(spark, sf, ALL)
     return _shown(subgraph.top(subgraph.score(expand.complete(patterns, near), cands, graph.edges, queries, qedges)))
 
 
@@ -503,10 +547,32 @@ def s_search_grid(spark, sf):
     return _shown(search.run(search.build(_full(spark, sf), "commerce", FAST), queries, qedges, ALL))
 
 
+@query(_RANKED)
+def s_graph_search_view(spark, sf):
+    """The search as a view that SQL reads; slots that the grid must not lose are found by scanning everything within its calibrated radius."""
+    queries, qedges = experiments.query_set(spark)
+    index = search.build(_full(spark, sf), "commerce", FAST)
+    search.serve(index, queries, qedges, replace(ALL, slack=8.0))
+    return _shown(spark.sql("SELECT * FROM graph_search WHERE rank <= 150"))
+
+
+@query()
+def s_search_scan_any(spark, sf):
+    """The whole search in its default matching mode, where one similar attribute suffices."""
+    queries, qedges = experiments.query_set(spark)
+    return _shown(search.run_scan(_full(spark, sf), "commerce", queries, qedges, SearchParams()))
+
+
+@query()
+def s_search_grid_any(spark, sf):
+    queries, qedges = experiments.query_set(spark)
+    return _shown(search.run(search.build(_full(spark, sf), "commerce", FAST), queries, qedges, SearchParams()))
+
+
 @query()
 def s_search_fragments(spark, sf):
     """Search for fragments cut from the repository itself."""
-    graph = search.kept(_some(spark, sf), "vertices", "edges")
+    graph = search.kept(_full(spark, sf), "vertices", "edges")
     queries, qedges = search.from_fragments(graph, 10, 3)
     return _shown(search.run_scan(graph, "commerce", queries, qedges, SearchParams(verify="all", rule="none")))
 
@@ -515,8 +581,8 @@ def s_search_fragments(spark, sf):
 def s_search_web(spark, sf):
     """The web fixture: fragments of pages looked up over all hosts."""
     graph = search.kept(web.graph(spark, sf), "vertices", "edges")
-    queries, qedges = search.from_fragments(graph, 3, 3)
-    return _shown(search.run_scan(graph, "web", queries, qedges, SearchParams(radius={"name": 0.2, "type": 0.1, "data": 0.0}, verify="all", rule="none", cap=50, max_patterns=None)))
+    queries, qedges = search.from_fragments(graph, 10, 3)
+    return _shown(search.run_scan(graph, "web", queries, qedges, SearchParams(radius={"name": 0.2, "type": 0.1, "data": 0.0}, verify="all", rule="none")))
 
 
 # ---------------------------------------------------------- comparison methods
@@ -544,10 +610,10 @@ _ASTAR = {
 }
 
 
-@query(oracle.sql(f"SELECT query_id, project_id AS unit_id, round(min(cost), 6) AS cost FROM @combos WHERE query_id IN {_TWO} GROUP BY ALL", _ASTAR, sample=True))
+@query(oracle.sql(f"SELECT query_id, project_id AS unit_id, round(min(cost), 6) AS cost FROM @combos WHERE query_id IN {_TWO} GROUP BY ALL", _ASTAR))
 def b_astar(spark, sf):
-    """Best-first search: the least cost of each two-vertex query in each of the sampled projects."""
-    graph = _some(spark, sf)
+    """Best-first search: the least cost of each two-vertex query in each project."""
+    graph = _full(spark, sf)
     queries, qedges = experiments.query_set(spark)
     two = F.col("query_id").isin(*_TWO)
     found = baselines.astar(graph.vertices, graph.edges, queries.where(two), qedges.where(two), metamodel.distances("commerce"), ALL.radius, k=1)
@@ -556,17 +622,17 @@ def b_astar(spark, sf):
 
 @query()
 def b_astar_top(spark, sf):
-    graph = _some(spark, sf)
+    graph = _full(spark, sf)
     queries, qedges = experiments.query_set(spark)
-    found = baselines.astar(graph.vertices, graph.edges, queries, qedges, metamodel.distances("commerce"), ALL.radius, k=30)
+    found = baselines.astar(graph.vertices, graph.edges, queries, qedges, metamodel.distances("commerce"), ALL.radius)
     return _long(baselines.rank_assignments(found).select("query_id", "rank", "unit_id", F.array_join("slots", ",", "-").alias("pattern_key"), _r("cost"), "cut"), "rank")
 
 
 @query()
 def b_astar_segment(spark, sf):
-    graph = _some(spark, sf)
+    graph = _full(spark, sf)
     queries, qedges = experiments.query_set(spark)
-    found = baselines.astar(graph.vertices, graph.edges, queries, qedges, metamodel.distances("commerce"), ALL.radius, k=10, unit="segment", bound="zero")
+    found = baselines.astar(graph.vertices, graph.edges, queries, qedges, metamodel.distances("commerce"), ALL.radius, unit="segment", bound="zero")
     return _long(baselines.rank_assignments(found).select("query_id", "rank", "unit_id", F.array_join("slots", ",", "-").alias("pattern_key"), _r("cost"), "cut"), "rank")
 
 
@@ -574,28 +640,28 @@ def b_astar_segment(spark, sf):
 
 
 def _judged(spark, sf):
-    graph = search.kept(_some(spark, sf), "vertices", "edges")
+    graph = search.kept(_full(spark, sf), "vertices", "edges")
     queries, qedges = experiments.query_set(spark)
     return graph, queries, qedges, evaluation.judges(graph.vertices, graph.edges, queries, qedges)
 
 
-@query(oracle.sql("SELECT query_id, segment_id, judge::BIGINT AS judge, score::BIGINT AS score FROM @judged", oracle.JUDGING, sample=True))
+@query(oracle.sql("SELECT query_id, segment_id, judge::BIGINT AS judge, score::BIGINT AS score FROM @judged", oracle.JUDGING))
 def a_judges(spark, sf):
     return _long(_judged(spark, sf)[3], "judge", "score")
 
 
-@query(oracle.sql("SELECT query_id, segment_id, relevance FROM @merged", oracle.JUDGING, sample=True))
+@query(oracle.sql("SELECT query_id, segment_id, relevance FROM @merged", oracle.JUDGING))
 def a_relevance(spark, sf):
     return evaluation.merge(_judged(spark, sf)[3])
 
 
-_EVAL = (oracle.growth("replace", "cand_any1"), oracle.completion("pairwise"), oracle.SCORING, oracle.ranking(), oracle.JUDGING)
+_EVAL = (oracle.growth("replace"), oracle.completion("pairwise"), oracle.SCORING, oracle.ranking(), oracle.JUDGING)
 
 
 def _flagged(spark, sf):
     graph, queries, qedges, judged = _judged(spark, sf)
     merged = written(evaluation.merge(judged), "merged")
-    ranked = search.run_scan(graph, "commerce", queries, qedges, SearchParams())
+    ranked = search.run_scan(graph, "commerce", queries, qedges, ALL)
     return graph, queries, merged, written(evaluation.of_patterns(ranked, graph.vertices, merged).select("query_id", "rank", "project_id", "pattern_key", "slots", "extra", "relevance", "relevant"), "flagged")
 
 
@@ -604,34 +670,34 @@ def _curve(spark, sf, pool="segments"):
     return queries, written(evaluation.pr_curve(flagged, graph.vertices, merged, pool), "curve")
 
 
-@query(oracle.sql("SELECT query_id, rank, project_id, pattern_key, round(relevance, 6) AS relevance, relevant FROM @flagged", *_EVAL, sample=True))
+@query(oracle.sql("SELECT query_id, rank, project_id, pattern_key, round(relevance, 6) AS relevance, relevant FROM @flagged", *_EVAL))
 def a_pattern_relevance(spark, sf):
     return _long(_flagged(spark, sf)[3].select("query_id", "rank", "project_id", "pattern_key", _r("relevance"), "relevant"), "rank")
 
 
-@query(oracle.sql("SELECT query_id, rank, relevant, round(precision, 6) AS precision, found, total FROM @curve", *_EVAL, sample=True))
+@query(oracle.sql("SELECT query_id, rank, relevant, round(precision, 6) AS precision, found, total FROM @curve", *_EVAL))
 def a_pr_curve(spark, sf):
     return _long(_curve(spark, sf)[1].select("query_id", "rank", "relevant", _r("precision"), "found", "total"), "rank")
 
 
-@query(oracle.sql("SELECT query_id, rank, relevant, round(precision, 6) AS precision, found, total FROM @curve_returned", *_EVAL, sample=True))
+@query(oracle.sql("SELECT query_id, rank, relevant, round(precision, 6) AS precision, found, total FROM @curve_returned", *_EVAL))
 def a_pr_curve_returned(spark, sf):
     return _long(_curve(spark, sf, "returned")[1].select("query_id", "rank", "relevant", _r("precision"), "found", "total"), "rank")
 
 
-@query(oracle.sql("SELECT level, round(avg(precision), 6) AS precision FROM @each GROUP BY ALL", *_EVAL, sample=True))
+@query(oracle.sql("SELECT level, round(avg(precision), 6) AS precision FROM @each GROUP BY ALL", *_EVAL))
 def a_eleven_point(spark, sf):
     queries, curve = _curve(spark, sf)
     return evaluation.eleven_point(curve, queries).select("level", _r("precision"))
 
 
-@query(oracle.sql("SELECT level, round(avg(precision), 6) AS precision FROM @each_strict GROUP BY ALL", *_EVAL, sample=True))
+@query(oracle.sql("SELECT level, round(avg(precision), 6) AS precision FROM @each_strict GROUP BY ALL", *_EVAL))
 def a_eleven_point_strict(spark, sf):
     queries, curve = _curve(spark, sf)
     return evaluation.eleven_point(curve, queries, strict=True).select("level", _r("precision"))
 
 
-@query(oracle.sql("SELECT query_id, level, round(precision, 6) AS precision FROM @each WHERE query_id IN (SELECT query_id FROM @each GROUP BY query_id ORDER BY round(avg(precision), 9) DESC, query_id LIMIT 2)", *_EVAL, sample=True))
+@query(oracle.sql("SELECT query_id, level, round(precision, 6) AS precision FROM @each WHERE query_id IN (SELECT query_id FROM @each GROUP BY query_id ORDER BY round(avg(precision), 9) DESC, query_id LIMIT 2)", *_EVAL))
 def a_best_queries(spark, sf):
     queries, curve = _curve(spark, sf)
     return evaluation.best_queries(curve, queries).select("query_id", "level", _r("precision"))
@@ -686,17 +752,42 @@ def w_attribute_overlap(spark, sf):
     return candidates.overlap(_full(spark, sf).vertices, queries, search.type_distance(spark, "commerce"), ALL.radius)
 
 
-@query(oracle.sql("SELECT query_id, vs, es, count(*) AS n, round(min(ged), 6) AS best FROM @ranked WHERE query_id = 6 GROUP BY ALL", *_EVAL[:4], sample=True))
+@query(oracle.sql("SELECT query_id, vs, es, count(*) AS n, round(min(ged), 6) AS best FROM @ranked WHERE query_id = 6 GROUP BY ALL", oracle.growth("replace", "cand_any1", "query_id = 6"), *_EVAL[1:4]))
 def w_vocab_swap(spark, sf):
     """Same shape, other words: found through the type, with its edge substituted."""
-    queries, qedges = experiments.query_set(spark)
-    ranked = search.run_scan(_some(spark, sf), "commerce", queries, qedges, SearchParams()).where("query_id = 6")
+    queries, qedges = (df.where("query_id = 6") for df in experiments.query_set(spark))
+    ranked = search.run_scan(_full(spark, sf), "commerce", queries, qedges, SearchParams())
     return ranked.groupBy("query_id", "vs", "es").agg(F.count("*").alias("n"), F.round(F.min("ged"), 6).alias("best"))
 
 
 @query(name="exp_eleven_point")
 def _exp_eleven(spark, sf):
-    return experiments.eleven_point(spark, sf, projects=4).select("run", "level", _r("precision"))
+    return experiments.eleven_point(spark, sf).select("run", "level", _r("precision"))
+
+
+@query(name="exp_eleven_point_web")
+def _exp_eleven_web(spark, sf):
+    return experiments.eleven_point(spark, sf, kind="web").select("run", "level", _r("precision"))
+
+
+@query()
+def w_threshold_sweep_grid(spark, sf):
+    return experiments.grid_sweep(spark, _full(spark, sf), "commerce", experiments.query_set(spark)[0], FAST)
+
+
+@query()
+def w_threshold_sweep_web(spark, sf):
+    graph = search.kept(web.graph(spark, sf), "vertices", "edges")
+    queries = written(search.from_fragments(graph, 10, 3)[0], "queries")
+    return experiments.grid_sweep(spark, graph, "web", queries, FAST)
+
+
+@query(name="exp_runtime_scaling")
+def _exp_runtime(spark, sf):
+    """Seconds by number of indexed vertices, indexed search against best-first search; the bench has the same with more runs."""
+    rows = experiments.runtime(spark, sf, shares=(0.05, 0.2, 0.5), runs=1)
+    out = [(r["share"], r["vertices"], r["build_s"], r["indexed_s"], r["best_first_s"], r["best_first_s"] / r["indexed_s"]) for r in rows]
+    return spark.createDataFrame(out, "share double, vertices long, build_s double, indexed_s double, best_first_s double, ratio double")
 
 
 @query(name="exp_mds_tuning")
@@ -706,12 +797,12 @@ def _exp_tuning(spark, sf):
 
 @query(name="exp_ablation")
 def _exp_ablation(spark, sf):
-    return experiments.ablation(spark, sf, projects=4)
+    return experiments.ablation(spark, sf)
 
 
 @query(name="exp_advise")
 def _exp_advise(spark, sf):
-    index = search.build(_some(spark, sf), "commerce", FAST)
+    index = search.build(_full(spark, sf), "commerce", FAST)
     advice = search.advise(index, experiments.query_set(spark)[0])
     rows = [(a, int(n), int(advice["probes"].get(a, 0)), advice["choice"]) for a, n in advice["values"].items()]
     return spark.createDataFrame(rows, "attr string, n_values long, probes long, choice string")
@@ -753,6 +844,44 @@ def e_interval_join(spark, sf):
     return streaming.run(streaming.purchases_after(streaming.events(spark, path), streaming.events(spark, path))).select("user_id", "click_id", "purchase_id")
 
 
+@query("SELECT count(*) FILTER (ts >= cut) AS kept, count(*) FILTER (ts < cut) AS dropped FROM events, (SELECT min(ts) + (max(ts) - min(ts)) / 2 AS cut FROM events)")
+def e_late_rows(spark, sf):
+    """The later half of the events first: all of the earlier half is behind the watermark by then."""
+    rows = table(spark, sf, "events")
+    first, last = rows.agg(F.min("ts"), F.max("ts")).first()
+    cut = F.lit(first + (last - first) / 2).cast("timestamp_ntz")
+    return streaming.late_rows(spark, rows.where(F.col("ts") >= cut), rows.where(F.col("ts") < cut))
+
+
+@query("SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY ALL")
+def e_update_mode(spark, sf):
+    out = streaming.updates(streaming.tumbling(streaming.events(spark, f"{sf}/events.parquet")))
+    return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "event_type", "n", F.round("total", 4).alias("total"))
+
+
+@query(_RANKED)
+def e_search_stream(spark, sf):
+    """Sketches as a stream against a static repository."""
+    graph = search.kept(_full(spark, sf), "vertices", "edges")
+    queries, qedges = experiments.query_set(spark)
+    width = queries.groupBy("query_id").count().agg(F.max("count")).first()[0]
+
+    def find(batch):
+        ids = batch.select("query_id").distinct()
+        ranked = _shown(search.run_scan(graph, "commerce", batch, qedges.join(ids, "query_id", "left_semi"), ALL))
+        short = width - (F.length("pattern_key") - F.length(F.replace("pattern_key", F.lit(","), F.lit(""))) + 1)
+        return ranked.withColumn("pattern_key", F.concat("pattern_key", F.repeat(F.lit(",-"), short)))  # as long as in one run over all
+
+    schema = "query_id int, rank long, project_id string, pattern_key string, extra string, vs long, vd long, vi long, es long, ed long, ei long, ged double"
+    return streaming.searched(spark, queries, find, schema)
+
+
+@query(oracle.sql("SELECT DISTINCT attr, value FROM @u WHERE value IS NOT NULL", {"u": _UNPIVOT}))
+def e_dictionary_stream(spark, sf):
+    """Elements as a stream into a growing dictionary: every value once, however many batches hold it."""
+    return streaming.grown_dictionary(spark, search.kept(_full(spark, sf), "vertices").vertices).select("attr", "value")
+
+
 @query()
 def e_stream_sessions(spark, sf):
     """Sessions closed by timers; those still open at the end of the stream stay in state."""
