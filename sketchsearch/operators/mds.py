@@ -269,18 +269,26 @@ def stress_of(points: DataFrame, values: DataFrame, metric: dict[str, Metric], d
     return pairs.groupBy("attr").agg(F.sqrt(F.sum((F.col("target") - F.col("shown")) ** 2) / F.sum(F.col("target") ** 2)).alias("stress"), F.corr("target", "shown").alias("correlation"), F.count("*").alias("pairs"))
 
 
-def calibrate(marks: DataFrame, metric: dict[str, Metric], dims: int, radius: dict[str, float], recall: float) -> dict[str, float]:
-    """For each attribute the slack by which its radius must grow in the layout so that `recall` of the landmark pairs within the radius are met.
+def calibrate(marks: DataFrame, metric: dict[str, Metric], p: MdsParams, radius: dict[str, float], recall: float) -> dict[str, float]:
+    """For each attribute the slack by which its radius must grow in the layout so that `recall` of the pairs within the radius are met.
 
-    Pairs of a value with itself do not count: they are always met.
+    Two kinds of pairs are measured, and the larger slack is taken: landmarks with each
+    other, and landmarks of one hashed half, placed against the other half as values
+    are that the layout has not seen, with the landmarks of that other half.
     """
-    own = marks.select("attr", F.col("value_id").alias("a"), *[F.col(c).alias(f"p{i}") for i, c in enumerate(coords(dims))])
-    pairs = matrix(marks, metric).where("a < b").join(own, ["attr", "a"]).join(marks.select("attr", F.col("value_id").alias("b"), *coords(dims)), ["attr", "b"])
-    limit = F.lit(None).cast("double")
+    names = coords(p.dims)
+    half = F.pmod(F.xxhash64("value_id", F.lit(p.seed)), F.lit(2))
+    seen, unseen = marks.where(half == 0), marks.where(half == 1)
+    placed = place(unseen.select("attr", "value_id", "value"), seen, metric, p)
+    limit, slack = F.lit(None).cast("double"), dict.fromkeys(radius, 0.0)
     for attr, r in radius.items():
         limit = F.when(F.col("attr") == attr, F.lit(float(r))).otherwise(limit)
-    gaps = [F.col(f"p{i}") - F.col(c) for i, c in enumerate(coords(dims))]
+    gaps = [F.col(f"p{i}") - F.col(c) for i, c in enumerate(names)]
     shown = F.sqrt(sum((g * g for g in gaps[1:]), gaps[0] * gaps[0]))
-    near = pairs.withColumn("limit", limit).where(F.col("dist") <= F.col("limit")).select("attr", (shown / F.col("limit")).alias("ratio"))
-    found = {r[0]: r[1] for r in near.groupBy("attr").agg(F.percentile("ratio", F.lit(recall))).collect()}  # a row for each attribute
-    return {a: max(0.0, float(found.get(a) or 0.0) - 1.0) for a in radius}
+    target = matrix(marks, metric).withColumn("limit", limit).where((F.col("a") != F.col("b")) & (F.col("dist") <= F.col("limit")))
+    for left, right in ((marks, marks), (placed, seen)):
+        a = left.select("attr", F.col("value_id").alias("a"), *[F.col(c).alias(f"p{i}") for i, c in enumerate(names)])
+        near = target.join(a, ["attr", "a"]).join(right.select("attr", F.col("value_id").alias("b"), *names), ["attr", "b"])
+        found = near.groupBy("attr").agg(F.percentile(shown / F.col("limit"), F.lit(recall)).alias("ratio")).collect()  # a row for each attribute
+        slack |= {attr: max(slack[attr], float(ratio) - 1.0) for attr, ratio in found if attr in slack and ratio is not None}
+    return slack

@@ -50,12 +50,12 @@ def metrics_of(kind: str, norm: str = "max") -> dict[str, mds.Metric]:
     return {"name": mds.string_metric(norm), "data": mds.string_metric(norm), "type": mds.table_metric(metamodel.distances(kind))}
 
 
-def build(graph: ModelGraph, kind: str, params: MdsParams = MdsParams(), side: dict | None = None, hops: int = 2, reading: str = "both", hub_cap: int | None = None, engine: str = "landmark", recall: float = 0.95) -> Index:
+def build(graph: ModelGraph, kind: str, params: MdsParams = MdsParams(), side: dict | None = None, hops: int = 2, reading: str = "both", hub_cap: int | None = None, engine: str = "landmark", recall: float = 0.98) -> Index:
     """All index tables of a graph. The cells' side defaults to the default radius of each attribute.
 
     A layout has no bound on its error, so each attribute's radius gets the slack at
     which `recall` of the landmark pairs within the default radius are within it in the
-    layout; 0 leaves the radius as it is.
+    layout (mds.calibrate); 0 leaves the radius as it is.
     """
     side = side or dict(SearchParams().radius)
     graph = kept(graph, "vertices", "edges")
@@ -66,7 +66,7 @@ def build(graph: ModelGraph, kind: str, params: MdsParams = MdsParams(), side: d
     _distinct_ids(values.groupBy("attr", "value_id"))
     points, marks = mds.layout(values, metrics_of(kind), params, engine)
     points = written(points, "points")
-    slack = mds.calibrate(marks, metrics_of(kind), params.dims, SearchParams().radius, recall) if recall else dict.fromkeys(ATTRIBUTES, 0.0)
+    slack = mds.calibrate(marks, metrics_of(kind), params, SearchParams().radius, recall) if recall else dict.fromkeys(ATTRIBUTES, 0.0)
     return Index(
         graph, kind, values, points, marks, written(grid.build(points, side, params.dims), "cells"), labels,
         written(local.pack(graph.vertices, graph.edges), "packed"), written(local.large_projects(graph.vertices), "large"),
