@@ -11,12 +11,17 @@ is measured in the tests and the README.
 
 Sets that similar differ in size by a quarter at most, so sizes are cut into bands
 and a set is filed under its own band and the next: fingerprints are compared inside
-a band only. Bands and partitions make buckets; a bucket of more than HOT rows is cut
-into chunks. Sets are first compared with a few leaders of their bucket, then one set
-of each component found so far with the leaders of its own, then all pairs that are
-not yet in one component, so that a large group of near copies makes few pairs. What
-passes is first held against the parities of WIDE classes of shingles, which bound
-the overlap from above, then verified on the whole sets.
+a band only. A pair is looked at in one bucket, the first that both share. Rows narrow
+down in three steps, each of which keeps a row for a set and bucket and never one for a
+pair: sets with a partner within TAU bits and a quarter of the size; of these, sets with
+a partner left by the parities of WIDE classes of shingles, which bound the overlap from
+above; these meet with their whole shingle sets, and of what is similar a spanning
+forest is linked. So a group of near copies, or of texts that are almost near copies,
+makes as many rows as it has members.
+
+A bucket of more than HOT rows, or of WEIGHT shingles, is cut into chunks. Sets are then
+first compared inside their chunk, then one set of each component found so far with
+others, then all that are not yet in one component.
 
 Cost: the pairs compared in a band grow with the square of its rows, over the number
 of buckets; the planner lengthens the partitions as the corpus grows.
@@ -46,16 +51,16 @@ ship_by_value(__name__)
 WORDS = 5
 TAU = 14
 HOT = 8192
+WEIGHT = 4_000_000
 SIDE = 1024
 WIDE = 1024
-LEADERS = 32
 #: A pair compared in a task costs little beside a row that is shuffled for a probe.
 PROBE_COST = 400.0
 #: Tables of keys are broadcast up to this many rows of 8 bytes, and joined by shuffle beyond.
 BROADCAST_ROWS = 500_000
 _MULTIPLY = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], dtype=np.uint64)
 MARKED = "doc_id long, tie long, sid long, n int, fp long, wide array<long>"
-PAIR = "a long, b long, both long"
+FILED = "key long, sid long, fp long, n int, label long, part int, band int, home boolean, own int, other int"
 
 
 class _Hashes(dict):
@@ -137,161 +142,221 @@ def _band(n):
     return F.floor(F.log(n.cast("double")) / F.log(F.lit(1.25)) + 1e-9).cast("int")
 
 
-def filed(each: DataFrame, parts: list[tuple[list[int], int]], carried: tuple[str, ...]) -> DataFrame:
-    """(key, carried columns): each set under every bucket of its band and the next."""
-    rows = simhash.filed(each.select("fp", *carried, _band(F.col("n")).alias("own_band")), parts, (*carried, "own_band"))
-    band = F.explode(F.array(F.col("own_band"), F.col("own_band") + 1))
-    rows = rows.select("part", "bucket", "fp", *carried, band.alias("band"))
-    return rows.select(F.xxhash64("part", "bucket", "band").alias("key"), "fp", *carried)
-
-
-def _alike(rows: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray, tau: int) -> np.ndarray:
-    """Whether fingerprints are near, sizes allow 9 * overlap >= 4 * (n_a + n_b), and labels differ."""
-    n_a, n_b = rows["n"][a], rows["n"][b]
-    near = np.bitwise_count((rows["fp"][a] ^ rows["fp"][b]).view(np.uint64)) <= tau
-    return near & (5 * np.minimum(n_a, n_b) >= 4 * np.maximum(n_a, n_b)) & (rows["label"][a] != rows["label"][b])
-
-
-def star(rows: dict[str, np.ndarray], tau: int) -> tuple[np.ndarray, np.ndarray]:
-    """(row, leader) of rows sorted by key; those that suit no leader so far choose the first of them as the next."""
-    left, found = np.arange(len(rows["key"])), []
-    for _ in range(LEADERS):
-        key = rows["key"][left]
-        first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, dtype=np.int64)
-        if not len(key) or len(first) == len(key):
-            break
-        lead = left[np.repeat(first, np.diff(np.append(first, len(key))))]
-        good = _alike(rows, left, lead, tau) & (left != lead)
-        found.append((left[good], lead[good]))
-        left = left[~good & (left != lead)]
-    return (np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])) if found else (np.zeros(0, dtype=np.int64),) * 2
-
-
-def every_pair(rows: dict[str, np.ndarray], tau: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Pairs of rows of one key that are alike and not yet in one component; rows sorted by key."""
-    key, fps = rows["key"], rows["fp"].view(np.uint64)
-    first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-    sizes = np.diff(np.append(first, len(key)))
-    small = np.repeat(sizes, sizes) <= 64
-    for lag in range(1, int(sizes[sizes <= 64].max(initial=1))):
-        a = np.flatnonzero(small[: len(key) - lag] & (key[: len(key) - lag] == key[lag:]))
-        good = _alike(rows, a, a + lag, tau)
-        yield a[good], a[good] + lag
-    for at, size in zip(first[sizes > 64], sizes[sizes > 64], strict=True):
-        for i in range(at, at + size, SIDE):
-            for j in range(i, at + size, SIDE):
-                x, y = fps[i : min(i + SIDE, at + size)], fps[j : min(j + SIDE, at + size)]
-                a, b = np.nonzero(np.bitwise_count(x[:, None] ^ y[None, :]) <= tau)
-                a, b = a + i, b + j
-                good = (a < b) & _alike(rows, a, b, tau)
-                yield a[good], b[good]
-
-
-def _by_key(batches: Iterator[pd.DataFrame]) -> Iterator[dict[str, np.ndarray]]:
-    """Whole groups of rows sorted by key, many at a time."""
+def filed(each: DataFrame, parts: list[tuple[list[int], int]], meet: bool) -> tuple[DataFrame, bool]:
+    """FILED rows: each set of `each` (sid, n, fp, label) under every bucket of its band and the next; and whether buckets were cut into chunks.
+
+    home: the bucket is the set's own value, not one that it probes.
+    """
+    rows = simhash.filed(each.select("fp", "sid", "n", "label", _band(F.col("n")).alias("own_band")), parts, ("sid", "n", "label", "own_band"))
+    mask = F.lit(None).cast("long")
+    for no, (group, _) in enumerate(parts):
+        mask = F.when(F.col("part") == no, F.lit(simhash._signed(sum(1 << b for b in group)))).otherwise(mask)
+    home = F.col("fp").bitwiseAND(mask) == F.col("bucket")
+    rows = rows.withColumn("home", home).withColumn("band", F.explode(F.array(F.col("own_band"), F.col("own_band") + 1)))
+    rows = rows.select(F.xxhash64("part", "bucket", "band").alias("key"), "sid", "fp", "n", "label", "part", "band", "home")
+    crowded = rows.groupBy("key").agg(F.count("*").alias("rows"), F.sum("n").alias("weight")).where((F.col("rows") > HOT) | (F.col("weight") > WEIGHT))
+    chunks = F.greatest(F.ceil(F.col("rows") / (HOT // 2)), F.ceil(F.col("weight") / (WEIGHT // 2))).cast("int")
+    crowded = written(crowded.select(F.col("key").alias("__k"), chunks.alias("chunks")), "crowded")
+    n_crowded = crowded.count()
+    if not n_crowded:
+        return rows.select("*", F.lit(0).alias("own"), F.lit(0).alias("other")), False
+    hot = F.broadcast(crowded) if n_crowded <= BROADCAST_ROWS else crowded
+    rows = rows.join(hot, F.col("key") == F.col("__k"), "left")
+    rows = rows.withColumn("own", F.coalesce(F.pmod(F.xxhash64("sid"), F.col("chunks")).cast("int"), F.lit(0)))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.coalesce("chunks", F.lit(1)) - 1)) if meet else F.col("own"))
+    key = F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key")
+    return rows.select(key, *[c.split()[0] for c in FILED.split(", ")][1:]), True
+
+
+class Buckets:
+    """Which rows of one bucket are alike: near fingerprints, sizes and labels that allow it, and no earlier bucket for the pair."""
+
+    def __init__(self, parts: list[tuple[list[int], int]], tau: int):
+        self.parts, self.tau = [(np.uint64(sum(1 << b for b in group)), t) for group, t in parts], tau
+
+    def alike(self, rows: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """For pairs a, b of rows of one key."""
+        n_a, n_b = rows["n"][a], rows["n"][b]
+        good = (5 * np.minimum(n_a, n_b) >= 4 * np.maximum(n_a, n_b)) & (rows["label"][a] != rows["label"][b])
+        good &= (rows["own"][a] != rows["own"][b]) | (rows["own"][a] == rows["other"][a])
+        bits = (rows["fp"][a] ^ rows["fp"][b]).view(np.uint64)
+        good &= np.bitwise_count(bits) <= self.tau
+        home = np.where(rows["sid"][a] < rows["sid"][b], rows["home"][a], rows["home"][b])
+        good &= home.astype(bool) & (rows["band"][a] == np.maximum(_bands(n_a), _bands(n_b)))
+        at = np.flatnonzero(good)
+        first = np.full(len(at), len(self.parts))
+        for no in range(len(self.parts) - 1, -1, -1):
+            mask, t = self.parts[no]
+            first[np.bitwise_count(bits[at] & mask) <= t] = no
+        good[at] = first == rows["part"][a[at]]
+        return good
+
+    def pairs(self, rows: dict[str, np.ndarray]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """All pairs of alike rows of one key; rows come sorted by key."""
+        key, fps = rows["key"], rows["fp"].view(np.uint64)
+        first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
+        sizes = np.diff(np.append(first, len(key)))
+        small = np.repeat(sizes, sizes) <= 64
+        for lag in range(1, int(sizes[sizes <= 64].max(initial=1))):
+            a = np.flatnonzero(small[: len(key) - lag] & (key[: len(key) - lag] == key[lag:]))
+            a = a[np.bitwise_count(fps[a] ^ fps[a + lag]) <= self.tau]
+            good = self.alike(rows, a, a + lag)
+            yield a[good], a[good] + lag
+        for at, size in zip(first[sizes > 64], sizes[sizes > 64], strict=True):
+            for i in range(at, at + size, SIDE):
+                for j in range(i, at + size, SIDE):
+                    x, y = fps[i : min(i + SIDE, at + size)], fps[j : min(j + SIDE, at + size)]
+                    a, b = np.nonzero(np.bitwise_count(x[:, None] ^ y[None, :]) <= self.tau)
+                    a, b = a[a + i < b + j] + i, b[a + i < b + j] + j
+                    good = self.alike(rows, a, b)
+                    yield a[good], b[good]
+
+    def partnered(self, batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        """The rows that have an alike one."""
+        for rows, _ in _by_key(batches):
+            keep = np.zeros(len(rows["key"]), dtype=bool)
+            for a, b in self.pairs(rows):
+                keep[a] = keep[b] = True
+            yield _frame(rows, keep)
+
+    def possible(self, batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        """The rows that have an alike one which the parities `wide` leave: sets differ in at least as many shingles as parities."""
+        for rows, wide in _by_key(batches, "wide"):
+            keep, bits = np.zeros(len(rows["key"]), dtype=bool), np.stack(wide).view(np.uint64)
+            for a, b in self.pairs(rows):
+                for k in range(0, len(a), 1 << 16):
+                    x, y = a[k : k + (1 << 16)], b[k : k + (1 << 16)]
+                    apart = np.bitwise_count(bits[x] ^ bits[y]).sum(axis=1, dtype=np.int64)
+                    good = 9 * apart <= rows["n"][x] + rows["n"][y]
+                    keep[x[good]] = keep[y[good]] = True
+            yield _frame(rows, keep)
+
+    def similar(self, batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        """Links (a, b) that span what the alike rows' whole sets `items` confirm as similar."""
+        for rows, items in _by_key(batches, "items"):
+            key = rows["key"]
+            first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1], [True])))
+            found: list[tuple[int, int]] = []
+            for start, stop in zip(first[:-1], first[1:], strict=True):
+                found += self._forest({c: v[start:stop] for c, v in rows.items()}, items[start:stop])
+            yield pd.DataFrame(found, columns=["a", "b"]).astype("int64")
+
+    def _forest(self, rows: dict[str, np.ndarray], items: list[np.ndarray]) -> list[tuple[int, int]]:
+        """Row by row against all later ones that are not yet linked with it."""
+        n, found = rows["n"], []
+        rows = rows | {"label": rows["label"].copy()}
+        for i in range(len(n) - 1):
+            later = np.arange(i + 1, len(n))
+            later = later[self.alike(rows, np.full(len(later), i), later)]
+            if not len(later):
+                continue
+            other = np.concatenate([items[j] for j in later])
+            at = np.minimum(np.searchsorted(items[i], other), len(items[i]) - 1)
+            ends = np.cumsum([len(items[j]) for j in later])
+            shared = np.diff(np.concatenate(([0], np.cumsum(items[i][at] == other)[ends - 1])))
+            for j in later[9 * shared >= 4 * (n[i] + n[later])]:
+                if rows["label"][j] != rows["label"][i]:
+                    found.append((int(rows["sid"][i]), int(rows["sid"][j])))
+                    rows["label"][rows["label"] == rows["label"][j]] = rows["label"][i]
+        return found
+
+
+def _bands(n: np.ndarray) -> np.ndarray:
+    return np.floor(np.log(n.astype(float)) / np.log(1.25) + 1e-9).astype(np.int64)
+
+
+def _frame(rows: dict[str, np.ndarray], keep: np.ndarray) -> pd.DataFrame:
+    out = pd.DataFrame({c: v[keep] for c, v in rows.items()})
+    return out.astype({"home": bool} | dict.fromkeys(("n", "part", "band", "own", "other"), "int32"))
+
+
+def _by_key(batches: Iterator[pd.DataFrame], column: str | None = None) -> Iterator[tuple[dict[str, np.ndarray], list]]:
+    """Whole groups of rows sorted by key, many at a time, with the arrays in `column`."""
     kept: list[dict[str, np.ndarray]] = []
+    lists: list[np.ndarray] = []
+    size = 0
 
     def joined() -> dict[str, np.ndarray]:
         return {c: np.concatenate([k[c] for k in kept]) for c in kept[0]}
 
     for batch in batches:
-        kept.append({c: batch[c].to_numpy(dtype=np.int64) for c in batch.columns})
-        if sum(len(k["key"]) for k in kept) >= 100_000:
+        kept.append({c: batch[c].to_numpy().astype(np.int64) for c in batch.columns if c != column})
+        lists += list(batch[column]) if column else []
+        size += len(batch) if column is None else sum(map(len, batch[column]))
+        if size >= (100_000 if column is None else 2_000_000):
             rows = joined()
             stop = int(np.searchsorted(rows["key"], rows["key"][-1]))
             kept = [{c: v[stop:] for c, v in rows.items()}]
             if stop:
-                yield {c: v[:stop] for c, v in rows.items()}
+                yield {c: v[:stop] for c, v in rows.items()}, lists[:stop]
+            lists = lists[stop:]
+            size = len(kept[0]["key"]) if column is None else sum(map(len, lists))
     if kept and len((rows := joined())["key"]):
-        yield rows
+        yield rows, lists
 
 
-def _told(rows: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray) -> pd.DataFrame:
-    x, y = rows["sid"][a], rows["sid"][b]
-    return pd.DataFrame({"a": np.minimum(x, y), "b": np.maximum(x, y), "both": rows["n"][a] + rows["n"][b]}).drop_duplicates()
+def _in_buckets(rows: DataFrame, run, schema: str) -> DataFrame:
+    return rows.repartition("key").sortWithinPartitions("key", "sid").mapInPandas(run, schema)
 
 
-def proposed(each: DataFrame, parts: list[tuple[list[int], int]], leaders_only: bool, tau: int = TAU) -> DataFrame:
-    """Distinct pairs (a, b, both) of sets of `each` (sid, n, fp, label) with different labels that are alike."""
+def links(rows: DataFrame, buckets: Buckets, names: DataFrame, docs: DataFrame) -> DataFrame:
+    """Links (a, b) of set ids of FILED rows, whose components are those of all alike and similar pairs."""
+    near = written(_in_buckets(rows, buckets.partnered, FILED), "partnered")
+    near = near.join(names.select("sid", "wide"), "sid")
+    near = written(_in_buckets(near.select("key", *[c.split()[0] for c in FILED.split(", ")][1:], "wide"), buckets.possible, FILED), "possible")
+    ties = written(near.select("sid").distinct().join(names.select("sid", "tie"), "sid").select("tie"), "asked")
+    ties = F.broadcast(ties) if ties.count() <= BROADCAST_ROWS else ties
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for rows in _by_key(batches):
-            if leaders_only:
-                yield _told(rows, *star(rows, tau))
-            else:
-                for a, b in every_pair(rows, tau):
-                    if len(a):
-                        yield _told(rows, a, b)
-
-    rows = _chunked(filed(each, parts, ("sid", "n", "label")), not leaders_only)
-    return rows.repartition("key").sortWithinPartitions("key", "sid").mapInPandas(run, PAIR).distinct()
-
-
-def _chunked(rows: DataFrame, meet: bool) -> DataFrame:
-    """Buckets of more than HOT rows become a bucket for each chunk, or for each pair of chunks if chunks must meet."""
-    crowded = rows.groupBy("key").count().where(F.col("count") > HOT)
-    crowded = written(crowded.select(F.col("key").alias("__k"), F.ceil(F.col("count") / (HOT // 2)).cast("int").alias("chunks")), "crowded")
-    n_crowded = crowded.count()
-    if not n_crowded:
-        return rows
-    columns = [c for c in rows.columns if c != "key"]
-    hot = F.broadcast(crowded) if n_crowded <= BROADCAST_ROWS else crowded
-    rows = rows.join(hot, F.col("key") == F.col("__k"), "left")
-    rows = rows.withColumn("own", F.coalesce(F.pmod(F.xxhash64("sid"), F.col("chunks")).cast("int"), F.lit(0)))
-    other = F.explode(F.sequence(F.lit(0), F.coalesce("chunks", F.lit(1)) - 1)) if meet else F.col("own")
-    rows = rows.withColumn("other", other)
-    return rows.select(F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"), *columns)
+        for batch in batches:
+            found = list(_of_texts(batch["text"]))
+            yield pd.DataFrame({"sid": pd.Series([_sid(f) for f in found], dtype="int64"), "items": [f.view(np.int64) for f in found]})
 
+    texts = docs.select(simhash.row_tie(docs), "text").join(ties, "tie", "left_semi").select("text")
+    sets = written(texts.mapInPandas(run, "sid long, items array<long>").dropDuplicates(["sid"]), "sets")
+    whole = near.join(sets, "sid").select("key", *[c.split()[0] for c in FILED.split(", ")][1:], "items")
+    return written(_in_buckets(whole, _unsigned(buckets), "a long, b long"), "linked")
 
-def possible(pairs: DataFrame, names: DataFrame) -> DataFrame:
-    """Of pairs (a, b, both) those that the parities of WIDE classes leave: sets differ in at least as many shingles as parities."""
-    x = names.select(F.col("sid").alias("a"), F.col("wide").alias("x"))
-    y = names.select(F.col("sid").alias("b"), F.col("wide").alias("y"))
-    apart = F.aggregate(F.zip_with("x", "y", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda t, n: t + n)
-    return pairs.join(x, "a").join(y, "b").where(9 * apart <= F.col("both")).select("a", "b", "both")
 
-
-def verified(pairs: DataFrame, names: DataFrame, docs: DataFrame) -> DataFrame:
-    """Links (a, b): of pairs (a, b, both) those whose whole sets are similar enough."""
-    pairs = written(possible(pairs, names), "possible")
-    asked = pairs.select(F.explode(F.array("a", "b")).alias("sid")).distinct()
-    ties = written(asked.join(names.select("sid", "tie"), "sid").select("tie"), "asked")
-    ties = F.broadcast(ties) if ties.count() <= BROADCAST_ROWS else ties
+def _unsigned(buckets: Buckets):
+    """Shingles come back in their unsigned order."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            found = list(_of_texts(batch["text"]))
-            yield pd.DataFrame({"sid": pd.Series([_sid(f) for f in found], dtype="int64"), "items": [f.view(np.int64) for f in found]})
+        return buckets.similar(b.assign(items=[np.asarray(x, dtype=np.int64).view(np.uint64) for x in b["items"]]) for b in batches)
 
-    rows = docs.select(simhash.row_tie(docs), "text").join(ties, "tie", "left_semi").select("text")
-    sets = written(rows.mapInPandas(run, "sid long, items array<long>").dropDuplicates(["sid"]), "sets")
-    x = sets.select(F.col("sid").alias("a"), F.col("items").alias("x"))
-    y = sets.select(F.col("sid").alias("b"), F.col("items").alias("y"))
-    return pairs.join(x, "a").join(y, "b").where(9 * F.size(F.array_intersect("x", "y")) >= 4 * F.col("both")).select("a", "b")
+    return run
 
 
-def links(marked: DataFrame, docs: DataFrame, tau: int = TAU) -> DataFrame:
-    """Links (a, b) of set ids, whose components are the groups of near copies."""
+def groups(marked: DataFrame, docs: DataFrame, tau: int = TAU) -> DataFrame:
+    """(node, root): the group of every set id that has a near copy."""
     names = written(marked.where("n > 0").groupBy("sid").agg(F.min("tie").alias("tie"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("wide").alias("wide")), "names")
     each = names.select("sid", "n", "fp")
     parts = plan(each, tau)
-    linked, label = None, None
-    for turn in range(3):  # leaders, leaders of one set of each component, all that is left
-        if label is None:
-            rows = each.withColumn("label", F.col("sid"))
-        else:
-            rows = each.join(label, "sid", "left").select("sid", "n", "fp", F.coalesce("label", "sid").alias("label"))
-        if turn == 1:
-            rows = rows.where("sid = label")
-        found = written(verified(written(proposed(rows, parts, turn < 2, tau), "proposed"), names, docs), "linked")
-        linked = found if linked is None else linked.unionByName(found)
-        if turn < 2:
-            label = components(linked).select(F.col("node").alias("sid"), F.col("root").alias("label"))
-    return linked
+    buckets, single = Buckets(parts, tau), each.withColumn("label", F.col("sid"))
+    rows, crowded = filed(single, parts, False)
+    roots = components(links(rows, buckets, names, docs))
+    for some in ("sid = label", "true") if crowded else ():
+        label = roots.select(F.col("node").alias("sid"), F.col("root").alias("label"))
+        each = single.drop("label").join(label, "sid", "left").select("sid", "n", "fp", F.coalesce("label", "sid").alias("label")).where(some)
+        roots = merged(roots, links(filed(each, parts, True)[0], buckets, names, docs))
+    return roots
+
+
+def merged(roots: DataFrame, links: DataFrame) -> DataFrame:
+    """Groups (node, root) joined by further links (a, b) between nodes, grouped or not."""
+    if links.isEmpty():
+        return roots
+    place = roots.select(F.col("node").alias("n"), F.col("root").alias("r"))
+    for end in ("a", "b"):
+        links = links.join(place, F.col(end) == F.col("n"), "left").withColumn(end, F.coalesce("r", end)).drop("n", "r")
+    step = written(components(links).select(F.col("node").alias("r"), F.col("root").alias("to")), "step")
+    moved = roots.join(step, F.col("root") == F.col("r"), "left").select("node", F.coalesce("to", "root").alias("root"))
+    fresh = step.join(roots.select(F.col("node").alias("r")), "r", "left_anti").select(F.col("r").alias("node"), F.col("to").alias("root"))
+    return written(moved.unionByName(fresh), "groups")
 
 
 def keep_first(docs: DataFrame, tau: int = TAU) -> DataFrame:
     """One row of docs for each group of near copies: the least doc_id, nulls last; of its rows the least by a hash of all columns."""
     marked = written(mark(docs), "marked")
-    roots = components(links(marked, docs, tau))
+    roots = groups(marked, docs, tau)
     return simhash.keep_least(docs, marked.select("doc_id", "tie", F.col("sid").alias("node")), roots)

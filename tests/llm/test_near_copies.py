@@ -80,7 +80,6 @@ def test_edited_copies_are_caught(spark):
 
 def test_a_large_group_in_chunks(spark, monkeypatch):
     monkeypatch.setattr(nearcopies, "HOT", 40)
-    monkeypatch.setattr(nearcopies, "LEADERS", 1)
     words = [f"w{i}" for i in range(200)]
     rows = [(n, " ".join([*words[:198], f"u{n % 97}", f"v{n // 97}"])) for n in range(300)]
     rows += [(1000 + n, " ".join([*words[:60], *[f"{n // 2}y{k}" for k in range(140)], f"z{n}"])) for n in range(80)]
