@@ -86,3 +86,21 @@ def test_shards_are_balanced(stages):
 def test_run_is_the_stages(spark, stages):
     got = corpus_pipeline.run(spark, SF_DIR)
     assert got.count() == stages[4].count() and got.select("doc_id", "shard").exceptAll(stages[4].select("doc_id", "shard")).count() == 0
+
+
+def test_stages_on_odd_and_empty_tables(spark, tmp_path):
+    """Nulls in any column, empty and long texts, repeated rows, clashing columns, and tables without rows."""
+    spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.createDataFrame([("a", "one two three"), (None, None)], "item_id string, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    rows = [(1, None, None, None, None), (2, "", "en", "a", 0), (3, "ONE two three", "en", "a", 13), (None, "no id here", None, "b", 10), (None, "no id here", None, "b", 10), (5, "tie", "en", "b", 3), (5, "other tie", "en", "b", 9), (7, "wörd " * 20000, "en", None, 100000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").withColumns({c: F.lit("x") for c in ("score", "found", "tie", "slot", "size", "key")})
+    kept = []
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, docs, str(tmp_path))
+        assert stage(spark, docs.limit(0), str(tmp_path)).count() == 0, name
+        kept.append(sorted((r["doc_id"] or 0, len(r["text"] or "")) for r in out.collect()))
+        assert out.columns[:5] == DOC_COLUMNS, name
+    every = sorted((r[0] or 0, len(r[1] or "")) for r in rows)
+    assert kept[0] == every and kept[4] == every
+    assert kept[1] == [(0, 10), (1, 0), (3, 13), (5, 3), (5, 9), (7, 100000)]
+    assert kept[2] == [x for x in every if x != (3, 13)] and set(kept[3]) <= set(every)
