@@ -148,9 +148,9 @@ def mix(docs: DataFrame, block: int = 32, max_passes: int = 3, seed: int = 0, ro
     passes = passes.withColumn("to", F.col("from") + F.col("size"))
     pieces = passes.withColumn("block_no", F.explode(F.sequence(F.floor(F.col("from") / block), F.floor((F.col("to") - 1) / block))))
     pieces = pieces.withColumn("words", F.least("to", (F.col("block_no") + 1) * block) - F.greatest("from", F.col("block_no") * block))
-    pieces = pieces.select("source_no", "block_no", "bucket", "key", "doc_id", "tie", "start", "words")
+    pieces = pieces.select("source_no", "block_no", "start", "words")  # of rows with words, no two of a source start alike
     slots = schedule(targets.select("source_no", "quota"), block, n_buckets)
-    used = pieces.join(slots, ["source_no", "block_no"]).groupBy("source_no", "bucket", "key", "doc_id", "tie", "start").agg(
+    used = pieces.join(slots, ["source_no", "block_no"]).groupBy("source_no", "start").agg(
         F.sum("words").alias("taken"), F.min("slot").alias("first_slot"), F.count("*").alias("n_blocks")
     )
     used = used.select("taken", "first_slot", "n_blocks", F.col("source_no").alias("__n"), F.col("start").alias("__start"))
