@@ -105,7 +105,7 @@ def exact_cosine(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return (a * b).sum(axis=-1) / (np.sqrt((a * a).sum(axis=-1)) * np.sqrt((b * b).sum(axis=-1)))
 
 
-def nearest(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", tables: int = 2, hashes: int = 4, width: float = 0.8, reach: float = 1.1, chance: float = 0.75, slice_rows: int = 4096, seed: int = 11, most: int = 100_000) -> DataFrame:
+def nearest(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", tables: int = 2, hashes: int = 3, width: float = 0.9, reach: float = 1.1, chance: float = 0.75, slice_rows: int = 4096, seed: int = 11, most: int = 100_000) -> DataFrame:
     """(query_id, rank, vec_id, score): the k nearest found of each query row; `is_query` is a condition over `id`.
 
     A query's own row is no candidate of it.
