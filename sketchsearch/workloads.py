@@ -24,6 +24,8 @@ from .sources import table, written
 
 ALL = SearchParams(verify="all")
 FAST = MdsParams(iters=60, landmarks=300)
+#: Whole paragraphs are names there, and a value is compared with every landmark.
+LONG_NAMES = MdsParams(iters=60, landmarks=60)
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 
@@ -779,7 +781,7 @@ def w_threshold_sweep_grid(spark, sf):
 def w_threshold_sweep_web(spark, sf):
     graph = search.kept(web.graph(spark, sf), "vertices", "edges")
     queries = written(search.from_fragments(graph, 10, 3)[0], "queries")
-    return experiments.grid_sweep(spark, graph, "web", queries, FAST)
+    return experiments.grid_sweep(spark, graph, "web", queries, LONG_NAMES)
 
 
 @query(name="exp_runtime_scaling")
