@@ -6,6 +6,7 @@ import corpus_pipeline
 from pyspark.sql import functions as F
 
 from sketchsearch.llm import nearcopies, simhash
+from sketchsearch.llm.common import written
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -95,3 +96,34 @@ def test_three_bit_groups_keep_one_row(spark):
     assert got.columns == docs.columns
     assert sorted((r["doc_id"], r["text"]) for r in got.where("doc_id <> 9").collect()) == [(5, "first text of its own kind"), (5, "something else altogether here"), (8, "A b  c d")]
     assert got.where("doc_id is null").count() == 0 and got.where("doc_id in (9, 10)").count() == 1 and simhash.keep_first(docs.limit(0)).count() == 0
+
+
+def test_slices_hold_every_bucket_once_and_change_nothing(spark, monkeypatch):
+    """Filing in slices of few rows, crowded buckets among them, leaves what one slice leaves."""
+    parts = [(list(range(8)), 1), (list(range(8, 16)), 0), (list(range(16, 24)), 2)]
+    monkeypatch.setattr(nearcopies, "SLICE_ROWS", 1000)
+    monkeypatch.setattr(nearcopies, "SLICE_SHARE", 10)
+    cut = nearcopies.slices(1000, parts)
+    assert cut == [([0], 0, 2), ([0], 1, 2), ([1], 0, 1), *[([2], i, 8) for i in range(8)]]
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    monkeypatch.setattr(nearcopies, "SLICE_ROWS", 10**9)
+    whole = kept(spark, docs)
+    monkeypatch.setattr(nearcopies, "SLICE_ROWS", 1000)
+    monkeypatch.setattr(nearcopies, "HOT", 16)
+    assert len(nearcopies.slices(200, [(list(range(4)), 0)] * 15)) > 1
+    assert kept(spark, docs) == whole
+
+
+def test_shuffle_files_go_with_their_table(spark):
+    """written() leaves no shuffle files behind for the driver's memory to be collected."""
+    before = set(blocks(spark))
+    written(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count(), "grouped")
+    assert set(blocks(spark)) <= before
+
+
+def blocks(spark):
+    """Shuffle data files in the session's own folders."""
+    from pathlib import Path
+
+    dirs = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString()
+    return [f for d in dirs for f in Path(d).rglob("shuffle_*.data")]
