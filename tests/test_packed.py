@@ -5,6 +5,8 @@ from pyspark.sql import functions as F
 
 from sketchsearch import workloads
 from sketchsearch.builders import commerce, packed
+from sketchsearch.functions import metamodel
+from sketchsearch.sources import table
 from sketchsearch.operators import local, neigh
 
 
@@ -59,3 +61,18 @@ def test_lines_are_dealt_out_once(spark, sf):
     for name in ("n_one_hop", "n_two_hop_both", "n_two_hop_chain", "n_lists"):
         plan = workloads.QUERIES[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
         assert plan.count("l_suppkey#") and plan.count("Relation [l_orderkey#") == 1, name
+
+
+@pytest.mark.parametrize("name", ["t_closure", "t_type_distance"])
+def test_type_trees_are_read_from_orders(spark, sf, name):
+    """The tree that the recursive query makes of a table, against the driver's closure and DuckDB."""
+    import duckdb
+
+    pairs = sorted(map(tuple, metamodel.of_orders(table(spark, sf, "orders")).collect()), key=str)
+    assert len(pairs) > 10 and ("Purchase", None) in pairs
+    got = sorted(map(tuple, workloads.QUERIES[name](spark, sf).collect()), key=str)
+    if name == "t_closure":
+        assert got == sorted(((t, p, d, ">".join(path)) for t, p, d, path in metamodel.closure(pairs)), key=str)
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW orders AS SELECT * FROM '{sf}/orders.parquet'")
+    assert got == sorted(con.execute(workloads.SQL[name]).fetchall(), key=str)
