@@ -69,12 +69,14 @@ def of_patterns(ranked: DataFrame, vertices: DataFrame, merged: DataFrame, over:
     return ranked.join(mean, key, "left").withColumn("relevance", F.coalesce("relevance", F.lit(0.0))).withColumn("relevant", F.col("relevance") > 0)
 
 
-def pr_curve(flagged: DataFrame, vertices: DataFrame | None = None, merged: DataFrame | None = None, pool: str = "returned") -> DataFrame:
+def pr_curve(flagged: DataFrame, vertices: DataFrame | None = None, merged: DataFrame | None = None, pool: str = "returned", totals: DataFrame | None = None) -> DataFrame:
     """(query_id, rank, relevant, precision, found, total): at each rank the precision, and recall as found over total.
 
     returned: relevant patterns so far over those in the list; segments: relevant
     segments covered so far over all relevant segments of the query; pooled: over
     the relevant patterns in `merged`, the union of all compared runs (query_id, total).
+    `totals` (query_id, total) of relevant segments goes with a `merged` of only the
+    segments that patterns span.
     """
     so_far = W.partitionBy("query_id").orderBy("rank").rowsBetween(W.unboundedPreceding, 0)
     hits = F.sum(F.col("relevant").cast("long")).over(so_far)
@@ -85,7 +87,7 @@ def pr_curve(flagged: DataFrame, vertices: DataFrame | None = None, merged: Data
         rows = rows.withColumn("found", F.col("hits")).join(merged.select("query_id", "total"), "query_id")
     else:
         good = merged.where("relevance > 0")
-        totals = good.groupBy("query_id").agg(F.count("*").alias("total"))
+        totals = good.groupBy("query_id").agg(F.count("*").alias("total")) if totals is None else totals
         each = flagged.select("query_id", "rank", "project_id", F.explode(F.concat(F.array_compact("slots"), "extra")).alias("vertex_id"))
         seen = each.join(vertices.where("segment_id is not null").select("project_id", "vertex_id", "segment_id"), ["project_id", "vertex_id"])
         seen = seen.join(good.select("query_id", "segment_id"), ["query_id", "segment_id"], "left_semi").groupBy("query_id", "segment_id").agg(F.min("rank").alias("rank"))
@@ -139,6 +141,10 @@ def candidate_recall(found: DataFrame, exact: DataFrame) -> DataFrame:
     key = ["query_id", "qv", "project_id", "vertex_id"]
     both = exact.select(*key).distinct().withColumn("e", F.lit(1)).join(found.select(*key).distinct().withColumn("f", F.lit(1)), key, "full_outer")
     out = both.groupBy("query_id", "qv").agg(F.count("e").alias("n_exact"), F.count("f").alias("n_found"), F.sum(F.when(F.col("e").isNotNull() & F.col("f").isNotNull(), 1).otherwise(0)).alias("n_both"))
+    return with_shares(out)
+
+
+def with_shares(out: DataFrame) -> DataFrame:
     return out.withColumn("recall", F.when(F.col("n_exact") > 0, F.col("n_both") / F.col("n_exact")).otherwise(1.0)).withColumn("precision", F.when(F.col("n_found") > 0, F.col("n_both") / F.col("n_found")).otherwise(1.0))
 
 
