@@ -9,6 +9,13 @@ whole sets have a similarity of at least 4/5: no text goes for its fingerprint a
 Pairs above 4/5 whose fingerprints differ in more than TAU bits are missed; the share
 is measured in the tests and the README.
 
+Most sets have no near copy, and comparing fingerprints of all of them costs the square
+of the corpus. So a pass in proportion to the texts goes before: two sets of similarity
+4/5 share the least of their common shingle hashes among the first fifth, and one more, of
+each. (Were it behind those of one set, fewer than 4/5 of that set would be common.) These
+heads meet by hash, as columns in blocks, and only sets that meet another
+of fitting size within TAU bits are searched; what goes has no link.
+
 Sets that similar differ in size by a quarter at most, so sizes are cut into bands
 and a set is filed under its own band and the next: fingerprints are compared inside
 a band only. A pair is looked at in one bucket, the first that both share. Rows narrow
@@ -23,9 +30,9 @@ A bucket of more than HOT rows, or of WEIGHT shingles, is cut into chunks. Sets
 first compared inside their chunk, then one set of each component found so far with
 others, then all that are not yet in one component.
 
-Cost: the pairs compared in a band grow with the square of its rows, over the number
-of buckets; the planner lengthens the partitions as the corpus grows, and with them
-the rows for a set (30 for 190,000 sets, 128 for 2,300,000). So buckets are filed in
+Cost: heads are a fifth of the shingles. The pairs compared in a band grow with the square of its
+rows, over the number of buckets; the planner lengthens the partitions as what is searched
+grows, and with them the rows for a set (30 for 190,000 sets, 128 for 2,300,000). So buckets are filed in
 slices, which share none, and a slice's rows are gone before the next is filed.
 
 Nulls and empty texts have no words and are copies of each other. Rows are told
@@ -41,6 +48,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -60,12 +68,21 @@ WIDE = 1024
 #: Rows filed at a time: so many, or so many for each set.
 SLICE_ROWS = 16_000_000
 SLICE_SHARE = 24
+#: Heads of a part on average, those that a task has in hand before it deals them out, and parts written in one batch.
+HEAD_ROWS = 500_000
+HEAD_BATCH = 1_000_000
+HEAD_PARTS = 32
+#: Heads dealt out in one turn: so many, or so many for each row.
+TURN_ROWS = 64_000_000
+TURN_SHARE = 48
+#: Sets of one head and fitting size are compared with so many others; where there are more, all of the head are searched.
+LAGS = 2048
 #: A pair compared in a task costs little beside a row that is shuffled for a probe.
 PROBE_COST = 400.0
 #: Tables of keys are broadcast up to this many rows of 8 bytes, and joined by shuffle beyond.
 BROADCAST_ROWS = 500_000
 _MULTIPLY = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], dtype=np.uint64)
-MARKED = "doc_id long, tie long, sid long, n int, fp long, wide array<long>"
+MARKED = "doc_id long, tie long, sid long, n int, fp long, wide array<long>, head binary"
 FILED = "key long, sid long, fp long, n int, label long, part int, band int, home boolean, own int, other int"
 
 
@@ -118,23 +135,130 @@ def fingerprint(found: np.ndarray) -> int:
 
 
 def mark(docs: DataFrame) -> DataFrame:
-    """A row for each row of docs: its set's id, size, fingerprint and parities; tie tells rows of one doc_id apart."""
+    """A row for each row of docs: its set's id, size, fingerprint, parities and head; tie tells rows of one doc_id apart."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            sids, sizes, fps, wide = [], [], [], []
+            sids, sizes, fps, wide, heads = [], [], [], [], []
             for found in _of_texts(batch["text"]):
                 sids.append(_sid(found))
                 sizes.append(len(found))
                 fps.append(fingerprint(found))
                 odd = np.bincount((found & np.uint64(WIDE - 1)).astype(np.int64), minlength=WIDE) & 1
                 wide.append(np.packbits(odd.astype(np.uint8)).view(np.int64))
-            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "tie": batch["tie"], "sid": sids, "n": np.array(sizes, dtype=np.int32), "fp": np.array(fps, dtype=np.int64), "wide": wide})
+                heads.append(found[: len(found) // 5 + 1].tobytes())
+            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "tie": batch["tie"], "sid": sids, "n": np.array(sizes, dtype=np.int32), "fp": np.array(fps, dtype=np.int64), "wide": wide, "head": heads})
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", simhash.row_tie(docs))
     return rows.mapInPandas(run, MARKED)
 
 
+def met(marked: DataFrame, tau: int = TAU) -> DataFrame:
+    """(sid): the sets of `marked` with a common head, fitting size and near fingerprint of another; all that have a near copy are among them."""
+    rows = marked.where("n > 0").select("sid", "fp", "n", "head")
+    n, total = rows.agg(F.count("*"), F.coalesce(F.sum(F.floor(F.col("n") / 5) + 1), F.lit(0))).first()
+    of = max(1, math.ceil(total / HEAD_ROWS))
+    turns = max(1, math.ceil(total / max(TURN_ROWS, TURN_SHARE * n)))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, kept in _by_part(batches):
+            found = np.unique(_alike_heads(kept, tau))
+            yield pa.RecordBatch.from_arrays([pa.array(found)], names=["sid"])
+
+    parts = []
+    for turn in range(turns):
+        low, high = of * turn // turns, of * (turn + 1) // turns
+        dealt = rows.mapInArrow(_dealt(of, low, high), "part int, block binary")
+        parts.append(written(dealt.repartitionById(max(1, high - low), "part").sortWithinPartitions("part").mapInArrow(run, "sid long"), "heads"))
+    found = parts[0]
+    for part in parts[1:]:
+        found = found.unionByName(part)
+    out = written(found.distinct(), "met")
+    for part in parts:
+        drop_written(part)
+    return out
+
+
+_HEAD = np.dtype([("key", "<u4"), ("n", "<i4"), ("sid", "<i8"), ("fp", "<i8")])
+
+
+def _dealt(of: int, low: int, high: int):
+    """Heads by the upper half of their hash: those of parts low to high of `of`, a block of _HEAD for each."""
+
+    def emit(held: list[tuple]) -> Iterator[pa.RecordBatch]:
+        heads, part = np.concatenate([h for h, _ in held]), np.concatenate([p for _, p in held])
+        order = np.argsort(part, kind="stable")
+        heads, part = heads[order], part[order]
+        starts = np.flatnonzero(np.concatenate(([True], part[1:] != part[:-1])))
+        stops = np.append(starts[1:], len(part))
+        for k in range(0, len(starts), HEAD_PARTS):
+            some = range(k, min(k + HEAD_PARTS, len(starts)))
+            yield pa.RecordBatch.from_arrays([pa.array([int(part[starts[i]]) - low for i in some], pa.int32()), pa.array([heads[starts[i] : stops[i]].tobytes() for i in some], pa.binary())], names=["part", "block"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+        for batch in batches:
+            sid, fp, n = (batch.column(c).to_numpy() for c in ("sid", "fp", "n"))
+            step = max(1, HEAD_BATCH * batch.num_rows // max(1, int((n // 5 + 1).sum())))
+            for at in range(0, batch.num_rows, step):
+                cut = slice(at, at + step)
+                flat = np.frombuffer(b"".join(batch.column("head")[cut].to_pylist()), dtype=np.uint64)
+                of_row = np.repeat(np.arange(len(sid))[cut], n[cut] // 5 + 1)
+                part = ((flat >> np.uint64(32)) * np.uint64(of) >> np.uint64(32)).astype(np.int32)
+                use = np.flatnonzero((part >= low) & (part < high))
+                heads = np.empty(len(use), dtype=_HEAD)
+                heads["key"], heads["n"], heads["sid"], heads["fp"] = (flat[use] & np.uint64(0xFFFFFFFF)), n[of_row[use]], sid[of_row[use]], fp[of_row[use]]
+                if len(use):
+                    held.append((heads, part[use]))
+                    size += len(use)
+                if size >= HEAD_BATCH:
+                    yield from emit(held)
+                    held, size = [], 0
+        if held:
+            yield from emit(held)
+
+    return run
+
+
+def _by_part(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, np.ndarray]]:
+    """Whole parts; blocks come sorted by part."""
+    now, blocks = None, []
+    for batch in batches:
+        for part, block in zip(batch.column("part").to_pylist(), batch.column("block").to_pylist(), strict=True):
+            if part != now and blocks:
+                yield now, np.frombuffer(b"".join(blocks), dtype=_HEAD)
+                blocks = []
+            now = part
+            blocks.append(block)
+    if blocks:
+        yield now, np.frombuffer(b"".join(blocks), dtype=_HEAD)
+
+
+def _alike_heads(heads: np.ndarray, tau: int) -> np.ndarray:
+    """Ids of the sets with another one of the same head (or half of it), of fitting size and within tau bits."""
+    key = heads["key"]
+    order = np.argsort(key)
+    same = key[order][1:] == key[order][:-1]
+    heads = heads[order[np.append(same, False) | np.insert(same, 0, False)]]
+    heads = heads[np.lexsort((heads["sid"], heads["n"], heads["key"]))]
+    new = np.ones(len(heads), dtype=bool)
+    new[1:] = (heads["key"][1:] != heads["key"][:-1]) | (heads["sid"][1:] != heads["sid"][:-1])
+    heads = heads[new]
+    key, n, fp = (np.ascontiguousarray(heads[c]) for c in ("key", "n", "fp"))
+    n, fp = n.astype(np.int64), fp.view(np.uint64)
+    keep, a = np.zeros(len(heads), dtype=bool), np.arange(len(heads))
+    for lag in range(1, LAGS + 1):  # sizes rise within a head, so what does not fit will not fit later
+        a = a[: np.searchsorted(a, len(heads) - lag)]
+        a = a[(key[a] == key[a + lag]) & (4 * n[a + lag] <= 5 * n[a])]
+        if not len(a):
+            break
+        near = a[np.bitwise_count(fp[a] ^ fp[a + lag]) <= tau]
+        keep[near] = keep[near + lag] = True
+    else:
+        keep |= np.isin(key, key[a])
+    return heads["sid"][keep]
+
+
 def plan(each: DataFrame, tau: int = TAU) -> list[tuple[list[int], int]]:
     """Partitions and thresholds for the fingerprints of `each`, with the share of pairs that a band can hold."""
     in_band = [r[0] for r in each.groupBy(_band(F.col("n")).alias("band")).count().select("count").collect()]  # a row for each band, some 60
@@ -365,7 +489,9 @@ def _unsigned(buckets: Buckets):
 
 def groups(marked: DataFrame, docs: DataFrame, tau: int = TAU) -> DataFrame:
     """(node, root): the group of every set id that has a near copy."""
-    names = written(marked.where("n > 0").groupBy("sid").agg(F.min("tie").alias("tie"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("wide").alias("wide")), "names")
+    some = met(marked, tau)
+    some = F.broadcast(some) if some.count() <= BROADCAST_ROWS else some
+    names = written(marked.where("n > 0").join(some, "sid", "left_semi").groupBy("sid").agg(F.min("tie").alias("tie"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("wide").alias("wide")), "names")
     each = names.select("sid", "n", "fp")
     parts = plan(each, tau)
     buckets, single = Buckets(parts, tau), each.withColumn("label", F.col("sid"))

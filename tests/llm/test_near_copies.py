@@ -127,3 +127,57 @@ def blocks(spark):
 
     dirs = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString()
     return [f for d in dirs for f in Path(d).rglob("shuffle_*.data")]
+
+
+def heads(rng, n, like=None, edits=0):
+    """A set's sorted hashes: drawn, or those of another with some replaced."""
+    import numpy as np
+
+    if like is None:
+        return np.unique(rng.integers(0, 1 << 64, n, dtype=np.uint64))
+    kept = rng.permutation(like)[: len(like) - edits]
+    return np.unique(np.concatenate([kept, rng.integers(0, 1 << 64, rng.integers(0, edits + 1), dtype=np.uint64)]))
+
+
+def test_similar_sets_meet_by_their_heads(spark, monkeypatch):
+    """Every pair of similarity 4/5 within TAU bits is met, the very last at 4/5 too, however heads are dealt; most sets without a near copy are not."""
+    import numpy as np
+
+    rng, sets = np.random.default_rng(3), []
+    for n in (*range(1, 40), *rng.integers(40, 900, 60).tolist()):
+        first = heads(rng, n)
+        sets += [first, *[heads(rng, 0, first, int(e)) for e in rng.integers(0, len(first) // 5 + 1, 2)]]
+    sets += [heads(rng, int(n)) for n in rng.integers(1, 300, 400)]
+    rows = [(i, i, nearcopies._sid(s), len(s), nearcopies.fingerprint(s), [0], bytearray(s[: len(s) // 5 + 1].tobytes())) for i, s in enumerate(sets)]
+    marked = written(spark.createDataFrame(rows, nearcopies.MARKED).repartition(3), "marked")
+    want, similar = set(), [set(s.tolist()) for s in sets]
+    for i, a in enumerate(similar):
+        for j in range(i):
+            b = similar[j]
+            if a != b and 5 * len(a & b) >= 4 * len(a | b) and ((rows[i][4] ^ rows[j][4]) & ((1 << 64) - 1)).bit_count() <= nearcopies.TAU:
+                want |= {rows[i][2], rows[j][2]}
+    got = {r[0] for r in nearcopies.met(marked).collect()}
+    assert len(want) > 100 and want <= got and len(got) < len(want) + 50
+    monkeypatch.setattr(nearcopies, "HEAD_ROWS", 700)
+    monkeypatch.setattr(nearcopies, "HEAD_BATCH", 300)
+    monkeypatch.setattr(nearcopies, "TURN_ROWS", 4000)
+    monkeypatch.setattr(nearcopies, "TURN_SHARE", 1)
+    assert {r[0] for r in nearcopies.met(marked).collect()} == got
+    monkeypatch.setattr(nearcopies, "LAGS", 1)
+    assert want <= {r[0] for r in nearcopies.met(marked).collect()}
+    assert nearcopies.met(marked.limit(0)).count() == 0
+
+
+def test_only_sets_that_meet_are_filed(spark, monkeypatch):
+    """Rows filed for the fingerprint search do not grow with texts that have no near copy."""
+    rng, filed, old = random.Random(7), [], nearcopies.filed
+
+    def counted(each, *rest):
+        filed.append(each.count())
+        return old(each, *rest)
+
+    monkeypatch.setattr(nearcopies, "filed", counted)
+    rows = [(i, " ".join(f"v{rng.randint(0, 10**6)}" for _ in range(80))) for i in range(300)]
+    rows.append((999, rows[5][1] + " more"))
+    docs = spark.createDataFrame([(*r, "en", "s", 1) for r in rows], SCHEMA)
+    assert kept(spark, docs) == (list(range(300)), 0) and max(filed) == 2
